@@ -1,6 +1,7 @@
 """Operator 2: toxicity scores from a convolutional text classifier, with thresholds by language.
 
-Words (runs of letters and digits, in lower case) are hashed to learned vectors; filters of
+Words (runs of letters and digits, in lower case) are hashed to learned vectors, each the sum
+of one for the word and one for its first letters, so rare words share their stem; filters of
 several widths slide over the text, each filter's largest response is kept, and a logistic
 layer turns the responses into a score.  Trained in numpy by adaptive gradient descent; only
 the window with the largest response of each filter learns from a text.
@@ -27,17 +28,20 @@ from . import learn
 from . import textkernel as tk
 
 #: Texts of either class that training may see.
-SAMPLE_PER_CLASS = 4000
+SAMPLE_PER_CLASS = 2000
 
 
 @dataclass(frozen=True)
 class Params:
-    bits: int = 16
+    bits: int = 20
     dim: int = 12
-    widths: tuple[int, ...] = (1, 2, 3)
-    filters: int = 6
-    epochs: int = 8
-    rate: float = 0.08
+    least_texts: int = 2
+    filters: tuple[int, ...] = (16, 4, 4)  # of width 1, 2, 3
+    epochs: int = 16
+    rate: float = 0.03
+    word_rate: float = 1.0
+    drop: float = 0.2
+    spread: float = 0.03
     batch: int = 32
     per_class: int = SAMPLE_PER_CLASS
     least_for_threshold: int = 20
@@ -45,39 +49,52 @@ class Params:
     seed: int = 11
 
 
+#: Letters of a word's stem.
+STEM = 5
+
+
 def tokens(arr: pa.Array, bits: int) -> tuple[np.ndarray, np.ndarray]:
-    """Word buckets from 1 up (0 is padding), and where each text's words start."""
+    """Buckets of word and stem from 1 up (0 is padding), two columns, and where each text's words start."""
     cp, offs = tk.code_points(arr)
     inside = tk.word_table()[cp] if len(cp) else np.zeros(0, bool)
     starts, ends, at = tk.runs(inside, offs)
     if not len(starts):
-        return np.zeros(0, np.int32), at
+        return np.zeros((0, 2), np.int32), at
     low = tk.lower_table()[cp]
     words = tk.run_hashes(low, starts, ends, tk.symbol_table(0x110000))
-    return (1 + (words % np.uint64((1 << bits) - 1)).astype(np.int32)), at
+    stems = tk.mix64(tk.run_hashes(low, starts, np.minimum(ends, starts + STEM), tk.symbol_table(0x110000)))
+    return (1 + np.stack([words, stems], 1) % np.uint64((1 << bits) - 1)).astype(np.int32), at
 
 
 @dataclass(frozen=True)
 class Model:
     bits: int
-    widths: tuple[int, ...]
-    filters: int
-    table: np.ndarray  # bucket x (position of each width, filter)
+    filters: tuple[int, ...]
+    row_of: np.ndarray  # row of the table for each bucket; 0 stands for padding and for words that training hardly saw
+    table: np.ndarray  # row x (position of each width, filter)
     shift: np.ndarray  # bias of each filter
     out: np.ndarray
     bias: float
     block: int
     thresholds: dict = field(default_factory=dict)
 
+    def response(self, rows: np.ndarray, n: int, width: int, col: int) -> np.ndarray:
+        """Of the first n windows: sums of the table's rows."""
+        f = self.filters[width - 1]
+        act = rows[:n, col : col + f].copy()
+        for j in range(1, width):
+            act += rows[j : j + n, col + j * f : col + (j + 1) * f]
+        return act
+
     def scores(self, arr: pa.Array) -> np.ndarray:
         ids, at = tokens(arr, self.bits)
-        wide, f = max(self.widths), self.filters
+        wide = len(self.filters)
         # each text is followed by padding, so that no window sees two texts
         doc = tk.segment_ids(at)
-        line = np.zeros(len(ids) + (len(arr) + 1) * (wide - 1) + 1, np.int32)
-        line[np.arange(len(ids)) + doc * (wide - 1)] = ids
+        line = np.zeros((len(ids) + (len(arr) + 1) * (wide - 1) + 1, 2), np.int32)
+        line[np.arange(len(ids)) + doc * (wide - 1)] = self.row_of[ids]
         begin = at + np.arange(len(at)) * (wide - 1)
-        best = np.zeros((len(arr), f * len(self.widths)), np.float32)
+        best = np.zeros((len(arr), sum(self.filters)), np.float32)
         filled = np.flatnonzero(np.diff(at) > 0)
         for a in range(0, len(line) - wide + 1, self.block):
             b = min(a + self.block, len(line) - wide + 1)
@@ -85,96 +102,100 @@ class Model:
             if not len(seg):
                 continue
             cut = np.maximum(begin[seg], a) - a
-            col = 0
-            rows = self.table[line[a : b + wide - 1]]
-            for k, w in enumerate(self.widths):
-                act = rows[: b - a, col : col + f].copy()
-                for j in range(1, w):
-                    act += rows[j : j + b - a, col + j * f : col + (j + 1) * f]
-                col += w * f
-                top = np.maximum.reduceat(act, cut, axis=0) + self.shift[k * f : (k + 1) * f]
-                own = best[:, k * f : (k + 1) * f]
-                own[seg] = np.maximum(own[seg], top)
+            part = line[a : b + wide - 1]
+            rows = self.table[part[:, 0]] + self.table[part[:, 1]]
+            col = done = 0
+            for k, f in enumerate(self.filters):
+                top = np.maximum.reduceat(self.response(rows, b - a, k + 1, col), cut, axis=0) + self.shift[done : done + f]
+                best[seg, done : done + f] = np.maximum(best[seg, done : done + f], top)
+                col, done = col + (k + 1) * f, done + f
         z = best @ self.out + self.bias
         return 1.0 / (1.0 + np.exp(-np.clip(z.astype(np.float64), -60, 60)))
 
 
 def train(texts: list[np.ndarray], y: np.ndarray, p: Params) -> Model:
-    """Adaptive gradient descent over small batches; texts are arrays of word buckets."""
+    """Gradient descent over small batches; texts are arrays of word and stem buckets.
+
+    Buckets seen in too few texts have no vector.  Filters and output weights take steps
+    scaled by their past gradients; vectors take plain steps, so frequent words learn most.
+    """
     rng = np.random.default_rng(p.seed)
-    wide, nf = max(p.widths), p.filters * len(p.widths)
+    seen_in = np.zeros(1 << p.bits, np.int64)
+    for t in texts:
+        seen_in[np.unique(t)] += 1
+    seen_in[0] = 0
+    known = np.flatnonzero(seen_in >= p.least_texts)
+    row_of = np.zeros(1 << p.bits, np.int32)
+    row_of[known] = np.arange(1, len(known) + 1)
+    texts = [row_of[t] for t in texts]
+    wide, nf = len(p.filters), sum(p.filters)
+    first = np.concatenate([[0], np.cumsum(p.filters)])
     share = (y.sum() + 1.0) / (len(y) + 2.0)
     par = {
-        "vec": rng.normal(0, 0.1, (1 << p.bits, p.dim)).astype(np.float32),
-        "out": np.abs(rng.normal(0, 0.5, nf)).astype(np.float32) * np.where(np.arange(nf) % 3 == 0, -1, 1).astype(np.float32),
+        "vec": rng.normal(0, p.spread, (len(known) + 1, p.dim)).astype(np.float32),
+        "out": np.where(np.arange(nf) % 4 == 3, -0.3, 0.5).astype(np.float32),
         "shift": np.zeros(nf, np.float32),
         "bias": np.full(1, np.log(share / (1 - share)), np.float32),
     }
     par["vec"][0] = 0
-    for k, w in enumerate(p.widths):
-        par[f"w{k}"] = rng.normal(0, 0.5, (w, p.dim, p.filters)).astype(np.float32)
-    seen = {k: np.full_like(v, 1e-3) for k, v in par.items()}
-    if len(set(y.tolist())) < 2:
-        par["out"][:], p = 0, Params(**{**p.__dict__, "epochs": 0})
-
-    def learn_from(name, grad, rows=None):
-        if rows is None:
-            seen[name] += grad * grad
-            par[name] -= p.rate * grad / np.sqrt(seen[name])
-        else:
-            seen[name][rows] += grad * grad
-            par[name][rows] -= p.rate * grad / np.sqrt(seen[name][rows])
+    for k, f in enumerate(p.filters):
+        par[f"w{k}"] = rng.normal(0, 0.5, (k + 1, p.dim, f)).astype(np.float32)
+    past = {k: np.full_like(v, 1e-3) for k, v in par.items() if k != "vec"}
+    epochs = p.epochs if len(set(y.tolist())) == 2 else 0
+    if not epochs:
+        par["out"][:] = 0
+
+    def step(name, grad):
+        past[name] += grad * grad
+        par[name] -= p.rate * grad / np.sqrt(past[name])
 
     cost = len(y) / (2.0 * np.maximum(1, np.bincount(y, minlength=2)))
-    for _ in range(p.epochs):
+    for _ in range(epochs):
         order = rng.permutation(len(y))
         for s in range(0, len(order), p.batch):
             pick = order[s : s + p.batch]
             size = np.array([max(1, len(texts[i])) + wide - 1 for i in pick])
             begin = np.concatenate([[0], np.cumsum(size)])
-            line = np.zeros(begin[-1] + wide - 1, np.int32)
+            line = np.zeros((begin[-1] + wide - 1, 2), np.int32)
             for i, a in zip(pick, begin[:-1], strict=True):
                 line[a : a + len(texts[i])] = texts[i]
-            x = par["vec"][line]
+            line[rng.random(len(line)) < p.drop] = 0
+            x = par["vec"][line[:, 0]] + par["vec"][line[:, 1]]
             n = begin[-1]
             best, where = np.zeros((len(pick), nf), np.float32), np.zeros((len(pick), nf), np.int64)
             doc = np.repeat(np.arange(len(pick)), size)
-            for k, w in enumerate(p.widths):
-                act = sum(x[j : j + n] @ par[f"w{k}"][j] for j in range(w)) + par["shift"][k * p.filters : (k + 1) * p.filters]
-                act[line[:n] == 0] = -9
+            for k, f in enumerate(p.filters):
+                act = sum(x[j : j + n] @ par[f"w{k}"][j] for j in range(k + 1)) + par["shift"][first[k] : first[k + 1]]
                 top = np.maximum.reduceat(act, begin[:-1], axis=0)
                 hit = act == top[doc]
-                for f in range(p.filters):
-                    rows = np.flatnonzero(hit[:, f])
-                    first = np.unique(doc[rows], return_index=True)[1]
-                    where[:, k * p.filters + f] = rows[first]
-                best[:, k * p.filters : (k + 1) * p.filters] = top
+                for c in range(f):
+                    rows = np.flatnonzero(hit[:, c])
+                    where[:, first[k] + c] = rows[np.unique(doc[rows], return_index=True)[1]]
+                best[:, first[k] : first[k + 1]] = top
             live = best > 0
             pooled = np.where(live, best, 0)
             prob = 1 / (1 + np.exp(-np.clip(pooled @ par["out"] + par["bias"][0], -30, 30)))
             slope = ((prob - y[pick]) * cost[y[pick]] / len(pick)).astype(np.float32)
             back = slope[:, None] * par["out"][None, :] * live
-            learn_from("out", pooled.T @ slope)
-            learn_from("bias", np.array([slope.sum()], np.float32))
-            learn_from("shift", back.sum(0))
+            step("out", pooled.T @ slope)
+            step("bias", np.array([slope.sum()], np.float32))
+            step("shift", back.sum(0))
             touched, grads = [], []
-            for k, w in enumerate(p.widths):
-                g = back[:, k * p.filters : (k + 1) * p.filters]
-                pos = where[:, k * p.filters : (k + 1) * p.filters]
+            for k in range(wide):
+                g, pos = back[:, first[k] : first[k + 1]], where[:, first[k] : first[k + 1]]
                 gw = np.zeros_like(par[f"w{k}"])
-                for j in range(w):
+                for j in range(k + 1):
                     at = pos + j
                     gw[j] = np.einsum("bfd,bf->df", x[at], g)
-                    touched.append(line[at].ravel())
-                    grads.append((g[:, :, None] * par[f"w{k}"][j].T[None, :, :]).reshape(-1, p.dim))
-                learn_from(f"w{k}", gw)
-            rows, back_to = np.unique(np.concatenate(touched), return_inverse=True)
-            total = np.zeros((len(rows), p.dim), np.float32)
-            np.add.at(total, back_to, np.concatenate(grads))
-            total[rows == 0] = 0
-            learn_from("vec", total, rows)
-    table = np.concatenate([par["vec"] @ par[f"w{k}"][j] for k, w in enumerate(p.widths) for j in range(w)], axis=1)
-    return Model(p.bits, p.widths, p.filters, table.astype(np.float32), par["shift"], par["out"], float(par["bias"][0]), p.block)
+                    own = (g[:, :, None] * par[f"w{k}"][j].T[None, :, :]).reshape(-1, p.dim)
+                    for c in (0, 1):
+                        touched.append(line[at, c].ravel())
+                        grads.append(own)
+                step(f"w{k}", gw)
+            np.subtract.at(par["vec"], np.concatenate(touched), p.word_rate * np.concatenate(grads))
+            par["vec"][0] = 0
+    table = np.concatenate([par["vec"] @ par[f"w{k}"][j] for k in range(wide) for j in range(k + 1)], axis=1)
+    return Model(p.bits, p.filters, row_of, table.astype(np.float32), par["shift"], par["out"], float(par["bias"][0]), p.block)
 
 
 def best_threshold(score: np.ndarray, y: np.ndarray) -> float:
@@ -202,7 +223,7 @@ def fit(docs: DataFrame, labels: DataFrame, p: Params = Params(), label: str = "
     bits = p.bits
     rows = sample.mapInArrow(lambda it: _sample_rows(it, bits), "doc_id long, y int, lang string, words binary").toArrow().to_pandas()
     rows = rows.sort_values("doc_id", kind="stable").drop_duplicates("doc_id")
-    texts, y = [np.frombuffer(b, np.int32) for b in rows["words"]], rows["y"].to_numpy(np.int64)
+    texts, y = [np.frombuffer(b, np.int32).reshape(-1, 2) for b in rows["words"]], rows["y"].to_numpy(np.int64)
     model = train(texts, y, p)
     got = np.array([_score_ids(model, t) for t in texts])
     lang = rows["lang"].fillna("").to_numpy()
@@ -217,14 +238,15 @@ def fit(docs: DataFrame, labels: DataFrame, p: Params = Params(), label: str = "
 
 
 def _score_ids(m: Model, ids: np.ndarray) -> float:
-    """The score of one text that is already words; agrees with ``Model.scores``."""
-    wide, col, z = max(m.widths), 0, m.bias
-    rows = m.table[np.concatenate([ids, np.zeros(wide, np.int32)])]
-    for k, w in enumerate(m.widths):
+    """The score of one text that is already buckets; agrees with ``Model.scores``."""
+    z, col, done = m.bias, 0, 0
+    part = m.row_of[np.concatenate([ids.reshape(-1, 2), np.zeros((len(m.filters), 2), np.int32)])]
+    rows = m.table[part[:, 0]] + m.table[part[:, 1]]
+    for k, f in enumerate(m.filters):
         if len(ids):
-            act = sum(rows[j : j + len(ids), col + j * m.filters : col + (j + 1) * m.filters] for j in range(w))
-            z += float(np.maximum(0, act.max(0) + m.shift[k * m.filters : (k + 1) * m.filters]) @ m.out[k * m.filters : (k + 1) * m.filters])
-        col += w * m.filters
+            top = m.response(rows, len(ids), k + 1, col).max(0) + m.shift[done : done + f]
+            z += float(np.maximum(0, top) @ m.out[done : done + f])
+        col, done = col + (k + 1) * f, done + f
     return 1 / (1 + np.exp(-np.clip(z, -60, 60)))
 
 
