@@ -4,7 +4,7 @@ from __future__ import annotations
 
 from pyspark.sql import DataFrame, SparkSession
 
-from . import quality, toxicity
+from . import neardup, quality, toxicity
 
 
 def _table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
@@ -19,8 +19,38 @@ def op2_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
     return toxicity.classify(_table(spark, sf_dir, "documents"), _table(spark, sf_dir, "labels"))
 
 
-QUERIES = {"op1_quality": op1_quality, "op2_toxicity": op2_toxicity}
-ORACLES: dict[str, str] = {}
+def op3_near_duplicates(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return neardup.groups(_table(spark, sf_dir, "documents"), neardup.Params(words=3, percent=85))
+
+
+QUERIES = {"op1_quality": op1_quality, "op2_toxicity": op2_toxicity, "op3_near_duplicates": op3_near_duplicates}
+
+_OP3 = r"""
+WITH RECURSIVE words AS (
+  SELECT doc_id, regexp_extract_all(translate(coalesce(text, ''), 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz'), '[^\x20\x09-\x0D]+') AS w
+  FROM documents
+), sets AS (
+  SELECT doc_id, CASE WHEN len(w) = 0 THEN []
+    WHEN len(w) < 3 THEN [array_to_string(w, ' ')]
+    ELSE list_distinct(list_transform(range(1, len(w) - 1), lambda i: w[i] || ' ' || w[i + 1] || ' ' || w[i + 2])) END AS s
+  FROM words
+), sized AS (SELECT doc_id, s, len(s) AS n FROM sets),
+grams AS (SELECT doc_id, n, unnest(s) AS g FROM sized),
+common AS (
+  SELECT a.doc_id AS a, b.doc_id AS b, count(*) AS c, any_value(a.n) AS na, any_value(b.n) AS nb
+  FROM grams a JOIN grams b ON a.g = b.g AND a.doc_id <> b.doc_id
+  WHERE least(a.n, b.n) * 100 >= greatest(a.n, b.n) * 85
+  GROUP BY 1, 2
+), links AS (SELECT a, b FROM common WHERE 100 * c >= 85 * (na + nb - c)),
+reach AS (
+  SELECT doc_id AS a, doc_id AS b FROM sized
+  UNION
+  SELECT r.a, l.b FROM reach r JOIN links l ON r.b = l.a
+), roots AS (SELECT a, min(b) AS r FROM reach GROUP BY 1)
+SELECT doc_id, CAST(n AS BIGINT) AS n_shingles, r AS component_id, doc_id = r AS kept FROM sized JOIN roots ON a = doc_id
+"""
+
+ORACLES: dict[str, str] = {"op3_near_duplicates": _OP3}
 
 
 def queries() -> dict:
