@@ -4,7 +4,7 @@ from __future__ import annotations
 
 from pyspark.sql import DataFrame, SparkSession
 
-from . import neardup, quality, toxicity
+from . import neardup, quality, toxicity, urlfilter, warc
 
 
 def _table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
@@ -23,7 +23,25 @@ def op3_near_duplicates(spark: SparkSession, sf_dir: str) -> DataFrame:
     return neardup.groups(_table(spark, sf_dir, "documents"), neardup.Params(words=3, percent=85))
 
 
-QUERIES = {"op1_quality": op1_quality, "op2_toxicity": op2_toxicity, "op3_near_duplicates": op3_near_duplicates}
+#: The rules that op5 is asked to judge by.
+RULES = [
+    urlfilter.Rule("allow", "org", "/"),
+    urlfilter.Rule("block", "example.org", "/es/"),
+    urlfilter.Rule("block", "example.org", "/en/1"),
+    urlfilter.Rule("allow", "com", "/fr/"),
+    urlfilter.Rule("block", "com", "/de/"),
+]
+
+
+def op5_url_filter(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return urlfilter.judge(_table(spark, sf_dir, "pages"), RULES)
+
+
+def op8_warc(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return warc.archive_and_index(_table(spark, sf_dir, "pages"))
+
+
+QUERIES = {"op1_quality": op1_quality, "op2_toxicity": op2_toxicity, "op3_near_duplicates": op3_near_duplicates, "op5_url_filter": op5_url_filter, "op8_warc": op8_warc}
 
 _OP3 = r"""
 WITH RECURSIVE words AS (
@@ -50,7 +68,20 @@ reach AS (
 SELECT doc_id, CAST(n AS BIGINT) AS n_shingles, r AS component_id, doc_id = r AS kept FROM sized JOIN roots ON a = doc_id
 """
 
-ORACLES: dict[str, str] = {"op3_near_duplicates": _OP3}
+_OP5 = r"""
+WITH cut AS (
+  SELECT page_id, CASE WHEN instr(url, '://') > 0 THEN regexp_extract(substr(url, instr(url, '://') + 3), '^[^?#]*') ELSE '' END AS rest FROM pages
+), parts AS (
+  SELECT page_id, translate(regexp_extract(rest, '^[^/]*'), 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz') AS host, substr(rest, length(regexp_extract(rest, '^[^/]*')) + 1) AS path FROM cut
+), rules(v, h, p) AS (VALUES ('allow', 'org', '/'), ('block', 'example.org', '/es/'), ('block', 'example.org', '/en/1'), ('allow', 'com', '/fr/'), ('block', 'com', '/de/')),
+fits AS (
+  SELECT a.*, r.v, r.h || r.p AS rule, row_number() OVER (PARTITION BY page_id ORDER BY length(r.h) DESC, length(r.p) DESC) AS k
+  FROM parts a LEFT JOIN rules r ON (a.host = r.h OR ends_with(a.host, '.' || r.h)) AND starts_with(a.path, r.p)
+)
+SELECT page_id, host, path, rule, coalesce(v, 'allow') AS verdict FROM fits WHERE k = 1
+"""
+
+ORACLES: dict[str, str] = {"op3_near_duplicates": _OP3, "op5_url_filter": _OP5}
 
 
 def queries() -> dict:
