@@ -4,7 +4,9 @@ from __future__ import annotations
 
 from pyspark.sql import DataFrame, SparkSession
 
-from . import neardup, quality, toxicity, urlfilter, warc
+from pyspark.sql import functions as F
+
+from . import annsearch, mixing, neardup, quality, toxicity, urlfilter, warc
 
 
 def _table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
@@ -41,7 +43,15 @@ def op8_warc(spark: SparkSession, sf_dir: str) -> DataFrame:
     return warc.archive_and_index(_table(spark, sf_dir, "pages"))
 
 
-QUERIES = {"op1_quality": op1_quality, "op2_toxicity": op2_toxicity, "op3_near_duplicates": op3_near_duplicates, "op5_url_filter": op5_url_filter, "op8_warc": op8_warc}
+def op9_nearest(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return annsearch.search(_table(spark, sf_dir, "embeddings"), F.pmod("id", F.lit(50)) == 0)
+
+
+def op10_mixing(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return mixing.mix(_table(spark, sf_dir, "documents")).select("doc_id", "lang", "source", mixing.domain_of(F.col("source")).alias("domain"), "mix_epoch")
+
+
+QUERIES = {"op1_quality": op1_quality, "op2_toxicity": op2_toxicity, "op3_near_duplicates": op3_near_duplicates, "op5_url_filter": op5_url_filter, "op8_warc": op8_warc, "op9_nearest": op9_nearest, "op10_mixing": op10_mixing}
 
 _OP3 = r"""
 WITH RECURSIVE words AS (
@@ -81,7 +91,46 @@ fits AS (
 SELECT page_id, host, path, rule, coalesce(v, 'allow') AS verdict FROM fits WHERE k = 1
 """
 
-ORACLES: dict[str, str] = {"op3_near_duplicates": _OP3, "op5_url_filter": _OP5}
+
+def _share_sql(level: int) -> str:
+    """One level of the budget tree: fair shares by weight, none above its capacity."""
+    keys = mixing.LEVELS[: level + 1]
+    own, parent, name = ", ".join(keys), ", ".join(keys[:-1]), keys[-1]
+    weights = mixing.Params().weights[name]
+    weight = "CASE " + " ".join(f"WHEN {name} = '{k}' THEN {w}" for k, w in weights.items()) + " ELSE 1 END" if weights else "1"
+    by = f"PARTITION BY {parent}" if parent else ""
+    budget = f"p.budget FROM kids{level} k JOIN share{level - 1} p USING ({parent})" if parent else f"CAST(sum(supply) OVER () * {mixing.Params().percent} // 100 AS BIGINT) AS budget FROM kids{level} k"
+    return f"""kids{level} AS (
+  SELECT {own}, CAST(sum(supply) AS BIGINT) AS supply, CAST(sum(supply) * {mixing.Params().epochs} AS BIGINT) AS cap, {weight} AS w FROM supply GROUP BY {own}
+), asked{level} AS (SELECT k.*, {budget}),
+ranked{level} AS (
+  SELECT *, coalesce(sum(cap) OVER ({by} ORDER BY cap / w, {name} ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING), 0) AS before,
+    sum(w) OVER ({by} ORDER BY cap / w, {name} ROWS BETWEEN CURRENT ROW AND UNBOUNDED FOLLOWING) AS w_rest FROM asked{level}
+), marked{level} AS (SELECT *, cap * w_rest <= w * (budget - before) AS is_full FROM ranked{level}),
+share{level} AS (
+  SELECT {own}, CAST(CASE WHEN is_full THEN cap ELSE w * (budget - c_full) // w_left END AS BIGINT) AS budget FROM (
+    SELECT *, coalesce(sum(cap) FILTER (is_full) OVER ({by}), 0) AS c_full, sum(w) FILTER (NOT is_full) OVER ({by}) AS w_left FROM marked{level})
+)"""
+
+
+_OP10 = f"""
+WITH base AS (
+  SELECT doc_id, coalesce(lang, '(none)') AS lang, coalesce(source, '(none)') AS source, len(regexp_extract_all(coalesce(text, ''), '[^\\x20\\x09-\\x0D]+')) AS tokens,
+    CASE WHEN regexp_matches(source, '[0-9]$') THEN 'd' || (CAST(regexp_extract(source, '[0-9]{{1,9}}$') AS BIGINT) % 3) ELSE '(none)' END AS domain
+  FROM documents
+), supply AS (SELECT domain, lang, source, sum(tokens) AS supply FROM base GROUP BY ALL),
+{", ".join(_share_sql(i) for i in range(3))},
+leaf AS (
+  SELECT s.*, b.budget, CAST(CASE WHEN s.supply > 0 THEN b.budget // s.supply ELSE 0 END AS BIGINT) AS whole FROM supply s JOIN share2 b USING (domain, lang, source)
+), ordered AS (
+  SELECT b.*, whole, budget - whole * supply AS rest,
+    sum(tokens) OVER (PARTITION BY domain, lang, source ORDER BY md5('{mixing.Params().seed}:' || whole || ':' || doc_id) RANGE UNBOUNDED PRECEDING) AS upto
+  FROM base b JOIN leaf USING (domain, lang, source)
+), timed AS (SELECT *, whole + CASE WHEN whole < {mixing.Params().epochs} AND upto <= rest THEN 1 ELSE 0 END AS times FROM ordered)
+SELECT doc_id, lang, source, domain, CAST(e AS INTEGER) AS mix_epoch FROM (SELECT *, unnest(range(times)) AS e FROM timed WHERE times > 0)
+"""
+
+ORACLES: dict[str, str] = {"op3_near_duplicates": _OP3, "op5_url_filter": _OP5, "op10_mixing": _OP10}
 
 
 def queries() -> dict:
