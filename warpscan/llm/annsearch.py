@@ -33,7 +33,7 @@ class Params:
     k: int = 5
     shard_rows: int = 2048
     degree: int = 32
-    beam: int = 80
+    beam: int = 64
     relax: float = 1.2
     batch: int = 256
     query_block: int = 512
