@@ -6,7 +6,7 @@ from pyspark.sql import DataFrame, SparkSession
 
 from pyspark.sql import functions as F
 
-from . import annsearch, decontam, mixing, neardup, quality, toxicity, urlfilter, warc
+from . import annsearch, decontam, mixing, neardup, pii, quality, secrets, toxicity, urlfilter, warc
 
 
 def _table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
@@ -39,6 +39,14 @@ def op5_url_filter(spark: SparkSession, sf_dir: str) -> DataFrame:
     return urlfilter.judge(_table(spark, sf_dir, "pages"), RULES)
 
 
+def op4_secrets(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return secrets.scan(_table(spark, sf_dir, "documents"))
+
+
+def op7_pii(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return pii.replace(_table(spark, sf_dir, "documents").select("doc_id", "text"))
+
+
 def op6_decontamination(spark: SparkSession, sf_dir: str) -> DataFrame:
     return decontam.hits(_table(spark, sf_dir, "documents"), _table(spark, sf_dir, "benchmark"))
 
@@ -55,7 +63,7 @@ def op10_mixing(spark: SparkSession, sf_dir: str) -> DataFrame:
     return mixing.mix(_table(spark, sf_dir, "documents")).select("doc_id", "lang", "source", mixing.domain_of(F.col("source")).alias("domain"), "mix_epoch")
 
 
-QUERIES = {"op1_quality": op1_quality, "op2_toxicity": op2_toxicity, "op3_near_duplicates": op3_near_duplicates, "op5_url_filter": op5_url_filter, "op6_decontamination": op6_decontamination, "op8_warc": op8_warc, "op9_nearest": op9_nearest, "op10_mixing": op10_mixing}
+QUERIES = {"op1_quality": op1_quality, "op2_toxicity": op2_toxicity, "op3_near_duplicates": op3_near_duplicates, "op4_secrets": op4_secrets, "op5_url_filter": op5_url_filter, "op6_decontamination": op6_decontamination, "op7_pii": op7_pii, "op8_warc": op8_warc, "op9_nearest": op9_nearest, "op10_mixing": op10_mixing}
 
 _OP3 = r"""
 WITH RECURSIVE words AS (
