@@ -25,7 +25,7 @@ from dataclasses import dataclass, field
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-from .scratch import Scratch
+from .scratch import Scratch, Shield
 
 NONE = "(none)"
 
@@ -124,9 +124,10 @@ def mix(docs: DataFrame, p: Params = Params()) -> DataFrame:
     """The picked texts with all their columns and ``mix_epoch`` (from 0), one row for each time a text is seen."""
     scratch = Scratch(docs.sparkSession, "mix")
     leaves = plan(docs, p, scratch).select(*[F.col(c).alias(f"_{c}") for c in LEVELS], F.col("whole").alias("_whole"), F.col("last").alias("_last"))
-    base = docs.drop("mix_epoch").withColumns({"_domain": domain_of(F.col("source")), "_lang": F.coalesce("lang", F.lit(NONE)), "_source": F.coalesce("source", F.lit(NONE))})
+    shield = Shield(docs, "doc_id", "text", "lang", "source")
+    base = shield.inside.withColumns({"_domain": domain_of(F.col("source")), "_lang": F.coalesce("lang", F.lit(NONE)), "_source": F.coalesce("source", F.lit(NONE))})
     got = base.join(leaves, ["_domain", "_lang", "_source"])
     extra = _digest(p.seed, F.col("_whole"), F.col("doc_id")) <= F.col("_last")
     times = F.col("_whole") + F.when((F.col("_whole") < p.epochs) & extra, 1).otherwise(0)
     got = got.withColumn("_times", times).where("_times > 0").withColumn("mix_epoch", F.explode(F.sequence(F.lit(0), F.col("_times") - 1)))
-    return got.drop("_domain", "_lang", "_source", "_whole", "_last", "_times")
+    return shield.restore(got, "mix_epoch")

@@ -23,7 +23,7 @@ from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from . import spans
-from .scratch import Scratch
+from .scratch import Scratch, Shield
 
 MALE = ["Mr", "Herr", "Monsieur", "Señor", "Sr", "Don", "Lord", "Sir", "Господин", "Κύριος"]
 FEMALE = ["Mrs", "Ms", "Miss", "Frau", "Madame", "Mme", "Mlle", "Señora", "Sra", "Doña", "Lady", "Госпожа", "Κυρία"]
@@ -185,9 +185,13 @@ def replace(docs: DataFrame, p: Params = Params()) -> DataFrame:
     again = retries(scratch.keep("entities", found.groupBy("kind", "normal").agg(F.lit(1).alias("_one")).drop("_one")), p, scratch)
     own = found.join(again, ["kind", "normal"]).groupBy("doc_id", "value").agg(F.max("attempt").alias("attempt"))
     own = own.groupBy("doc_id").agg(F.map_from_entries(F.collect_list(F.struct("value", "attempt"))).alias("_tries")).withColumnRenamed("doc_id", "_doc")
-    base = docs.drop("n_replaced").join(own, F.col("doc_id").eqNullSafe(F.col("_doc")), "left").drop("_doc") if again.limit(1).count() else docs.drop("n_replaced").withColumn("_tries", F.lit(None).cast("map<string,int>"))
+    shield = Shield(docs, "doc_id", "text", "n_chars")
+    base = shield.inside
+    if again.limit(1).count():
+        base = base.join(own, F.col("doc_id").eqNullSafe(F.col("_doc")), "left").drop("_doc")
+    else:
+        base = base.withColumn("_tries", F.lit(None).cast("map<string,int>"))
     df = mentions(base)
-    fresh = F.transform("_found", lambda v: surrogate(kind_of(v), v, F.element_at("_tries", v), p.key))
-    df = df.withColumn("_fresh", fresh).withColumn("_new", F.when(F.size("_found") > 0, spans.joined(F.col("_fresh"))).otherwise(F.col("text")))
-    cols = [F.col("_new").alias("text") if c == "text" else F.when(F.size("_found") > 0, F.length("_new").cast(docs.schema[c].dataType)).otherwise(F.col(c)).alias(c) if c == "n_chars" else F.col(c) for c in docs.columns if c != "n_replaced"]
-    return df.select(*cols, F.size("_found").alias("n_replaced"))
+    df = df.withColumn("_fresh", F.transform("_found", lambda v: surrogate(kind_of(v), v, F.element_at("_tries", v), p.key)))
+    df = spans.rewritten(df, F.size("_found") > 0, spans.joined(F.col("_fresh"))).withColumn("n_replaced", F.size("_found"))
+    return shield.restore(df, "n_replaced")

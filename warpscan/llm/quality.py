@@ -26,6 +26,7 @@ from pyspark.sql import functions as F
 
 from . import learn
 from . import textkernel as tk
+from .scratch import Shield
 
 #: Texts of either class that training may see.
 SAMPLE_PER_CLASS = 1500
@@ -148,7 +149,7 @@ def fit(docs: DataFrame, labels: DataFrame, p: Params = Params(), label: str = "
 
 
 def score(docs: DataFrame, model: Model) -> DataFrame:
-    """Adds ``score`` to every row of docs; other columns pass through the map unchanged but for a former ``score``."""
+    """Adds ``score`` to every row of docs, in place of a former one; other columns pass through the map unchanged."""
     shared = docs.sparkSession.sparkContext.broadcast(model)
     keep = [c for c in docs.columns if c != "score"]
     schema = docs.select(*keep).schema.add("score", "double")
@@ -170,8 +171,5 @@ def classify(docs: DataFrame, labels: DataFrame, threshold: float = 0.3, p: Para
 
 def keep_good(docs: DataFrame, labels: DataFrame, threshold: float = 0.3, p: Params = Params()) -> DataFrame:
     """The documents whose score reaches the threshold, with the columns they came with."""
-    clash = [c for c in docs.columns if c == "score"]
-    if clash:
-        docs = docs.withColumnRenamed("score", "_own_score")
-    got = score(docs, fit(docs, labels, p)).where(F.col("score") >= threshold).drop("score")
-    return got.withColumnRenamed("_own_score", "score") if clash else got
+    shield = Shield(docs, "doc_id", "text")
+    return shield.restore(score(shield.inside, fit(docs, labels, p)).where(F.col("score") >= threshold))

@@ -6,6 +6,7 @@ import tempfile
 import uuid
 
 from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
 
 
 def shared_dir(spark: SparkSession) -> str:
@@ -37,3 +38,17 @@ class Scratch:
             if path := self.paths.pop(name, None):
                 where = jvm.org.apache.hadoop.fs.Path(path)
                 where.getFileSystem(conf).delete(where, True)
+
+
+class Shield:
+    """Hides the columns that an operator doesn't know, so that none of them clashes with its own names."""
+
+    def __init__(self, df: DataFrame, *known: str):
+        self.columns = df.columns
+        self.named = {c: c if c in known else f"_c{i}" for i, c in enumerate(df.columns)}
+        self.inside = df.select(*[F.col(f"`{c}`").alias(n) for c, n in self.named.items()])
+
+    def restore(self, df: DataFrame, *more: str) -> DataFrame:
+        """The columns as they came, and those in ``more`` after them in place of any of the same name."""
+        low = {m.lower() for m in more}
+        return df.select(*[F.col(n).alias(c) for c, n in self.named.items() if c.lower() not in low], *more)

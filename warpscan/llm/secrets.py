@@ -22,6 +22,7 @@ from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from . import spans
+from .scratch import Shield
 
 #: Runs of at least 16 key characters, a digit among the first 64, not preceded by one.
 CANDIDATE = r"(?<![A-Za-z0-9_+/=-])(?=[A-Za-z_+/=-]{0,63}[0-9])[A-Za-z0-9_+/=-]{16,}"
@@ -197,9 +198,8 @@ def scan(docs: DataFrame, findings: list[dict] | None = None, p: Params = Params
 
 def redact(docs: DataFrame, findings: list[dict] | None = None, p: Params = Params()) -> DataFrame:
     """The documents with confirmed secrets masked; n_chars, where there is one, is counted again for changed texts."""
-    df = scored(docs, fit(docs.sparkSession, findings, p))
+    shield = Shield(docs, "doc_id", "text", "n_chars")
+    df = scored(shield.inside, fit(docs.sparkSession, findings, p))
     masked = F.transform("_hits", lambda m: F.when(m["score"] >= p.threshold, F.lit(MASK)).otherwise(m["found"]))
     changed = F.exists("_hits", lambda m: m["score"] >= p.threshold)
-    df = df.withColumn("_new", F.when(changed, spans.joined(masked)).otherwise(F.col("text")))
-    cols = [F.col("_new").alias("text") if c == "text" else F.when(changed, F.length("_new").cast(docs.schema[c].dataType)).otherwise(F.col(c)).alias(c) if c == "n_chars" else F.col(c) for c in docs.columns]
-    return df.select(*cols)
+    return shield.restore(spans.rewritten(df, changed, spans.joined(masked)))

@@ -45,3 +45,11 @@ def first_of(options: list[tuple[Column, Column]], otherwise: Column) -> Column:
     return out
 
 
+
+
+def rewritten(df: DataFrame, changed: Column, text: Column) -> DataFrame:
+    """Puts the new text in place of changed ones, and its length into n_chars where there is such a column."""
+    df = df.withColumn("_new", F.when(changed, text).otherwise(F.col("text")))
+    if "n_chars" in df.columns:
+        df = df.withColumn("n_chars", F.when(changed, F.length("_new").cast(df.schema["n_chars"].dataType)).otherwise(F.col("n_chars")))
+    return df.withColumn("text", F.col("_new"))
