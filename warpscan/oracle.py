@@ -86,11 +86,16 @@ def sides(alpha: float, n: int) -> str:
 OWN = f"coalesce(min(distance) OVER (PARTITION BY portion ORDER BY start ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING), {INF})"
 
 
-def in_rounds(size: int) -> str:
-    return f"least({OWN}, coalesce(min(distance) OVER (ORDER BY (start - a) // {size} RANGE BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING), {INF}))"
+def in_rounds(size: int) -> tuple[str, str, str]:
+    """Tables of the least distance of earlier rounds, the threshold that uses them, and the rows it is for."""
+    more = f"""rmin AS (SELECT (start - a) // {size} AS rnd, min(distance) AS m FROM lb GROUP BY 1),
+rlim AS (SELECT x.rnd, min(y.m) AS g FROM rmin x LEFT JOIN rmin y ON y.rnd < x.rnd GROUP BY x.rnd),
+own AS (SELECT *, {OWN} AS o FROM lb),
+"""
+    return more, f"least(o, coalesce(g, {INF}))", f"(SELECT * FROM own JOIN rlim ON rlim.rnd = (start - a) // {size})"
 
 
-def staged(series: str, n: int, r: int, parts: str = "SELECT 0 AS portion, 1 AS a, max(pos) AS b FROM t", bsf: str = OWN, own_points: bool = True, stages: tuple = ("endpoints", "envelope", "swapped")) -> str:
+def staged(series: str, n: int, r: int, parts: str = "SELECT 0 AS portion, 1 AS a, max(pos) AS b FROM t", bsf: tuple = ("", OWN, "lb"), own_points: bool = True, stages: tuple = ("endpoints", "envelope", "swapped")) -> str:
     """Where each window ends under thresholds that are running minima: x(portion, start, stage).
 
     A pruned window never holds a smaller distance than the threshold, so the threshold before a window is
@@ -105,5 +110,5 @@ pts AS (SELECT portion, pos, min(x) OVER o AS lo, max(x) OVER o AS hi FROM t JOI
 ed AS (SELECT portion, pos AS start, list(lo) OVER f AS lo, list(hi) OVER f AS hi FROM pts WINDOW f AS (PARTITION BY portion ORDER BY pos ROWS BETWEEN CURRENT ROW AND {n - 1} FOLLOWING)),
 lb AS (SELECT pr.portion, pr.a, d.start, distance, {ends('w', 'q', n)} AS l1, list_sum({gap('w', env('q', n, r, 'min'), env('q', n, r, 'max'), n)}) AS l2,
   list_sum({gap('q', 'lo', 'hi', n)}) AS l3 FROM d JOIN pr ON d.start BETWEEN pr.a AND pr.b - {n - 1} JOIN w ON w.start = d.start JOIN ed ON ed.start = d.start AND ed.portion = pr.portion, q),
-run AS (SELECT *, {bsf} AS bsf FROM lb),
+{bsf[0]}run AS (SELECT *, {bsf[1]} AS bsf FROM {bsf[2]}),
 x AS (SELECT *, {f"CASE {cases} ELSE 'exact' END" if cases else "'exact'"} AS stage FROM run)"""

@@ -2,17 +2,19 @@
 
 from __future__ import annotations
 
+import uuid
 from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from . import oracle as o
-from .functions import bounds, distance
+from .functions import bounds, distance, kernels
 from .operators import cascade, portions, queue, search
 from .plans import carriers as c
 from .plans import costmodel, metrics, results
 from .sources import series as src
+from .streaming import best_match
 
 #: Points of a query where nothing else is said, and of the band in profiles with one.
 N, R = 16, 2
@@ -444,6 +446,23 @@ def queue_stats(spark, d):
     return metrics.queue_stats(search.queued(b, q, band=_RM, capacity=240).stats)
 
 
+@query("stream_best_match")
+def stream_best_match(spark, d):
+    q = c.piece(c.events(spark, d), 1, N)
+    stream = best_match.best_match_stream(best_match.event_stream(spark, d), kernels.prepare("head", q))
+    return best_match.run_to_end(stream, f"stream_best_{uuid.uuid4().hex}")
+
+
+@query("stream_dedup", "SELECT count(*) AS n FROM (SELECT DISTINCT event_id FROM events)")
+def stream_dedup(spark, d):
+    name = f"stream_dedup_{uuid.uuid4().hex}"
+    raw = best_match.event_stream(spark, d).withColumn("ts", F.col("ts").cast("timestamp")).withWatermark("ts", "1 hour")
+    twice = raw.unionByName(raw)  # replayed points
+    once = twice.dropDuplicatesWithinWatermark(["tie"])
+    once.writeStream.format("memory").queryName(name).outputMode("append").trigger(availableNow=True).start().awaitTermination()
+    return spark.table(name).agg(F.count("*").alias("n"))
+
+
 # ---- around the search ---------------------------------------------------------------------------
 
 
