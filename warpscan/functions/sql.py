@@ -30,7 +30,7 @@ class WarpPath:
 
 @udtf(returnType="series_id string, start bigint, distance double")
 class BestMatch:
-    """best_match(TABLE(series) PARTITION BY series_id ORDER BY pos, query): one series goes to one task.
+    """best_match(query => ..., points => TABLE(series) PARTITION BY series_id ORDER BY pos): one series goes to one task.
 
     For series of cluster size use ``operators.search``, which cuts them.
     """
@@ -38,9 +38,9 @@ class BestMatch:
     def __init__(self):
         self.values, self.series, self.query = [], None, None
 
-    def eval(self, row, query: list):
-        self.series, self.query = row["series_id"], query
-        self.values.append(row["x"])
+    def eval(self, points, query: list):
+        self.series, self.query = points["series_id"], query
+        self.values.append(points["x"])
 
     def terminate(self):
         if self.query is None or len(self.values) < len(self.query) or not self.query:
