@@ -8,9 +8,10 @@
    standard errors below the threshold, the rest are confirmed on full sets, and
    components follow from confirmed links.
 3. A bucket whose members are all in one component needs nothing more, which settles large
-   groups of copies.  In the others, members of different components are compared by registers, bucket
-   by bucket in blocks of bounded size: first each member's likeliest partners, then, after
-   those were confirmed and merged, every pair left across components.  So no link that the
+   groups of copies.  In the others, members outside the most frequent component are compared with all of
+   other components by registers, in groups of bounded size, each pair in the first band that it
+   shares: first each member's likeliest partners, then, after those were confirmed and merged, every
+   pair left across components.  So no link that the
    bands find is lost, and no bucket is capped.
 
 Of pairs at the threshold, a share of about (1 - 0.85**5)**25 = 4e-7 meets in no band.
@@ -32,7 +33,7 @@ from pyspark.sql import functions as F
 from . import setsketch as ss
 from . import textkernel as tk
 from .components import components
-from .scratch import Scratch
+from .scratch import Scratch, Shield
 
 U64 = np.uint64
 
@@ -114,7 +115,7 @@ def _likely(batches, floor: float, percent: int):
         ok = (np.minimum(na, nb) * 100 >= np.maximum(na, nb) * percent) & (na > 0) & (nb > 0)
         if ok.any():
             at = np.flatnonzero(ok)
-            got = ss.likeliest_jaccard(_regs(batch.column("ra"))[at], _regs(batch.column("rb"))[at], na[at], nb[at])
+            got = ss.estimate(_regs(batch.column("ra"))[at], _regs(batch.column("rb"))[at], na[at], nb[at])
             ok[at] = got >= floor
         yield batch.select(["a", "b"]).filter(pa.array(ok))
 
@@ -131,37 +132,96 @@ def _confirm(batches, percent: int):
         yield batch.select(["a", "b"]).filter(pa.array(ok))
 
 
-def _across(table: pa.Table, floor: float, percent: int, partners: int) -> pa.Table:
-    """Pairs of one pair of blocks of a bucket that lie in different components and may be linked.
+_ROW = ["bucket", "g", "h", "band", "id", "comp", "resid", "role", "n", "regs"]
 
-    With partners > 0 only each member's likeliest ones; else all.
+
+def _across(batches, floor: float, percent: int, partners: int, most_pairs: int = 1 << 15):
+    """Pairs that lie in different components and may be linked, from rows sorted by group (bucket, g, h).
+
+    In a group each row of role 0 meets each of role 1.  A pair is looked at only in the first band that it
+    shares, so it comes up once in all buckets.  With partners > 0 only the likeliest ones of each row are kept.
     """
-    ids, comp, n, side = (table.column(c).to_numpy(zero_copy_only=False) for c in ("id", "comp", "n", "side"))
-    order = np.lexsort((ids, side))
-    regs = _regs(table.column("regs").combine_chunks() if isinstance(table.column("regs"), pa.ChunkedArray) else table.column("regs"))[order]
-    ids, comp, n, side = ids[order], comp[order], n[order], side[order]
-    out_a, out_b = [], []
-    for i in range(len(ids)):
-        if side[i] == 2:
-            break
-        # side 0: both blocks are the same one; else side 1 meets side 2
-        rest = slice(i + 1, None) if side[i] == 0 else slice(np.searchsorted(side, 2), None)
-        at = np.arange(len(ids))[rest]
-        at = at[(comp[at] != comp[i]) & (np.minimum(n[at], n[i]) * 100 >= np.maximum(n[at], n[i]) * percent)]
-        if not len(at):
+    held = None
+    for batch in _then_none(batches):
+        if batch is not None:
+            table = pa.Table.from_batches([batch])
+            table = pa.concat_tables([held, table]) if held is not None else table
+        elif held is None:
+            return
+        else:
+            table = held
+        key = [table.column(c).to_numpy() for c in ("bucket", "g", "h")]
+        new = np.ones(len(table), bool)
+        new[1:] = (key[0][1:] != key[0][:-1]) | (key[1][1:] != key[1][:-1]) | (key[2][1:] != key[2][:-1])
+        starts = np.flatnonzero(new)
+        end = len(table) if batch is None else int(starts[-1])  # the last group may go on in the next batch
+        held = None if batch is None else table.slice(end)
+        if not end:
             continue
-        got = ss.likeliest_jaccard(np.broadcast_to(regs[i], (len(at), ss.M)), regs[at], np.full(len(at), n[i]), n[at])
-        fit = np.flatnonzero(got >= floor)
-        if partners and len(fit) > partners:
-            fit = fit[np.argsort(-got[fit], kind="stable")[:partners]]
-        out_a.append(np.minimum(ids[i], ids[at[fit]]))
-        out_b.append(np.maximum(ids[i], ids[at[fit]]))
-    empty = [np.zeros(0, np.int64)]
-    return pa.table({"a": np.concatenate(out_a or empty), "b": np.concatenate(out_b or empty)})
+        table = table.slice(0, end).combine_chunks()
+        starts = np.append(starts[starts < end], end)
+        ids, comp, n, band = (table.column(c).to_numpy() for c in ("id", "comp", "n", "band"))
+        resid, role = (table.column(c).to_numpy(zero_copy_only=False) for c in ("resid", "role"))
+        regs = _regs(table.column("regs").combine_chunks() if isinstance(table.column("regs"), pa.ChunkedArray) else table.column("regs"))
+        group = np.repeat(np.arange(len(starts) - 1), np.diff(starts))
+        hosts = np.flatnonzero(role == 1)
+        lo, hi = np.searchsorted(group[hosts], group), np.searchsorted(group[hosts], group, side="right")
+        seekers = np.flatnonzero(role == 0)
+        meets = (hi - lo)[seekers]
+        cut = np.searchsorted(np.cumsum(meets), np.arange(most_pairs, int(meets.sum()) + most_pairs, most_pairs))
+        for a, b in zip(np.append(0, cut[:-1] + 1), np.append(cut[:-1] + 1, len(seekers)), strict=True):
+            x = np.repeat(seekers[a:b], meets[a:b])
+            if not len(x):
+                continue
+            y = hosts[np.arange(len(x)) - np.repeat(np.cumsum(meets[a:b]) - meets[a:b], meets[a:b]) + lo[x]]
+            ok = (comp[x] != comp[y]) & (~resid[y] | (ids[x] < ids[y])) & (np.minimum(n[x], n[y]) * 100 >= np.maximum(n[x], n[y]) * percent)
+            x, y = x[ok], y[ok]
+            rx, ry = regs[x], regs[y]
+            same = (rx == ry).sum(1)
+            ok = same >= (floor - 0.05) * ss.M  # equal registers are at least as frequent as equal elements
+            x, y, rx, ry, same = x[ok], y[ok], rx[ok], ry[ok], same[ok]
+            ok = ss.first_common_band(rx, ry) == band[x]
+            x, y, rx, ry, same = x[ok], y[ok], rx[ok], ry[ok], same[ok]
+            if not len(x):
+                continue
+            more = (rx > ry).sum(1)
+            got = ss.likeliest_jaccard(more, ss.M - same - more, same, n[x], n[y])
+            ok = got >= floor
+            x, y, got = x[ok], y[ok], got[ok]
+            if partners and len(x):
+                order = np.lexsort((ids[y], -got, x))
+                x, y = x[order], y[order]
+                head = np.append(0, np.flatnonzero(np.diff(x)) + 1)
+                rank = np.arange(len(x)) - np.repeat(head, np.diff(np.append(head, len(x))))
+                x, y = x[rank < partners], y[rank < partners]
+            yield pa.RecordBatch.from_arrays([pa.array(np.minimum(ids[x], ids[y])), pa.array(np.maximum(ids[x], ids[y]))], names=["a", "b"])
+
+
+def _then_none(batches):
+    yield from (b for b in batches if b.num_rows)
+    yield None
+
+
+def _open_rows(members: DataFrame, comp: DataFrame, block: int) -> DataFrame:
+    """Rows of the buckets that still hold several components, dealt to groups of bounded size.
+
+    A bucket's most frequent component is its main one; only members outside it seek partners.  Seekers in chunks
+    (h) meet all members in chunks (g): a member outside the main component goes to every g once as seeker.
+    """
+    placed = members.join(comp.select(F.col("node").alias("id"), "root"), "id", "left").select("bucket", "band", "id", F.coalesce("root", "id").alias("comp"))
+    sizes = placed.groupBy("bucket", "comp").agg(F.count("*").alias("c"))
+    open_ = sizes.groupBy("bucket").agg(F.count("*").alias("comps"), F.sum("c").alias("members"), F.max(F.struct("c", (-F.col("comp")).alias("neg"))).alias("main")).where("comps > 1")
+    open_ = open_.select("bucket", F.ceil(F.col("members") / block).cast("int").alias("ng"), F.ceil((F.col("members") - F.col("main.c")) / block).cast("int").alias("nh"), (-F.col("main.neg")).alias("main"))
+    rows = placed.join(open_, "bucket").withColumn("resid", F.col("comp") != F.col("main"))
+    g, h = F.pmod(F.xxhash64("id"), F.col("ng")).cast("int"), F.pmod(F.xxhash64("id", F.lit(1)), F.col("nh")).cast("int")
+    host = F.transform(F.sequence(F.lit(0), F.col("nh") - 1), lambda i: F.struct(g.alias("g"), i.alias("h"), F.lit(1).alias("role")))
+    seek = F.transform(F.sequence(F.lit(0), F.col("ng") - 1), lambda i: F.struct(i.alias("g"), h.alias("h"), F.lit(0).alias("role")))
+    dealt = rows.select("bucket", "band", "id", "comp", "resid", F.explode(F.when(F.col("resid"), F.concat(seek, host)).otherwise(host)).alias("e"))
+    return dealt.select("bucket", "e.g", "e.h", "band", "id", "comp", "resid", "e.role")
 
 
 def _across_by(floor: float, percent: int, partners: int):
-    return lambda table: _across(table, floor, percent, partners)
+    return lambda batches: _across(batches, floor, percent, partners)
 
 
 def groups(docs: DataFrame, p: Params = Params()) -> DataFrame:
@@ -177,7 +237,7 @@ def groups(docs: DataFrame, p: Params = Params()) -> DataFrame:
 
     width = 2 * ss.BAND_ROWS
     keys = [F.xxhash64(F.lit(i), F.substring("regs", 1 + i * width, width)) for i in range(ss.BANDS)]
-    banded = reps.select("id", F.explode(F.array(*keys)).alias("bucket"))
+    banded = reps.select("id", F.posexplode(F.array(*keys)).alias("band", "bucket"))
     buckets = banded.groupBy("bucket").agg(F.min("id").alias("hub"), F.count("*").alias("members")).where("members > 1")
     members = scratch.keep("members", banded.join(buckets, "bucket"))
 
@@ -199,16 +259,9 @@ def groups(docs: DataFrame, p: Params = Params()) -> DataFrame:
     links = scratch.keep("links0", confirmed(pairs))
     comp = scratch.keep("comp0", components(links, scratch, "cc0"))
     for i, partners in ((1, p.partners), (2, 0)):
-        placed = members.join(comp.select(F.col("node").alias("id"), "root"), "id", "left").select("bucket", "id", "members", F.coalesce("root", "id").alias("comp"))
-        open_ = placed.groupBy("bucket").agg(F.min("comp").alias("x"), F.max("comp").alias("y")).where("x < y").select("bucket")
-        placed = placed.join(open_, "bucket", "left_semi")
-        blocks = F.ceil(F.col("members") / block).cast("int")
-        own = F.pmod(F.xxhash64("id"), blocks).cast("int")
-        # a member goes to its own block, and to each pair of its block with another
-        dealt = placed.withColumn("nb", blocks).withColumn("own", own).select("bucket", "id", "comp", "own", F.explode(F.sequence(F.lit(0), F.col("nb") - 1)).alias("other"))
-        dealt = dealt.select("bucket", "id", "comp", F.least("own", "other").alias("bi"), F.greatest("own", "other").alias("bj"), F.when(F.col("own") == F.col("other"), 0).when(F.col("own") < F.col("other"), 1).otherwise(2).alias("side"))
-        dealt = dealt.join(reps.select("id", "n", "regs"), "id")
-        found = dealt.groupBy("bucket", "bi", "bj").applyInArrow(_across_by(floor, percent, partners), "a long, b long").distinct()
+        dealt = _open_rows(members, comp, block).join(reps.select("id", "n", "regs"), "id").select(*_ROW)
+        dealt = dealt.repartition("bucket", "g", "h").sortWithinPartitions("bucket", "g", "h", "role")
+        found = dealt.mapInArrow(_across_by(floor, percent, partners), "a long, b long").distinct()
         more = scratch.keep(f"pairs{i}", found)
         links = scratch.keep(f"links{i}", confirmed(more))
         joined = comp.select(F.col("node").alias("a"), F.col("root").alias("b")).unionByName(links)
@@ -223,9 +276,10 @@ def groups(docs: DataFrame, p: Params = Params()) -> DataFrame:
 def drop_copies(docs: DataFrame, p: Params = Params()) -> DataFrame:
     """The documents without those that are near copies of one with a smaller id; columns as they came.
 
-    Of rows with the same id and text, one stays.
+    Of rows with the same id, one stays; rows without an id have no group and go.
     """
     found = groups(docs, p).where("kept").select(F.col("doc_id").alias("_kept_id")).distinct()
-    kept = docs.join(found, F.col("doc_id").cast("long") == F.col("_kept_id"), "left_semi")
+    shield = Shield(docs, "doc_id", "text")
+    kept = shield.inside.join(found, F.col("doc_id").cast("long") == F.col("_kept_id"), "left_semi")
     repeats = docs.groupBy("doc_id").count().where("count > 1").limit(1).count()
-    return kept.dropDuplicates(["doc_id"]) if repeats else kept
+    return shield.restore(kept.dropDuplicates(["doc_id"]) if repeats else kept)

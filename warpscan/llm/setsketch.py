@@ -50,10 +50,8 @@ def merge(one: np.ndarray, other: np.ndarray) -> np.ndarray:
     return np.maximum(one, other)
 
 
-def likeliest_jaccard(one: np.ndarray, other: np.ndarray, n_one: np.ndarray, n_other: np.ndarray) -> np.ndarray:
+def likeliest_jaccard(more: np.ndarray, less: np.ndarray, same: np.ndarray, n_one: np.ndarray, n_other: np.ndarray) -> np.ndarray:
     """The similarity under which the counts of larger, smaller and equal registers are likeliest, row by row."""
-    more, less = (one > other).sum(1), (one < other).sum(1)
-    same = one.shape[1] - more - less
     u = n_one / (n_one + n_other)
     v = 1 - u
     shrink, log_b = (BASE - 1) / BASE, np.log(BASE)
@@ -71,3 +69,15 @@ def likeliest_jaccard(one: np.ndarray, other: np.ndarray, n_one: np.ndarray, n_o
         left = fit(lo + third) < fit(hi - third)
         lo, hi = np.where(left, lo + third, lo), np.where(left, hi, hi - third)
     return (lo + hi) / 2
+
+
+def estimate(one: np.ndarray, other: np.ndarray, n_one: np.ndarray, n_other: np.ndarray) -> np.ndarray:
+    """``likeliest_jaccard`` of rows of registers."""
+    more, less = (one > other).sum(1), (one < other).sum(1)
+    return likeliest_jaccard(more, less, one.shape[1] - more - less, n_one, n_other)
+
+
+def first_common_band(one: np.ndarray, other: np.ndarray) -> np.ndarray:
+    """The first band in which rows of registers agree (0 if in none)."""
+    used = BANDS * BAND_ROWS
+    return (one[:, :used] == other[:, :used]).reshape(len(one), BANDS, BAND_ROWS).all(2).argmax(1)
