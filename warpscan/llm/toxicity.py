@@ -94,6 +94,8 @@ class Model:
         line = np.zeros((len(ids) + (len(arr) + 1) * (wide - 1) + 1, 2), np.int32)
         line[np.arange(len(ids)) + doc * (wide - 1)] = self.row_of[ids]
         begin = at + np.arange(len(at)) * (wide - 1)
+        padding = np.ones(len(line), bool)  # windows that start in padding count for no text
+        padding[np.arange(len(ids)) + doc * (wide - 1)] = False
         best = np.zeros((len(arr), sum(self.filters)), np.float32)
         filled = np.flatnonzero(np.diff(at) > 0)
         for a in range(0, len(line) - wide + 1, self.block):
@@ -106,7 +108,9 @@ class Model:
             rows = self.table[part[:, 0]] + self.table[part[:, 1]]
             col = done = 0
             for k, f in enumerate(self.filters):
-                top = np.maximum.reduceat(self.response(rows, b - a, k + 1, col), cut, axis=0) + self.shift[done : done + f]
+                act = self.response(rows, b - a, k + 1, col)
+                act[padding[a:b]] = -1e9
+                top = np.maximum.reduceat(act, cut, axis=0) + self.shift[done : done + f]
                 best[seg, done : done + f] = np.maximum(best[seg, done : done + f], top)
                 col, done = col + (k + 1) * f, done + f
         z = best @ self.out + self.bias
@@ -156,9 +160,10 @@ def train(texts: list[np.ndarray], y: np.ndarray, p: Params) -> Model:
             pick = order[s : s + p.batch]
             size = np.array([max(1, len(texts[i])) + wide - 1 for i in pick])
             begin = np.concatenate([[0], np.cumsum(size)])
-            line = np.zeros((begin[-1] + wide - 1, 2), np.int32)
+            line, padding = np.zeros((begin[-1] + wide - 1, 2), np.int32), np.ones(begin[-1], bool)
             for i, a in zip(pick, begin[:-1], strict=True):
                 line[a : a + len(texts[i])] = texts[i]
+                padding[a : a + len(texts[i])] = False
             line[rng.random(len(line)) < p.drop] = 0
             x = par["vec"][line[:, 0]] + par["vec"][line[:, 1]]
             n = begin[-1]
@@ -166,6 +171,7 @@ def train(texts: list[np.ndarray], y: np.ndarray, p: Params) -> Model:
             doc = np.repeat(np.arange(len(pick)), size)
             for k, f in enumerate(p.filters):
                 act = sum(x[j : j + n] @ par[f"w{k}"][j] for j in range(k + 1)) + par["shift"][first[k] : first[k + 1]]
+                act[padding] = -9
                 top = np.maximum.reduceat(act, begin[:-1], axis=0)
                 hit = act == top[doc]
                 for c in range(f):
@@ -234,6 +240,8 @@ def fit(docs: DataFrame, labels: DataFrame, p: Params = Params(), label: str = "
         if min(y[own].sum(), (1 - y[own]).sum()) >= p.least_for_threshold:
             limits[one] = best_threshold(got[own], y[own])
     model.thresholds.update(limits)
+    del rows, texts
+    learn.release()
     return model
 
 
