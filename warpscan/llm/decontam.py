@@ -7,10 +7,10 @@
    orthogonal to every benchmark passage adds nothing to a cosine with one, so the space
    of these rows is all that retrieval needs.  Its rank is the smallest that keeps most of every
    passage: unrelated passages have a flat spectrum, and a fixed low rank would lose some of them.
-3. One more map over all texts slides the window over each text.  A window's cosine with any passage is at
-   most the share of its weight that falls on the vocabulary, so windows below the threshold stop
-   there; the others are folded into the latent space and meet all passages in
-   one matrix product.
+3. One more map over all texts slides the window over each text.  The square of a window's cosine with a passage of
+   an item is at most the share of its weight on words that many items have, plus the share on
+   the rarer words of that one item.  Windows below the threshold (with slack for repeated words) stop there; the others are folded
+   into the latent space and meet all passages in one matrix product.
 4. Candidates are verified on words around the window: the longest common subsequence with the item, and
    whether the item's answer (its own column, or its last words) occurs in order.  A near copy needs
    the subsequence alone; a paraphrase needs a shorter one, a high cosine and the answer.
@@ -31,7 +31,9 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from . import learn
 from . import textkernel as tk
+from .scratch import Shield
 
 U64 = np.uint64
 
@@ -41,10 +43,12 @@ class Params:
     window: int = 32
     stride: int = 16
     rank: int = 1024  # most dimensions of the latent space
-    keep: float = 0.8  # share of its squared length that every passage must keep in the space
+    keep: float = 0.9  # share of its squared length that every passage must keep in the space
     extra: int = 12  # columns of the random range finder beyond the rank
     powers: int = 1
-    cosine: float = 0.35
+    cosine: float = 0.5
+    slack: float = 0.8  # of the squared threshold, for windows that repeat words
+    rare: int = 3  # items that a rare word may be in
     copy: float = 0.75  # share of an item's words in order that makes a near copy
     paraphrase: float = 0.5
     paraphrase_cosine: float = 0.55
@@ -99,10 +103,8 @@ class Vocabulary:
 
 
 def window_starts(n: int, p: Params) -> list[int]:
-    """Windows at every stride, and one at the end, so that each word is in some window."""
-    if n <= p.window:
-        return [0]
-    return [*range(0, n - p.window, p.stride), n - p.window]
+    """A window starts at every stride, so each is one or two whole blocks of stride words; the last may be short."""
+    return [*range(0, max(1, n - p.stride), p.stride)]
 
 
 def _count_blocks(batches, vocab, stride: int):
@@ -213,11 +215,32 @@ class Index:
     item_of: np.ndarray
     words_of: dict  # item -> list of word hashes
     answer_of: dict
+    post_at: np.ndarray  # where each word's items begin in post_of; words in too many items have none
+    post_of: np.ndarray
+    items: int
+
+
+def _rare_weight(num: np.ndarray, block: np.ndarray, blocks: int, x: Index) -> np.ndarray:
+    """For each block taken together with the next, the largest weight of rare words that one item has."""
+    many = np.diff(x.post_at)[num]
+    tok = np.flatnonzero(many)
+    many = many[tok]
+    item = x.post_of[np.arange(many.sum()) - np.repeat(np.cumsum(many) - many, many) + np.repeat(x.post_at[num[tok]], many)]
+    at, weight = np.repeat(block[tok], many), np.repeat(x.weight2[num[tok]], many)
+    key, weight = np.concatenate([at, at - 1]) * x.items + np.concatenate([item, item]), np.concatenate([weight, weight])
+    out = np.zeros(blocks)
+    ok = key >= 0
+    key, weight = key[ok], weight[ok]
+    if len(key):
+        order = np.argsort(key, kind="stable")
+        key, weight = key[order], weight[order]
+        head = np.flatnonzero(np.append(True, key[1:] != key[:-1]))
+        np.maximum.at(out, key[head] // x.items, np.add.reduceat(weight, head))
+    return out
 
 
 def _find_hits(batches, index, p: Params):
     for batch in batches:
-        hits: list[tuple] = []
         for part in tk.slices(batch, "text"):
             ids = part.column("doc_id").to_pylist()
             h, at = words(part.column("text"))
@@ -225,30 +248,37 @@ def _find_hits(batches, index, p: Params):
                 continue
             x = index.value
             num = x.vocab.find(h)
-            w2 = x.weight2[num]
-            all_w = np.concatenate([[0], np.cumsum(w2)])
-            in_w = np.concatenate([[0], np.cumsum(np.where(num < len(x.vocab), w2, 0))])
             n = np.diff(at)
-            many = np.where(n > p.window, -(-(n - p.window) // p.stride) + 1, np.minimum(n, 1))
-            doc = np.repeat(np.arange(len(n)), many)
-            step = np.arange(len(doc)) - np.repeat(np.cumsum(many) - many, many)
-            a = at[doc] + np.minimum(step * p.stride, np.maximum(n[doc] - p.window, 0))
-            b = np.minimum(a + p.window, at[doc + 1])
+            per = -(-n // p.stride)
+            base = np.concatenate([[0], np.cumsum(per)])  # a text's first block
+            owner = tk.segment_ids(at)
+            block = base[owner] + (np.arange(len(h)) - at[owner]) // p.stride
+            # a window is known by its first block
+            doc = np.repeat(np.arange(len(n)), per)
+            a = at[doc] + (np.arange(len(doc)) - base[doc]) * p.stride
+            mid, b = np.minimum(a + p.stride, at[doc + 1]), np.minimum(a + p.window, at[doc + 1])
+            w2 = x.weight2[num]
+            common = np.where((num < len(x.vocab)) & (np.diff(x.post_at)[num] == 0), w2, 0)
+            all_w, common_w = (np.concatenate([[0], np.cumsum(v)]) for v in (w2, common))
             total = all_w[b] - all_w[a]
-            live = np.flatnonzero(in_w[b] - in_w[a] >= p.cosine**2 * total * (1 - 1e-9))
+            bound = common_w[b] - common_w[a] + _rare_weight(num, block, len(doc), x)
+            first = (np.arange(len(doc)) == base[doc]) | (mid < b)  # the last block alone is a window only in short texts
+            live = np.flatnonzero(first & (bound >= p.slack * p.cosine**2 * total))
+            hits: list[tuple] = []
             for c in range(0, len(live), 4096):
-                at_c = live[c : c + 4096]
-                place = a[at_c][:, None] + np.arange(p.window)
-                got = np.where(place < b[at_c][:, None], num[np.minimum(place, len(num) - 1)], len(x.vocab))
-                vec = np.zeros((len(at_c), x.fold.shape[1]), np.float32)
-                for j in range(p.window):
-                    vec += x.fold[got[:, j]]
-                cos = (vec @ x.passages.T) / np.sqrt(np.maximum(total[at_c], 1e-9))[:, None]
+                own = live[c : c + 4096]
+                need = np.unique(np.concatenate([own, own[mid[own] < b[own]] + 1]))
+                place = a[need][:, None] + np.arange(p.stride)
+                got = np.where(place < mid[need][:, None], num[np.minimum(place, len(num) - 1)], len(x.vocab))
+                vec = np.zeros((len(need) + 1, x.fold.shape[1]), np.float32)
+                for j in range(p.stride):
+                    vec[:-1] += x.fold[got[:, j]]
+                where = np.searchsorted(need, own)
+                both = vec[where] + vec[np.where(mid[own] < b[own], where + 1, len(need))]
+                cos = (both @ x.passages.T) / np.sqrt(np.maximum(total[own], 1e-9))[:, None]
                 for r, k in zip(*np.nonzero(cos >= p.cosine), strict=True):
-                    d = doc[at_c[r]]
-                    hits.append((d, x.item_of[k], int(a[at_c[r]]), int(b[at_c[r]]), float(cos[r, k])))
+                    hits.append((doc[own[r]], x.item_of[k], int(a[own[r]]), int(b[own[r]]), float(cos[r, k])))
             yield from _verified(hits, h, at, ids, x, p)
-            hits = []
 
 
 def _verified(hits, h, at, ids, x: Index, p: Params):
@@ -305,7 +335,11 @@ def build_index(docs: DataFrame, items: DataFrame, p: Params) -> Index | None:
     weight2 = np.append(idf, np.median(idf)) ** 2
     lists = {k: v.tolist() for k, v in words_of.items()}
     answers = {r["item_id"]: np.frombuffer(r["answer"], U64).tolist() for r in raw}
-    return Index(vocab, weight2, fold, passages.astype(np.float32), np.array([r["item_id"] for r in got]), lists, {k: answers[k] or v[-p.answer_words :] for k, v in lists.items()})
+    pairs = np.unique(np.concatenate([np.stack([vocab.find(np.unique(v)), np.full(len(np.unique(v)), i, np.int32)], 1) for i, v in enumerate(words_of.values())]), axis=0)
+    in_items = np.bincount(pairs[:, 0], minlength=len(vocab) + 1)
+    pairs = pairs[in_items[pairs[:, 0]] <= p.rare]
+    post_at = np.concatenate([[0], np.cumsum(np.bincount(pairs[:, 0], minlength=len(vocab) + 1))])
+    return Index(vocab, weight2, fold, passages.astype(np.float32), np.array([r["item_id"] for r in got]), lists, {k: answers[k] or v[-p.answer_words :] for k, v in lists.items()}, post_at, pairs[:, 1], len(words_of))
 
 
 def hits(docs: DataFrame, benchmark: DataFrame, p: Params = Params()) -> DataFrame:
@@ -321,6 +355,8 @@ def hits(docs: DataFrame, benchmark: DataFrame, p: Params = Params()) -> DataFra
         index = build_index(docs, own, p)
         if index is not None:
             shared = docs.sparkSession.sparkContext.broadcast(index)
+            del index
+            learn.release()
             out = out.unionByName(texts.mapInArrow(lambda it, s=shared: _find_hits(it, s, p), schema))
     return out
 
@@ -331,4 +367,5 @@ def drop_contaminated(docs: DataFrame, benchmark: DataFrame, p: Params = Params(
     A contaminated id goes with all its rows.
     """
     found = hits(docs, benchmark, p).select(F.col("doc_id").alias("_hit")).distinct()
-    return docs.join(found, F.col("doc_id").cast("long") == F.col("_hit"), "left_anti")
+    shield = Shield(docs, "doc_id", "text")
+    return shield.restore(shield.inside.join(found, F.col("doc_id").cast("long") == F.col("_hit"), "left_anti"))
