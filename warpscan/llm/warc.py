@@ -40,14 +40,16 @@ PROFILE = "http://netpreserve.org/warc/1.1/revisit/identical-payload-digest"
 RECORD = "urn:page:"
 
 
-def base32_sha1(payload):
-    """Base 32 of the SHA-1 of a binary column, from native expressions."""
-    hexed = F.sha1(payload)
-    parts = []
-    for i in range(8):  # five hexadecimal digits are four of base 32
-        value = F.conv(F.substring(hexed, 1 + 5 * i, 5), 16, 10).cast("int")
-        parts += [F.substr(F.lit(BASE32), F.shiftright(value, k).bitwiseAND(31) + 1, F.lit(1)) for k in (15, 10, 5, 0)]
-    return F.concat(*parts)
+def base32(hexed):
+    """Base 32 of 40 hexadecimal digits in lower case, from native expressions."""
+    def digit(i: int):
+        code = F.ascii(F.substring(hexed, i, 1))
+        return code - F.when(code > 57, 87).otherwise(48)
+
+    # five hexadecimal digits are four of base 32; each value is an element, so it is made once
+    values = F.array(*[digit(i) * 65536 + digit(i + 1) * 4096 + digit(i + 2) * 256 + digit(i + 3) * 16 + digit(i + 4) for i in range(1, 41, 5)])
+    fours = F.transform(values, lambda v: F.concat(*[F.substr(F.lit(BASE32), F.shiftright(v, k).bitwiseAND(31) + 1, F.lit(1)) for k in (15, 10, 5, 0)]))
+    return F.concat_ws("", fours)
 
 
 def captures(pages: DataFrame, key: str = "page_id", payload: str = "html", least_bytes: int = 0, time=None) -> DataFrame:
@@ -58,7 +60,10 @@ def captures(pages: DataFrame, key: str = "page_id", payload: str = "html", leas
     at = F.coalesce(time, F.timestamp_seconds(F.lit(0))) if time is not None else F.timestamp_seconds(F.coalesce(F.col(key), F.lit(0)))
     body = F.coalesce(F.col(payload), F.lit(""))
     base = pages.select(F.col(key).cast("long").alias("id"), F.col("url").cast("string").alias("url"), F.date_format(at, "yyyy-MM-dd'T'HH:mm:ss'Z'").alias("at"), body.alias("body"))
-    base = base.withColumn("coded", F.encode("body", "utf-8")).select("id", "url", "at", "body", F.octet_length("coded").cast("long").alias("bytes"), base32_sha1(F.col("coded")).alias("digest"))
+    coded = F.col("body").cast("binary")
+    # a lambda's variable is made once a row, while a plain column would be put in place of each of its 32 uses
+    digest = F.get(F.transform(F.array(F.sha1(coded)), base32), F.lit(0))
+    base = base.select("id", "url", "at", "body", F.octet_length(coded).cast("long").alias("bytes"), digest.alias("digest"))
     light = base.select("id", "digest").where(F.col("bytes") >= least_bytes) if least_bytes else base.select("id", "digest")
     last = light.groupBy("digest").agg(F.max("id").alias("refers_to"))
     again = light.join(last, "digest").where("id < refers_to").select("id", "digest", "refers_to").distinct()
