@@ -2,7 +2,13 @@
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame, Window
+import ctypes
+import ctypes.util
+import gc
+
+import pyarrow as pa
+
+from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 
@@ -30,7 +36,11 @@ def labelled_sample(docs: DataFrame, labels: DataFrame, label: str, per_class: i
     return docs.select("doc_id", "text", lang.alias("lang")).join(F.broadcast(picked), "doc_id")
 
 
-def one_row_per_id(sample: DataFrame) -> DataFrame:
-    """Drops repeated ids of a bounded sample, so that repeated rows don't weigh more."""
-    w = Window.partitionBy("doc_id").orderBy(F.length("text").desc(), "text")
-    return sample.withColumn("_n", F.row_number().over(w)).where("_n = 1").drop("_n")
+def release() -> None:
+    """Gives memory that a fit used on the driver back to the system: a driver runs many fits one after another."""
+    gc.collect()
+    pa.default_memory_pool().release_unused()
+    name = ctypes.util.find_library("c")
+    trim = getattr(ctypes.CDLL(name), "malloc_trim", None) if name else None
+    if trim:
+        trim(0)

@@ -29,7 +29,7 @@ from . import textkernel as tk
 from .scratch import Shield
 
 #: Texts of either class that training may see.
-SAMPLE_PER_CLASS = 1500
+SAMPLE_PER_CLASS = 800
 NGRAMS = (3, 4)
 
 
@@ -145,7 +145,10 @@ def fit(docs: DataFrame, labels: DataFrame, p: Params = Params(), label: str = "
     rows = sample.mapInArrow(lambda it: _sample_rows(it, bits), "doc_id long, y int, bag binary").toArrow().to_pandas()
     rows = rows.sort_values("doc_id", kind="stable").drop_duplicates("doc_id")
     bags = [np.frombuffer(b, np.int32).reshape(2, -1) for b in rows["bag"]]
-    return train(bags, rows["y"].to_numpy(np.int64), p)
+    model = train(bags, rows["y"].to_numpy(np.int64), p)
+    del rows, bags
+    learn.release()
+    return model
 
 
 def score(docs: DataFrame, model: Model) -> DataFrame:

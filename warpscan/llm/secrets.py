@@ -21,7 +21,7 @@ import numpy as np
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import spans
+from . import learn, spans
 from .scratch import Shield
 
 #: Runs of at least 16 key characters, a digit among the first 64, not preceded by one.
@@ -93,7 +93,7 @@ def seeded_findings(count: int = 1600, seed: int = 23) -> list[dict]:
         upper = rng.random() < 0.1
         if i % 2:
             kind = int(rng.integers(5))
-            secret = [lambda: chars(hexa, pick([32, 40, 40, 48, 64])), lambda: chars(b64, pick([24, 32, 40, 43])), lambda: pick(PREFIXES) + chars(b64, pick([16, 20, 36])), lambda: chars(b64 + "_-", pick([20, 28, 36])), lambda: chars(b64 + "+/", 38) + "=="][kind]()
+            secret = [lambda: chars(hexa, pick([32, 40, 40, 48, 64])), lambda: chars(b64, pick([24, 32, 40, 43])), lambda: pick(["AKIA", "ASIA"]) + chars(b64[:26] + "234567", 16) if rng.random() < 0.4 else pick(PREFIXES) + chars(b64, pick([16, 20, 36])), lambda: chars(b64 + "_-", pick([20, 28, 36])), lambda: chars(b64 + "+/", 38) + "=="][kind]()
             word = pick(["token", "secret", "api_key", "password", "auth_token", "access_key", "client_secret", "bearer", "private_key", "credential"])
             before = prose(3) + " " + pick([f'{word} = "', f"{word}: ", f"{word}='", f'"{word}": "', f"{word}=", f"{word} "])
             if kind == 2 and rng.random() < 0.4:
@@ -167,6 +167,7 @@ def fit(spark: SparkSession, findings: list[dict] | None = None, p: Params = Par
     for _ in range(p.trees):
         at = rng.integers(0, len(y), len(y))
         trees.append(grow(x[at], y[at], rng, p.depth, p.least))
+    learn.release()
     return trees
 
 
