@@ -312,6 +312,37 @@ def test_decontamination(spark, docs_of):
     assert decontam.hits(every, bench.limit(0)).count() == 0 and decontam.hits(every.limit(0), bench).count() == 0
 
 
+def test_decontamination_of_short_items(spark, docs_of):
+    rng = np.random.default_rng(2)
+    words = ["".join(rng.choice(list("abcdefghij"), 5)) for _ in range(3000)]
+    prose = lambda k: rng.choice(words, k).tolist()
+    sizes = [1, 2, 3, 4, 5, 5, 6, 7, 8, 8, 10, 12, 16, 31]
+    items = [prose(n) for n in sizes]
+    docs, want = [], set()
+    for j, item in enumerate(items):
+        for at in (0, 5, 15, 16, 29, 70):
+            text = prose(70)
+            text[at:at] = item
+            want.add((len(docs), j))
+            docs.append((len(docs), " ".join(text), "en", "s"))
+        if len(item) >= 8:  # three quarters of the words are a near copy
+            text = prose(70)
+            text[20:20] = item[: -(-3 * len(item) // 4)]
+            want.add((len(docs), j))
+            docs.append((len(docs), " ".join(text), "en", "s"))
+    docs += [(len(docs), " ".join(items[4]), "en", "s"), (len(docs) + 1, " ".join(items[4][:4]), "en", "s"), (len(docs) + 2, items[4][4], "en", "s")]
+    want.add((docs[-3][0], 4))
+    bench = spark.createDataFrame([(j, " ".join(t)) for j, t in enumerate(items)], "item_id long, text string")
+    got = {(r.doc_id, r.item_id) for r in decontam.hits(docs_of(docs), bench).collect()}
+    one, two = items[0][0], items[1]
+    for d, text, *_ in docs:  # the shortest are in other texts by chance
+        w = text.split()
+        want |= {(d, 0)} if one in w else set()
+        want |= {(d, 1)} if any(w[i : i + 2] == two for i in range(len(w))) else set()
+    assert want <= got
+    assert all(decontam.lcs(items[j], docs[d][1].split()) >= min(0.75, 1 if len(items[j]) < 6 else 0.75) * len(items[j]) for d, j in got)
+
+
 def test_lcs():
     rng = np.random.default_rng(0)
     for _ in range(50):

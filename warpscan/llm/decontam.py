@@ -10,7 +10,9 @@
 3. One more map over all texts slides the window over each text.  The square of a window's cosine with a passage of
    an item is at most the share of its weight on words that many items have, plus the share on
    the rarer words of that one item.  Windows below the threshold (with slack for repeated words) stop there; the others are folded
-   into the latent space and meet all passages in one matrix product.
+   into the latent space and meet all passages in one matrix product.  An item that fills little of a window has
+   a lower threshold: what a near copy of it can reach there.  Items shorter than a window are also looked for as
+   exact sequences of words, at every word of a text.
 4. Candidates are verified on words around the window: the longest common subsequence with the item, and
    whether the item's answer (its own column, or its last words) occurs in order.  A near copy needs
    the subsequence alone; a paraphrase needs a shorter one, a high cosine and the answer.
@@ -18,7 +20,7 @@
 Items are worked off in blocks of bounded number, which bounds what is broadcast.
 
 Edges: null and empty texts and items match nothing; long texts are read whole; repeated rows give the same
-hits; an item with fewer than ``least_words`` words is looked for by exact order of all its words; an empty
+hits; an item with fewer than ``least_words`` words must have all its words there in order; an empty
 table on either side gives no hits.
 """
 
@@ -46,8 +48,8 @@ class Params:
     keep: float = 0.9  # share of its squared length that every passage must keep in the space
     extra: int = 12  # columns of the random range finder beyond the rank
     powers: int = 1
-    cosine: float = 0.5
-    slack: float = 0.8  # of the squared threshold, for windows that repeat words
+    cosine: float = 0.35
+    slack: float = 0.8  # of the squared threshold, for windows that repeat words; of a near copy's cosine, for uneven weights
     rare: int = 3  # items that a rare word may be in
     copy: float = 0.75  # share of an item's words in order that makes a near copy
     paraphrase: float = 0.5
@@ -217,16 +219,58 @@ class Index:
     answer_of: dict
     post_at: np.ndarray  # where each word's items begin in post_of; words in too many items have none
     post_of: np.ndarray
+    ease: np.ndarray  # by item: (p.cosine / its own threshold) squared
+    common: np.ndarray  # squared weight of words without a list, times the most ease of their items
+    least: np.ndarray  # threshold of each passage
+    exact: Sequences
     items: int
 
 
+def threshold(n: int, p: Params) -> float:
+    """The cosine at which windows are candidates for an item of n words."""
+    return min(p.cosine, p.slack * p.copy * min(1.0, n / p.window) ** 0.5)
+
+
+class Sequences:
+    """Finds items shorter than a window as runs of the same words."""
+
+    def __init__(self, words_of: dict, vocab: Vocabulary, below: int):
+        self.items: dict = {}  # length -> hash of the sequence -> items
+        self.first, self.last = np.zeros((2, below, len(vocab) + 1), bool)
+        for item, own in words_of.items():
+            if len(own) < below:
+                ends = vocab.find(own[[0, -1]])
+                self.first[len(own), ends[0]] = self.last[len(own), ends[1]] = True
+                key = int(self._hash(own, np.zeros(1, np.int64), len(own))[0])
+                self.items.setdefault(len(own), {}).setdefault(key, []).append(item)
+        self.any = self.first.any(0)
+
+    @staticmethod
+    def _hash(h: np.ndarray, at: np.ndarray, n: int) -> np.ndarray:
+        out = np.zeros(len(at), U64)
+        for j in range(n):
+            out = tk.mix64(out + h[at + j])
+        return out
+
+    def find(self, h: np.ndarray, num: np.ndarray, left: np.ndarray):
+        """(place, item, length) of every occurrence; left is how many words a text still has at each word."""
+        start = np.flatnonzero(self.any[num])
+        for n, known in self.items.items():
+            at = start[self.first[n][num[start]] & (left[start] >= n)]
+            at = at[self.last[n][num[at + n - 1]]]
+            key = self._hash(h, at, n)
+            for i in np.flatnonzero(np.isin(key, np.fromiter(known, U64, len(known)))).tolist():
+                for item in known[int(key[i])]:
+                    yield int(at[i]), item, n
+
+
 def _rare_weight(num: np.ndarray, block: np.ndarray, blocks: int, x: Index) -> np.ndarray:
-    """For each block taken together with the next, the largest weight of rare words that one item has."""
+    """For each block taken together with the next, the largest weight of rare words that one item has, times its ease."""
     many = np.diff(x.post_at)[num]
     tok = np.flatnonzero(many)
     many = many[tok]
     item = x.post_of[np.arange(many.sum()) - np.repeat(np.cumsum(many) - many, many) + np.repeat(x.post_at[num[tok]], many)]
-    at, weight = np.repeat(block[tok], many), np.repeat(x.weight2[num[tok]], many)
+    at, weight = np.repeat(block[tok], many), np.repeat(x.weight2[num[tok]], many) * x.ease[item]
     key, weight = np.concatenate([at, at - 1]) * x.items + np.concatenate([item, item]), np.concatenate([weight, weight])
     out = np.zeros(blocks)
     ok = key >= 0
@@ -258,8 +302,7 @@ def _find_hits(batches, index, p: Params):
             a = at[doc] + (np.arange(len(doc)) - base[doc]) * p.stride
             mid, b = np.minimum(a + p.stride, at[doc + 1]), np.minimum(a + p.window, at[doc + 1])
             w2 = x.weight2[num]
-            common = np.where((num < len(x.vocab)) & (np.diff(x.post_at)[num] == 0), w2, 0)
-            all_w, common_w = (np.concatenate([[0], np.cumsum(v)]) for v in (w2, common))
+            all_w, common_w = (np.concatenate([[0], np.cumsum(v)]) for v in (w2, x.common[num]))
             total = all_w[b] - all_w[a]
             bound = common_w[b] - common_w[a] + _rare_weight(num, block, len(doc), x)
             first = (np.arange(len(doc)) == base[doc]) | (mid < b)  # the last block alone is a window only in short texts
@@ -276,8 +319,13 @@ def _find_hits(batches, index, p: Params):
                 where = np.searchsorted(need, own)
                 both = vec[where] + vec[np.where(mid[own] < b[own], where + 1, len(need))]
                 cos = (both @ x.passages.T) / np.sqrt(np.maximum(total[own], 1e-9))[:, None]
-                for r, k in zip(*np.nonzero(cos >= p.cosine), strict=True):
+                for r, k in zip(*np.nonzero(cos >= x.least), strict=True):
                     hits.append((doc[own[r]], x.item_of[k], int(a[own[r]]), int(b[own[r]]), float(cos[r, k])))
+            met = set()
+            for i, item, k in x.exact.find(h, num, at[owner + 1] - np.arange(len(h))):
+                if (owner[i], item) not in met:  # one place is enough
+                    met.add((owner[i], item))
+                    hits.append((owner[i], item, i, i + k, 1.0))
             yield from _verified(hits, h, at, ids, x, p)
 
 
@@ -309,8 +357,7 @@ def build_index(docs: DataFrame, items: DataFrame, p: Params) -> Index | None:
     """The index of one block of items; None if it has no words."""
     context = docs.sparkSession.sparkContext
     raw = items.mapInArrow(_item_words, "item_id long, words binary, answer binary").toArrow().to_pylist()
-    words_of = {r["item_id"]: np.frombuffer(r["words"], U64) for r in raw}
-    words_of = {k: v for k, v in words_of.items() if len(v)}
+    words_of = {r["item_id"]: np.frombuffer(r["words"], U64) for r in raw if r["words"]}
     if not words_of:
         return None
     vocab = Vocabulary(np.concatenate(list(words_of.values())))
@@ -337,9 +384,16 @@ def build_index(docs: DataFrame, items: DataFrame, p: Params) -> Index | None:
     answers = {r["item_id"]: np.frombuffer(r["answer"], U64).tolist() for r in raw}
     pairs = np.unique(np.concatenate([np.stack([vocab.find(np.unique(v)), np.full(len(np.unique(v)), i, np.int32)], 1) for i, v in enumerate(words_of.values())]), axis=0)
     in_items = np.bincount(pairs[:, 0], minlength=len(vocab) + 1)
+    ease = np.array([(p.cosine / threshold(len(v), p)) ** 2 for v in lists.values()])
+    common = np.zeros(len(vocab) + 1)
+    np.maximum.at(common, pairs[:, 0], ease[pairs[:, 1]])
+    common *= np.where(in_items > p.rare, weight2, 0)
     pairs = pairs[in_items[pairs[:, 0]] <= p.rare]
     post_at = np.concatenate([[0], np.cumsum(np.bincount(pairs[:, 0], minlength=len(vocab) + 1))])
-    return Index(vocab, weight2, fold, passages.astype(np.float32), np.array([r["item_id"] for r in got]), lists, {k: answers[k] or v[-p.answer_words :] for k, v in lists.items()}, post_at, pairs[:, 1], len(words_of))
+    item_of = np.array([r["item_id"] for r in got])
+    least = np.array([threshold(len(lists[i]), p) for i in item_of.tolist()], np.float32)
+    told = {k: answers[k] or v[-p.answer_words :] for k, v in lists.items()}
+    return Index(vocab, weight2, fold, passages.astype(np.float32), item_of, lists, told, post_at, pairs[:, 1], ease, common, least, Sequences(words_of, vocab, p.window), len(words_of))
 
 
 def hits(docs: DataFrame, benchmark: DataFrame, p: Params = Params()) -> DataFrame:
