@@ -343,6 +343,21 @@ def test_decontamination_of_short_items(spark, docs_of):
     assert all(decontam.lcs(items[j], docs[d][1].split()) >= min(0.75, 1 if len(items[j]) < 6 else 0.75) * len(items[j]) for d, j in got)
 
 
+def test_decontamination_splits_blocks_that_exceed_the_rank(spark, docs_of):
+    rng = np.random.default_rng(6)
+    word = lambda: "".join(rng.choice(list("abcdefghij"), 6))
+    items = [[word() for _ in range(200)] for _ in range(12)]
+    docs = docs_of([(j, " ".join([*(word() for _ in range(37)), *t]), "en", "s") for j, t in enumerate(items)])
+    bench = spark.createDataFrame([(j, " ".join(t)) for j, t in enumerate(items)] + [(50, None), (51, "")], "item_id long, text string")
+    for rank in (30, 60, 80):  # 12 passages an item: too few dimensions for a block of 12, tried or not
+        p = decontam.Params(rank=rank)
+        assert {(r.doc_id, r.item_id) for r in decontam.hits(docs, bench, p).collect()} == {(j, j) for j in range(12)}
+        for x in decontam.build_indexes(docs, bench.withColumn("answer", F.lit(None).cast("string")), p):
+            assert (x.passages**2).sum(1).min() > 0.899 and x.passages.shape[1] <= rank
+    with pytest.raises(ValueError, match="rank"):
+        decontam.hits(docs, bench, decontam.Params(rank=5))
+
+
 def test_lcs():
     rng = np.random.default_rng(0)
     for _ in range(50):

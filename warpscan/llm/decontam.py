@@ -17,7 +17,8 @@
    whether the item's answer (its own column, or its last words) occurs in order.  A near copy needs
    the subsequence alone; a paraphrase needs a shorter one, a high cosine and the answer.
 
-Items are worked off in blocks of bounded number, which bounds what is broadcast.
+Items are worked off in blocks of bounded number, which bounds what is broadcast.  A block with a passage that does
+not keep its share within the rank is halved until every passage does; one item alone that can't is an error.
 
 Edges: null and empty texts and items match nothing; long texts are read whole; repeated rows give the same
 hits; an item with fewer than ``least_words`` words must have all its words there in order; an empty
@@ -353,13 +354,13 @@ def _item_words(batches):
         yield pa.RecordBatch.from_arrays([batch.column("item_id"), *(pa.array(x, pa.binary()) for x in packed)], names=["item_id", "words", "answer"])
 
 
-def build_index(docs: DataFrame, items: DataFrame, p: Params) -> Index | None:
-    """The index of one block of items; None if it has no words."""
+def build_indexes(docs: DataFrame, items: DataFrame, p: Params):
+    """The indexes of one block of items, with each item in one of them; none if the items have no words."""
     context = docs.sparkSession.sparkContext
     raw = items.mapInArrow(_item_words, "item_id long, words binary, answer binary").toArrow().to_pylist()
     words_of = {r["item_id"]: np.frombuffer(r["words"], U64) for r in raw if r["words"]}
     if not words_of:
-        return None
+        return
     vocab = Vocabulary(np.concatenate(list(words_of.values())))
     shared = context.broadcast(vocab)
     counts = docs.select("text").mapInArrow(lambda it: _count_blocks(it, shared, p.stride), "word long, n long").groupBy("word").agg(F.sum("n").alias("n"))
@@ -368,20 +369,42 @@ def build_index(docs: DataFrame, items: DataFrame, p: Params) -> Index | None:
     blocks = int(n[word < 0].sum())
     df = np.zeros(len(vocab))
     df[word[word >= 0]] = n[word >= 0]
-    idf = np.log((1 + blocks) / (1 + df)) + 1
-    weights = context.broadcast(idf)
+    answers = {r["item_id"]: np.frombuffer(r["answer"], U64).tolist() for r in raw}
+    todo = [list(words_of)]
+    while todo:
+        ids = todo.pop()
+        few = {k: words_of[k] for k in ids}
+        index = None
+        # far more passages than dimensions are not worth the passes
+        if len(ids) == 1 or sum(len(window_starts(len(v), p)) for v in few.values()) <= 2 * p.rank:
+            known = Vocabulary(np.concatenate(list(few.values())))
+            own = items if len(ids) == len(words_of) else items.where(F.col("item_id").isin(ids))
+            index = _index(own, few, answers, known, np.log((1 + blocks) / (1 + df[vocab.find(known.known)])) + 1, p)
+        if index is not None:
+            yield index
+        elif len(ids) > 1:
+            todo += [ids[len(ids) // 2 :], ids[: len(ids) // 2]]
+        else:
+            raise ValueError(f"benchmark item {ids[0]} has a passage that keeps less than {p.keep} of its squared length in {p.rank} dimensions; raise Params.rank")
+
+
+def _index(items: DataFrame, words_of: dict, answers: dict, vocab: Vocabulary, idf: np.ndarray, p: Params) -> Index | None:
+    """The index of items; None if a passage keeps less than p.keep within the rank."""
+    context = items.sparkSession.sparkContext
+    shared, weights = context.broadcast(vocab), context.broadcast(idf)
     rows = items.select("item_id", "text").mapInArrow(lambda it: _row_batches(it, shared, weights, p), "item_id long, start int, words binary, weights binary").persist()
     got = rows.toArrow().to_pylist()
     space = randomised_svd(rows, len(vocab), len(got), p)
     rows.unpersist()
     passages = np.stack([np.frombuffer(r["weights"], np.float64) @ space[np.frombuffer(r["words"], np.int32)] for r in got])
     kept = np.cumsum(passages**2, 1).min(0)
-    rank = min(passages.shape[1], 1 + int(np.searchsorted(kept, p.keep)))
+    if kept[-1] < p.keep:
+        return None
+    rank = 1 + int(np.searchsorted(kept, p.keep))
     space, passages = space[:, :rank], passages[:, :rank]
     fold = np.concatenate([idf[:, None] * space, np.zeros((1, space.shape[1]))]).astype(np.float32)
     weight2 = np.append(idf, np.median(idf)) ** 2
     lists = {k: v.tolist() for k, v in words_of.items()}
-    answers = {r["item_id"]: np.frombuffer(r["answer"], U64).tolist() for r in raw}
     pairs = np.unique(np.concatenate([np.stack([vocab.find(np.unique(v)), np.full(len(np.unique(v)), i, np.int32)], 1) for i, v in enumerate(words_of.values())]), axis=0)
     in_items = np.bincount(pairs[:, 0], minlength=len(vocab) + 1)
     ease = np.array([(p.cosine / threshold(len(v), p)) ** 2 for v in lists.values()])
@@ -406,8 +429,7 @@ def hits(docs: DataFrame, benchmark: DataFrame, p: Params = Params()) -> DataFra
     out = docs.sparkSession.createDataFrame([], schema)
     for i in range(blocks):
         own = items.where(F.pmod(F.xxhash64("item_id"), F.lit(blocks)) == i)
-        index = build_index(docs, own, p)
-        if index is not None:
+        for index in build_indexes(docs, own, p):
             shared = docs.sparkSession.sparkContext.broadcast(index)
             del index
             learn.release()
