@@ -1,6 +1,7 @@
 """Operator 4: secret scans with a random forest that removes false positives.
 
-Candidates are long runs of key characters with a digit, and known prefixes.  Each gets
+Candidates are long runs of key characters with a digit, and, with or without one, long runs with a known prefix and
+runs (shorter ones too) that a keyword assigns.  Each gets
 features of its own form (length, character transitions, distinct characters, shares of digits and
 capitals, dictionary coverage) and of its surroundings (a path, keywords, assignment, quotes).
 A random forest, grown in numpy from labelled findings (bounded: given ones, or the seeded
@@ -24,14 +25,17 @@ from pyspark.sql import functions as F
 from . import learn, spans
 from .scratch import Shield
 
-#: Runs of at least 16 key characters, a digit among the first 64, not preceded by one.
-CANDIDATE = r"(?<![A-Za-z0-9_+/=-])(?=[A-Za-z_+/=-]{0,63}[0-9])[A-Za-z0-9_+/=-]{16,}"
-QUICK = r"[A-Za-z0-9_+/=-]{16}"
 MASK = "[SECRET]"
 
 #: Published prefixes of access keys.
 PREFIXES = ["AKIA", "ASIA", "AIza", "eyJ", "ghp_", "gho_", "ghs_", "glpat-", "sk-", "sk_live_", "rk_live_", "xoxb-", "xoxp-", "SG_"]
 KEYWORDS = ["token", "secret", "passw", "pwd", "api_key", "apikey", "api-key", "access_key", "auth", "bearer", "credential", "private_key", "client_key", "signing"]
+
+_NAMED = rf"(?i:{'|'.join(KEYWORDS)})[A-Za-z_]{{0,16}}[\"'`]?\s{{0,3}}"
+#: Runs of at least 16 key characters, a digit among the first 64, not preceded by one; or as many with a known prefix;
+#: or at least 6 that a keyword assigns (short looks around come first, as the long one is dear).
+CANDIDATE = rf"(?<![A-Za-z0-9_+/=-])(?=[A-Za-z_+/=-]{{0,63}}[0-9])[A-Za-z0-9_+/=-]{{16,}}|(?<![A-Za-z0-9_+/-])(?=(?:{'|'.join(PREFIXES)}))[A-Za-z0-9_+/=-]{{16,}}|(?<=[=:\s\"'`])(?=[A-Za-z0-9_+/=-]{{6}})(?<=[=:]\s{{0,3}}[\"'`]?)(?<={_NAMED}[=:]\s{{0,3}}[\"'`]?)[A-Za-z0-9_+/=-]{{6,}}"
+QUICK = rf"[A-Za-z0-9_+/=-]{{16}}|(?=[=:])(?<={_NAMED})[=:]"
 PLAIN = ["sha1", "sha256", "md5", "commit", "checksum", "digest", "etag", "uuid", "guid", "revision", "version", "example", "order", "invoice", "isbn", "serial", "phone", "call", "page", "line", "image", "file"]
 DICTIONARY = ["about", "account", "admin", "after", "archive", "article", "asset", "backup", "bundle", "build", "cache", "chapter", "client", "config", "content", "copy", "data", "default", "demo", "document", "download", "draft", "error", "event", "example", "export", "feature", "final", "font", "footer", "forum", "header", "help", "home", "icon", "image", "import", "index", "info", "item", "label", "layout", "letter", "library", "list", "local", "login", "media", "message", "model", "module", "month", "name", "network", "news", "number", "option", "order", "package", "page", "part", "photo", "picture", "place", "plugin", "post", "print", "product", "profile", "project", "public", "query", "read", "record", "release", "report", "request", "result", "sample", "screen", "script", "search", "section", "server", "service", "session", "setting", "source", "static", "status", "story", "style", "summer", "system", "table", "template", "test", "theme", "thread", "time", "title", "topic", "update", "upload", "user", "value", "version", "video", "view", "week", "winter", "world", "year", "your", "placeholder", "changeme", "xxxx"]
 
@@ -116,6 +120,29 @@ def seeded_findings(count: int = 1600, seed: int = 23) -> list[dict]:
         if upper:
             secret, before, after = secret.upper(), before.upper(), after.upper()
         out.append({"found": secret, "before": before[-48:], "after": after[:16], "label": i % 2})
+    # keys without a digit and short ones, against the words that follow the same keywords
+    letters = b64[:52]
+    for i in range(count // 2):
+        word = pick(["token", "secret", "api_key", "password", "auth_token", "access_key", "client_secret", "pwd", "private_key", "credential"])
+        before = prose(3) + " " + pick([f'{word} = "', f"{word}: ", f"{word}='", f'"{word}": "', f"{word}="])
+        if i % 2:
+            kind = int(rng.integers(3))
+            secret = [lambda: pick(["AKIA", "ASIA"]) + chars(b64[:26], 16) if rng.random() < 0.5 else pick(PREFIXES) + chars(letters, pick([16, 20, 36])), lambda: chars(letters, int(rng.integers(16, 41))), lambda: chars(b64, int(rng.integers(8, 16)))][kind]()
+            if kind == 0 and rng.random() < 0.5:
+                before = prose(4) + " "
+        else:
+            secret = [
+                lambda: chars(alpha, int(rng.integers(6, 13))),
+                lambda: chars(alpha, int(rng.integers(6, 13))).capitalize(),
+                lambda: pick([w for w in DICTIONARY if len(w) > 5]),
+                lambda: pick("_-/").join(pick(DICTIONARY) for _ in range(int(rng.integers(2, 5)))),
+                lambda: "sk-" + "-".join(pick(DICTIONARY) for _ in range(3)),
+                lambda: pick(["x", "-", "=", "_"]) * int(rng.integers(6, 24)),
+            ][int(rng.integers(6))]()
+            if rng.random() < 0.3:
+                before = prose(3) + " " + pick(["Author: ", "authority: ", "the secret: ", "tokens: "])
+        after = ('"' if before.endswith('"') else "'" if before.endswith("'") else "") + " " + prose(3)
+        out.append({"found": secret, "before": before[-48:], "after": after[:16], "label": i % 2})
     return out
 
 
