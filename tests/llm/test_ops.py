@@ -199,6 +199,14 @@ def test_secrets_without_digits(spark, docs_of):
     assert got.count() == 200
 
 
+def test_quick_surrogates_miss_no_entity(spark, docs_of):
+    texts = ["ask 8.8.8.8", "1.1.1.1", "9.9.9.9 and 1.2.3.4", "a@b.cd", "Mr. Smith", "Frau Müller", "123-45-6789", "+1 (2) 345 6789", "DE89 3704 0044 0532", "4111111111111"]
+    docs = docs_of([(i, t, "en", "s") for i, t in enumerate(texts)])
+    assert docs.where(F.col("text").rlike(pii.ENTITY)).count() == docs.where(F.col("text").rlike(pii.QUICK)).count() == len(texts)
+    out = {r.doc_id: r for r in pii.replace(docs).collect()}
+    assert [out[i].n_replaced for i in range(3)] == [1, 1, 2] and all(out[i].text != t for i, t in enumerate(texts))
+
+
 def test_surrogates(spark, docs_of):
     texts = [
         "mail Anna.99@mail7.example.com or anna.99@mail7.example.com, host 97.51.17.173",

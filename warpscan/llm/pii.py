@@ -41,7 +41,7 @@ PATTERNS = {
     "name": rf"(?<![\p{{L}}])(?:{_TITLES})\.? \p{{Lu}}[\p{{Ll}}'’-]+(?: \p{{Lu}}[\p{{Ll}}'’-]+)?",
 }
 ENTITY = "|".join(f"(?:{p})" for p in PATTERNS.values())
-QUICK = rf"[@]|[0-9]{{2}}|(?:{_TITLES})\.? \p{{Lu}}"
+QUICK = rf"[@]|[0-9]{{2}}|[0-9][.][0-9]|(?:{_TITLES})\.? \p{{Lu}}"
 
 #: First names by script and gender, and syllables that family names are put together from.
 GIVEN = {
