@@ -224,7 +224,7 @@ def _sample_rows(batches, bits: int):
 
 
 def fit(docs: DataFrame, labels: DataFrame, p: Params = Params(), label: str = "toxic") -> Model:
-    """The network learns from four fifths of the sample; the other fifth also sets the thresholds."""
+    """The network learns from the whole sample, and the thresholds are set on the same texts, so they are in-sample."""
     sample = learn.labelled_sample(docs, labels, label, p.per_class).select("doc_id", "y", "lang", "text")
     bits = p.bits
     rows = sample.mapInArrow(lambda it: _sample_rows(it, bits), "doc_id long, y int, lang string, words binary").toArrow().to_pandas()
