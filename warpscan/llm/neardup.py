@@ -14,7 +14,7 @@
    pair left across components.  So no link that the
    bands find is lost, and no bucket is capped.
 
-Of pairs at the threshold, a share of about (1 - 0.85**5)**25 = 4e-7 meets in no band.
+Of pairs at the threshold, a share of about (1 - t**5)**25 meets in no band: 4e-7 at t = 0.85, 5e-5 at t = 0.8.
 
 Edges: null and empty texts have size 0 and link with nothing; a text with fewer words than a
 shingle is one shingle; repeated rows and repeated ids fall into one group; a null id has a null
