@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, Observation
 from pyspark.sql import functions as F
 
 from .scratch import Scratch
@@ -25,12 +25,13 @@ def components(edges: DataFrame, scratch: Scratch, name: str = "cc", most_rounds
         least = large.groupBy("hi").agg(F.min("lo").alias("m"))
         hung = large.join(least, "hi")
         small = hung.select(F.explode(F.array(F.struct("hi", F.col("m").alias("lo")), F.struct(F.col("lo").alias("hi"), F.col("m").alias("lo")))).alias("e")).select("e.hi", "e.lo").where("hi > lo").distinct()
-        now = scratch.keep(f"{name}_{i}", small)
+        seen = Observation()  # counted while the edges are written
+        now = scratch.keep(f"{name}_{i}", small.observe(seen, F.count(F.lit(1)).alias("n"), F.sum(F.xxhash64("hi", "lo").cast("decimal(38,0)")).alias("h")))
         scratch.drop(f"{name}_{i - 1}")
-        new = now.agg(F.count("*"), F.sum(F.xxhash64("hi", "lo").cast("decimal(38,0)"))).first()
-        if tuple(new) == mark:
+        new = (seen.get["n"], seen.get["h"])
+        if new == mark or not new[0]:
             break
-        mark = tuple(new)
+        mark = new
     else:
         raise RuntimeError("components did not settle")
     roots = now.select(F.col("lo").alias("node"), F.col("lo").alias("root"))

@@ -19,7 +19,6 @@ from .textkernel import U64, mix64
 
 #: Registers, base and rate, and the largest register.
 M, BASE, RATE, TOP = 128, 1.01, 20.0, 4095
-BANDS, BAND_ROWS = 25, 5
 _STEP = 0x9E3779B97F4A7C15
 
 
@@ -77,7 +76,15 @@ def estimate(one: np.ndarray, other: np.ndarray, n_one: np.ndarray, n_other: np.
     return likeliest_jaccard(more, less, one.shape[1] - more - less, n_one, n_other)
 
 
-def first_common_band(one: np.ndarray, other: np.ndarray) -> np.ndarray:
+def band_rows(threshold: float, miss: float = 1e-6) -> int:
+    """The most registers a band may have if pairs at the threshold meet in no band with probability ``miss`` at most."""
+    for rows in range(16, 1, -1):
+        if (1 - threshold**rows) ** (M // rows) <= miss:
+            return rows
+    return 1
+
+
+def first_common_band(one: np.ndarray, other: np.ndarray, rows: int) -> np.ndarray:
     """The first band in which rows of registers agree (0 if in none)."""
-    used = BANDS * BAND_ROWS
-    return (one[:, :used] == other[:, :used]).reshape(len(one), BANDS, BAND_ROWS).all(2).argmax(1)
+    bands = M // rows
+    return (one[:, : bands * rows] == other[:, : bands * rows]).reshape(len(one), bands, rows).all(2).argmax(1)
