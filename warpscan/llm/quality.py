@@ -26,7 +26,7 @@ from pyspark.sql import functions as F
 
 from . import learn
 from . import textkernel as tk
-from .scratch import Shield
+from .scratch import Shield, share
 
 #: Texts of either class that training may see.
 SAMPLE_PER_CLASS = 800
@@ -153,7 +153,7 @@ def fit(docs: DataFrame, labels: DataFrame, p: Params = Params(), label: str = "
 
 def score(docs: DataFrame, model: Model) -> DataFrame:
     """Adds ``score`` to every row of docs, in place of a former one; other columns pass through the map unchanged."""
-    shared = docs.sparkSession.sparkContext.broadcast(model)
+    shared = share(docs.sparkSession, model)  # 2**bits numbers
     keep = [c for c in docs.columns if c != "score"]
     schema = docs.select(*keep).schema.add("score", "double")
 

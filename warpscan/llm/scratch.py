@@ -2,29 +2,59 @@
 
 from __future__ import annotations
 
+import re
 import tempfile
 import uuid
+from contextlib import contextmanager
 
+from pyspark import Broadcast
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 
 def shared_dir(spark: SparkSession) -> str:
-    """The folder that spark.checkpoint.dir names; a temporary one only where none is set, as in tests."""
+    """The folder that spark.checkpoint.dir names; a temporary one where none is set, for one machine (tests) only."""
     found = spark.conf.get("spark.checkpoint.dir", None) or spark.sparkContext.getCheckpointDir()
     if not found:
+        if not re.match(r"local(\[|$)", spark.sparkContext.master):
+            raise RuntimeError("set spark.checkpoint.dir to a folder that the driver and all executors share")
         found = "file://" + tempfile.mkdtemp(prefix="warpscan_")
     if not spark.sparkContext.getCheckpointDir():
         spark.sparkContext.setCheckpointDir(found)
     return found.rstrip("/")
 
 
+#: What open scopes will clean up.
+_scopes: list[list] = []
+
+
+@contextmanager
+def scope():
+    """Drops the tables and broadcasts that are made inside, at its end: for callers that have written their result by then."""
+    _scopes.append([])
+    try:
+        yield
+    finally:
+        for thing in _scopes.pop():
+            thing.drop() if isinstance(thing, Scratch) else thing.destroy()
+
+
+def share(spark: SparkSession, value) -> Broadcast:
+    """A broadcast that ends with the scope."""
+    out = spark.sparkContext.broadcast(value)
+    if _scopes:
+        _scopes[-1].append(out)
+    return out
+
+
 class Scratch:
     """Parquet tables under one folder of this run; each can be dropped as soon as it isn't needed."""
 
     def __init__(self, spark: SparkSession, name: str):
         self.spark, self.home = spark, f"{shared_dir(spark)}/{name}-{uuid.uuid4().hex}"
         self.paths: dict[str, str] = {}
+        if _scopes:
+            _scopes[-1].append(self)
 
     def keep(self, name: str, df: DataFrame) -> DataFrame:
         """Writes df and returns the table, so its lineage is cut and lost executors cost no more than one stage."""
