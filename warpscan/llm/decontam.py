@@ -7,18 +7,20 @@
    orthogonal to every benchmark passage adds nothing to a cosine with one, so the space
    of these rows is all that retrieval needs.  Its rank is the smallest that keeps most of every
    passage: unrelated passages have a flat spectrum, and a fixed low rank would lose some of them.
-3. One more map over all texts slides the window over each text.  The square of a window's cosine with a passage of
-   an item is at most the share of its weight on words that many items have, plus the share on
-   the rarer words of that one item.  Windows below the threshold (with slack for repeated words) stop there; the others are folded
-   into the latent space and meet all passages in one matrix product.  An item that fills little of a window has
+3. One more map over all texts slides the window over each text.  By linearity a window's product with a passage
+   in the latent space is the sum of its words' products, which are a table made once; so every window meets every
+   passage, and none is filtered out before.  An item that fills little of a window has
    a lower threshold: what a near copy of it can reach there.  Items shorter than a window are also looked for as
    exact sequences of words, at every word of a text.
 4. Candidates are verified on words around the window: the longest common subsequence with the item, and
    whether the item's answer (its own column, or its last words) occurs in order.  A near copy needs
-   the subsequence alone; a paraphrase needs a shorter one, a high cosine and the answer.
+   the subsequence alone; a paraphrase needs a shorter one, a high cosine and the answer.  Of an item much longer
+   than a window, a near copy of one passage is enough.  A count of common words, which no subsequence exceeds,
+   spares most candidates the program.
 
-Items are worked off in blocks of bounded number, which bounds what is broadcast.  A block with a passage that does
-not keep its share within the rank is halved until every passage does; one item alone that can't is an error.
+Items are loaded in groups of bounded number, and indexed in blocks whose tables have a bounded size; as many blocks
+as fit the bound of what is broadcast share one scan of the corpus.  A block with a passage that does
+not keep its share within the rank, or whose table is too large, is halved until none is; one item alone that can't be is an error.
 
 Edges: null and empty texts and items match nothing; long texts are read whole; repeated rows give the same
 hits; an item with fewer than ``least_words`` words must have all its words there in order; an empty
@@ -36,7 +38,7 @@ from pyspark.sql import functions as F
 
 from . import learn
 from . import textkernel as tk
-from .scratch import Shield
+from .scratch import Shield, share
 
 U64 = np.uint64
 
@@ -50,14 +52,17 @@ class Params:
     extra: int = 12  # columns of the random range finder beyond the rank
     powers: int = 1
     cosine: float = 0.35
-    slack: float = 0.8  # of the squared threshold, for windows that repeat words; of a near copy's cosine, for uneven weights
-    rare: int = 3  # items that a rare word may be in
+    slack: float = 0.8  # of a near copy's cosine, for uneven weights
     copy: float = 0.75  # share of an item's words in order that makes a near copy
     paraphrase: float = 0.5
     paraphrase_cosine: float = 0.55
     answer_words: int = 5
+    passage_copy: float = 0.9  # share of a passage's words in order, for items of more than two windows
     least_words: int = 6
     items_per_block: int = 500
+    items_per_load: int = 5000  # whose words are on the driver at a time
+    block_bytes: int = 64 << 20  # of one block's table
+    scan_bytes: int = 128 << 20  # of all tables that one scan uses
     seed: int = 3
 
 
@@ -182,9 +187,10 @@ def randomised_svd(rows: DataFrame, size: int, count: int, p: Params) -> np.ndar
     width = min(size, count, p.rank) + min(p.extra, size - min(size, count, p.rank))
 
     def times_gram(basis: np.ndarray) -> np.ndarray:
-        shared = context.broadcast(basis)
+        shared = context.broadcast(basis)  # vocabulary and rank of one block
         parts = rows.select("words", "weights").mapInArrow(lambda it: _gram_part(it, shared), "chunk long, part binary")
         got = parts.groupBy("chunk").applyInArrow(_add_parts, "chunk long, part binary").toArrow().sort_by("chunk")
+        shared.destroy()
         return np.concatenate([np.frombuffer(x.as_buffer(), np.float64) for x in got.column("part")] or [np.zeros(0)]).reshape(-1, width)
 
     basis = np.random.default_rng(p.seed).normal(size=(size, width))
@@ -213,18 +219,22 @@ def lcs(item: list, other: list) -> int:
 class Index:
     vocab: Vocabulary
     weight2: np.ndarray  # squared weight of each word, unknown words last
-    fold: np.ndarray  # latent vector of each word, unknown words (zero) last
+    near: np.ndarray  # product of each word with each passage in the latent space, unknown words (zero) last
     passages: np.ndarray  # latent vectors of the passages
-    item_of: np.ndarray
-    words_of: dict  # item -> list of word hashes
-    answer_of: dict
-    post_at: np.ndarray  # where each word's items begin in post_of; words in too many items have none
-    post_of: np.ndarray
-    ease: np.ndarray  # by item: (p.cosine / its own threshold) squared
-    common: np.ndarray  # squared weight of words without a list, times the most ease of their items
+    item_of: np.ndarray  # number of each passage's item
+    start_of: np.ndarray  # first word of each passage
+    ids: list  # of the items
+    words_of: list  # hashes of each item's words
+    answer_of: list
+    bag_at: np.ndarray  # where each item's different words begin in bag and times
+    bag: np.ndarray
+    times: np.ndarray
     least: np.ndarray  # threshold of each passage
     exact: Sequences
-    items: int
+
+    @property
+    def bytes(self) -> int:
+        return self.near.nbytes + self.passages.nbytes
 
 
 def threshold(n: int, p: Params) -> float:
@@ -235,10 +245,10 @@ def threshold(n: int, p: Params) -> float:
 class Sequences:
     """Finds items shorter than a window as runs of the same words."""
 
-    def __init__(self, words_of: dict, vocab: Vocabulary, below: int):
-        self.items: dict = {}  # length -> hash of the sequence -> items
+    def __init__(self, words_of: list, vocab: Vocabulary, below: int):
+        self.items: dict = {}  # length -> hash of the sequence -> numbers of items
         self.first, self.last = np.zeros((2, below, len(vocab) + 1), bool)
-        for item, own in words_of.items():
+        for item, own in enumerate(words_of):
             if len(own) < below:
                 ends = vocab.find(own[[0, -1]])
                 self.first[len(own), ends[0]] = self.last[len(own), ends[1]] = True
@@ -265,85 +275,112 @@ class Sequences:
                     yield int(at[i]), item, n
 
 
-def _rare_weight(num: np.ndarray, block: np.ndarray, blocks: int, x: Index) -> np.ndarray:
-    """For each block taken together with the next, the largest weight of rare words that one item has, times its ease."""
-    many = np.diff(x.post_at)[num]
-    tok = np.flatnonzero(many)
-    many = many[tok]
-    item = x.post_of[np.arange(many.sum()) - np.repeat(np.cumsum(many) - many, many) + np.repeat(x.post_at[num[tok]], many)]
-    at, weight = np.repeat(block[tok], many), np.repeat(x.weight2[num[tok]], many) * x.ease[item]
-    key, weight = np.concatenate([at, at - 1]) * x.items + np.concatenate([item, item]), np.concatenate([weight, weight])
-    out = np.zeros(blocks)
-    ok = key >= 0
-    key, weight = key[ok], weight[ok]
-    if len(key):
-        order = np.argsort(key, kind="stable")
-        key, weight = key[order], weight[order]
-        head = np.flatnonzero(np.append(True, key[1:] != key[:-1]))
-        np.maximum.at(out, key[head] // x.items, np.add.reduceat(weight, head))
-    return out
-
-
-def _find_hits(batches, index, p: Params):
+def _candidates(num: np.ndarray, at: np.ndarray, x: Index, p: Params, piece: int = 256):
+    """(text, passage, first word, end, cosine) of the windows that are near a passage, as arrays."""
+    n = np.diff(at)
+    per = -(-n // p.stride)
+    base = np.concatenate([[0], np.cumsum(per)])  # a text's first block
+    doc = np.repeat(np.arange(len(n)), per)
+    a = at[doc] + (np.arange(len(doc)) - base[doc]) * p.stride  # a window is known by its first block
+    mid, b = np.minimum(a + p.stride, at[doc + 1]), np.minimum(a + p.window, at[doc + 1])
+    all_w = np.concatenate([[0], np.cumsum(x.weight2[num])])
+    scale = (1 / np.sqrt(np.maximum(all_w[b] - all_w[a], 1e-9))).astype(np.float32)
+    scale[(np.arange(len(doc)) != base[doc]) & (mid == b)] = 0  # the last block alone is a window only in short texts
+    tok = np.flatnonzero(num < len(x.vocab))
+    known = num[tok]
+    lo, hi = np.searchsorted(tok, a), np.searchsorted(tok, mid)
+    found = []
+    for c in range(0, len(doc), piece):
+        own = np.arange(c, min(c + piece + 1, len(doc)))  # one more, as a window's second block
+        have = hi[own] - lo[own]
+        order = np.argsort(-have, kind="stable")
+        first, left = lo[own][order], len(own) - np.cumsum(np.bincount(have))
+        total = np.zeros((len(own), x.near.shape[1]), np.float32)
+        for j, m in enumerate(left[:-1]):  # m blocks have more than j known words
+            total[:m] += np.take(x.near, known[first[:m] + j], axis=0)
+        back = np.empty(len(own), np.int64)
+        back[order] = np.arange(len(own))
+        cos = total[back[:piece]]
+        two = np.flatnonzero(mid[own[:piece]] < b[own[:piece]])
+        cos[two] += total[back[two + 1]]
+        own = own[:piece]
+        cos *= scale[own, None]
+        hit = np.flatnonzero(cos >= x.least)
+        r, k = hit // cos.shape[1], hit % cos.shape[1]
+        found.append((doc[own[r]], k, a[own[r]], b[own[r]], cos.ravel()[hit]))
+    return [np.concatenate(f) for f in zip(*found, strict=True)] if found else [np.zeros(0, np.int64)] * 5
+
+
+def _find_hits(batches, indexes: list, p: Params):
     for batch in batches:
         for part in tk.slices(batch, "text"):
-            ids = part.column("doc_id").to_pylist()
             h, at = words(part.column("text"))
             if not len(h):
                 continue
-            x = index.value
-            num = x.vocab.find(h)
-            n = np.diff(at)
-            per = -(-n // p.stride)
-            base = np.concatenate([[0], np.cumsum(per)])  # a text's first block
-            owner = tk.segment_ids(at)
-            block = base[owner] + (np.arange(len(h)) - at[owner]) // p.stride
-            # a window is known by its first block
-            doc = np.repeat(np.arange(len(n)), per)
-            a = at[doc] + (np.arange(len(doc)) - base[doc]) * p.stride
-            mid, b = np.minimum(a + p.stride, at[doc + 1]), np.minimum(a + p.window, at[doc + 1])
-            w2 = x.weight2[num]
-            all_w, common_w = (np.concatenate([[0], np.cumsum(v)]) for v in (w2, x.common[num]))
-            total = all_w[b] - all_w[a]
-            bound = common_w[b] - common_w[a] + _rare_weight(num, block, len(doc), x)
-            first = (np.arange(len(doc)) == base[doc]) | (mid < b)  # the last block alone is a window only in short texts
-            live = np.flatnonzero(first & (bound >= p.slack * p.cosine**2 * total))
-            hits: list[tuple] = []
-            for c in range(0, len(live), 4096):
-                own = live[c : c + 4096]
-                need = np.unique(np.concatenate([own, own[mid[own] < b[own]] + 1]))
-                place = a[need][:, None] + np.arange(p.stride)
-                got = np.where(place < mid[need][:, None], num[np.minimum(place, len(num) - 1)], len(x.vocab))
-                vec = np.zeros((len(need) + 1, x.fold.shape[1]), np.float32)
-                for j in range(p.stride):
-                    vec[:-1] += x.fold[got[:, j]]
-                where = np.searchsorted(need, own)
-                both = vec[where] + vec[np.where(mid[own] < b[own], where + 1, len(need))]
-                cos = (both @ x.passages.T) / np.sqrt(np.maximum(total[own], 1e-9))[:, None]
-                for r, k in zip(*np.nonzero(cos >= x.least), strict=True):
-                    hits.append((doc[own[r]], x.item_of[k], int(a[own[r]]), int(b[own[r]]), float(cos[r, k])))
-            met = set()
-            for i, item, k in x.exact.find(h, num, at[owner + 1] - np.arange(len(h))):
-                if (owner[i], item) not in met:  # one place is enough
-                    met.add((owner[i], item))
-                    hits.append((owner[i], item, i, i + k, 1.0))
-            yield from _verified(hits, h, at, ids, x, p)
-
-
-def _verified(hits, h, at, ids, x: Index, p: Params):
+            ids, owner = part.column("doc_id").to_pylist(), tk.segment_ids(at)
+            for index in indexes:
+                x = index.value
+                num = x.vocab.find(h)
+                doc, k, a, b, cos = _candidates(num, at, x, p)
+                item = x.item_of[k]
+                from_, length = x.start_of[k], np.minimum(p.window, np.array([len(x.words_of[i]) for i in item.tolist()], np.int64) - x.start_of[k])
+                met, more = set(), []
+                for i, one, m in x.exact.find(h, num, at[owner + 1] - np.arange(len(h))):
+                    if (owner[i], one) not in met:  # one place is enough
+                        met.add((owner[i], one))
+                        more.append((owner[i], one, i, i + m, 1.0, 0, m))
+                both = [np.concatenate([c, np.array(d, c.dtype)]) for c, d in zip((doc, item, a, b, cos, from_, length), zip(*more, strict=True) if more else [()] * 7, strict=True)]
+                yield from _verified(both, h, num, at, ids, x, p)
+
+
+def _may_hold(num: np.ndarray, item: np.ndarray, lo: np.ndarray, hi: np.ndarray, need: np.ndarray, x: Index, most: int = 1 << 20) -> np.ndarray:
+    """Pairs whose stretch lo to hi of the text holds at least ``need`` of the item's words, each as often as it is in both.
+
+    An item's bag has its rarest words first: those that lack most in other texts, so a first look at the first half refutes most pairs.
+    """
+    place = np.flatnonzero(num < len(x.vocab))
+    wide = len(num) + 1
+    key = num[place].astype(np.int64) * wide + place
+    key.sort()
+    rows = np.arange(len(item))
+    spare = np.bincount(np.repeat(np.arange(len(x.ids)), np.diff(x.bag_at)), x.times, len(x.ids))[item] - need + 1e-9  # words that may lack
+    middle = (x.bag_at[:-1] + x.bag_at[1:] + 1) // 2
+    for begin, end in ((x.bag_at[:-1], middle), (middle, x.bag_at[1:])):
+        many = (end - begin)[item[rows]]
+        cut = np.searchsorted(np.cumsum(many), np.arange(most, int(many.sum()) + most, most))
+        for s, e in zip(np.append(0, cut[:-1] + 1), np.append(cut[:-1] + 1, len(rows)), strict=True):
+            pair = np.repeat(np.arange(s, e), many[s:e])
+            at = np.arange(len(pair)) - np.repeat(np.cumsum(many[s:e]) - many[s:e], many[s:e]) + begin[item[rows[pair]]]
+            from_ = x.bag[at] * wide
+            n = np.searchsorted(key, from_ + hi[rows[pair]]) - np.searchsorted(key, from_ + lo[rows[pair]])
+            spare[rows[s:e]] -= np.bincount(pair - s, x.times[at] - np.minimum(n, x.times[at]), minlength=e - s)
+        rows = rows[spare[rows] >= 0]
+    return rows
+
+
+def _verified(found, h, num, at, ids, x: Index, p: Params):
+    d, item, a, b, cos, from_, length = found
+    size = np.array([len(w) for w in x.words_of], np.int64)[item]
+    lo, hi = np.maximum(at[d], a - size), np.minimum(at[d + 1], b + size)
+    near_cos = p.paraphrase_cosine * np.sqrt(np.minimum(1, size / p.window))  # what a window shows of a short item
+    need = np.where(size < p.least_words, size, np.where(cos >= near_cos, p.paraphrase, p.copy) * size)
+    need = np.where(size > 2 * p.window, np.minimum(need, p.passage_copy * length), need)
+    rows = _may_hold(num, item, lo, hi, need, x)
     best: dict = {}
-    for d, item, a, b, cos in hits:
-        own = x.words_of[item]
-        near = h[max(at[d], a - len(own)) : min(at[d + 1], b + len(own))].tolist()
+    for r in rows.tolist():
+        own, near = x.words_of[item[r]], h[lo[r] : hi[r]].tolist()
         share = lcs(own, near) / len(own)
-        answer = x.answer_of[item]
+        answer = x.answer_of[item[r]]
         told = bool(answer) and lcs(answer, near) == len(answer)
-        ok = share == 1 if len(own) < p.least_words else share >= p.copy or share >= p.paraphrase and cos >= p.paraphrase_cosine and told
-        if ok and (share, cos) > best.get((d, item), (0, 0))[:2]:
-            best[d, item] = (share, cos, told, a - int(at[d]))
+        ok = share == 1 if len(own) < p.least_words else share >= p.copy or share >= p.paraphrase and cos[r] >= near_cos[r] and told
+        if not ok and len(own) > 2 * p.window:
+            ok = lcs(own[from_[r] : from_[r] + length[r]], near) >= p.passage_copy * length[r]
+        key = (int(d[r]), int(item[r]))
+        if ok and (share, float(cos[r])) > best.get(key, (0, 0))[:2]:
+            best[key] = (share, float(cos[r]), told, int(a[r] - at[d[r]]))
     if best:
         keys, rows = list(best), list(best.values())
-        yield pa.RecordBatch.from_arrays([pa.array([ids[d] for d, _ in keys], pa.int64()), pa.array([int(i) for _, i in keys], pa.int64()), *(pa.array([r[j] for r in rows], t) for j, t in enumerate((pa.float64(), pa.float64(), pa.bool_(), pa.int64())))], names=["doc_id", "item_id", "lcs", "cosine", "answer", "at_word"])
+        yield pa.RecordBatch.from_arrays([pa.array([ids[d] for d, _ in keys], pa.int64()), pa.array([int(x.ids[i]) for _, i in keys], pa.int64()), *(pa.array([r[j] for r in rows], t) for j, t in enumerate((pa.float64(), pa.float64(), pa.bool_(), pa.int64())))], names=["doc_id", "item_id", "lcs", "cosine", "answer", "at_word"])
 
 
 def _item_words(batches):
@@ -355,7 +392,7 @@ def _item_words(batches):
 
 
 def build_indexes(docs: DataFrame, items: DataFrame, p: Params):
-    """The indexes of one block of items, with each item in one of them; none if the items have no words."""
+    """The indexes of one load of items, with each item in one of them; none if the items have no words."""
     context = docs.sparkSession.sparkContext
     raw = items.mapInArrow(_item_words, "item_id long, words binary, answer binary").toArrow().to_pylist()
     words_of = {r["item_id"]: np.frombuffer(r["words"], U64) for r in raw if r["words"]}
@@ -365,19 +402,21 @@ def build_indexes(docs: DataFrame, items: DataFrame, p: Params):
     shared = context.broadcast(vocab)
     counts = docs.select("text").mapInArrow(lambda it: _count_blocks(it, shared, p.stride), "word long, n long").groupBy("word").agg(F.sum("n").alias("n"))
     found = counts.toArrow()
+    shared.destroy()
     word, n = found.column("word").to_numpy(), found.column("n").to_numpy()
     blocks = int(n[word < 0].sum())
     df = np.zeros(len(vocab))
     df[word[word >= 0]] = n[word >= 0]
     answers = {r["item_id"]: np.frombuffer(r["answer"], U64).tolist() for r in raw}
-    todo = [list(words_of)]
+    every = list(words_of)
+    todo = [every[i : i + p.items_per_block] for i in range(0, len(every), p.items_per_block)][::-1]
     while todo:
         ids = todo.pop()
         few = {k: words_of[k] for k in ids}
-        index = None
+        index, passages = None, sum(len(window_starts(len(v), p)) for v in few.values())
+        known = Vocabulary(np.concatenate(list(few.values())))
         # far more passages than dimensions are not worth the passes
-        if len(ids) == 1 or sum(len(window_starts(len(v), p)) for v in few.values()) <= 2 * p.rank:
-            known = Vocabulary(np.concatenate(list(few.values())))
+        if len(ids) == 1 or passages <= 2 * p.rank and 4 * passages * len(known) <= p.block_bytes:
             own = items if len(ids) == len(words_of) else items.where(F.col("item_id").isin(ids))
             index = _index(own, few, answers, known, np.log((1 + blocks) / (1 + df[vocab.find(known.known)])) + 1, p)
         if index is not None:
@@ -396,44 +435,53 @@ def _index(items: DataFrame, words_of: dict, answers: dict, vocab: Vocabulary, i
     got = rows.toArrow().to_pylist()
     space = randomised_svd(rows, len(vocab), len(got), p)
     rows.unpersist()
+    shared.destroy()
+    weights.destroy()
     passages = np.stack([np.frombuffer(r["weights"], np.float64) @ space[np.frombuffer(r["words"], np.int32)] for r in got])
     kept = np.cumsum(passages**2, 1).min(0)
     if kept[-1] < p.keep:
         return None
     rank = 1 + int(np.searchsorted(kept, p.keep))
     space, passages = space[:, :rank], passages[:, :rank]
-    fold = np.concatenate([idf[:, None] * space, np.zeros((1, space.shape[1]))]).astype(np.float32)
-    weight2 = np.append(idf, np.median(idf)) ** 2
-    lists = {k: v.tolist() for k, v in words_of.items()}
-    pairs = np.unique(np.concatenate([np.stack([vocab.find(np.unique(v)), np.full(len(np.unique(v)), i, np.int32)], 1) for i, v in enumerate(words_of.values())]), axis=0)
-    in_items = np.bincount(pairs[:, 0], minlength=len(vocab) + 1)
-    ease = np.array([(p.cosine / threshold(len(v), p)) ** 2 for v in lists.values()])
-    common = np.zeros(len(vocab) + 1)
-    np.maximum.at(common, pairs[:, 0], ease[pairs[:, 1]])
-    common *= np.where(in_items > p.rare, weight2, 0)
-    pairs = pairs[in_items[pairs[:, 0]] <= p.rare]
-    post_at = np.concatenate([[0], np.cumsum(np.bincount(pairs[:, 0], minlength=len(vocab) + 1))])
-    item_of = np.array([r["item_id"] for r in got])
+    near = np.concatenate([idf[:, None] * (space @ passages.T), np.zeros((1, len(passages)))]).astype(np.float32)
+    number = {k: i for i, k in enumerate(words_of)}
+    lists = [v.tolist() for v in words_of.values()]
+    bags = [np.unique(vocab.find(v), return_counts=True) for v in words_of.values()]
+    rare = [np.argsort(-idf[w], kind="stable") for w, _ in bags]
+    bags = [(w[o], n[o]) for (w, n), o in zip(bags, rare, strict=True)]
+    item_of = np.array([number[r["item_id"]] for r in got])
     least = np.array([threshold(len(lists[i]), p) for i in item_of.tolist()], np.float32)
-    told = {k: answers[k] or v[-p.answer_words :] for k, v in lists.items()}
-    return Index(vocab, weight2, fold, passages.astype(np.float32), item_of, lists, told, post_at, pairs[:, 1], ease, common, least, Sequences(words_of, vocab, p.window), len(words_of))
+    told = [answers[k] or v[-p.answer_words :] for k, v in zip(words_of, lists, strict=True)]
+    return Index(
+        vocab, np.append(idf, np.median(idf)) ** 2, near, passages.astype(np.float32), item_of, np.array([r["start"] for r in got], np.int64), list(words_of), lists, told,
+        np.concatenate([[0], np.cumsum([len(w) for w, _ in bags])]), np.concatenate([w for w, _ in bags]).astype(np.int64), np.concatenate([n for _, n in bags]), least, Sequences(list(words_of.values()), vocab, p.window),
+    )
 
 
 def hits(docs: DataFrame, benchmark: DataFrame, p: Params = Params()) -> DataFrame:
     """doc_id, item_id, lcs, cosine, answer, at_word: the contaminated pairs, one row each."""
     answer = F.col("answer").cast("string") if "answer" in benchmark.columns else F.lit(None).cast("string")
     items = benchmark.select(F.col("item_id").cast("long").alias("item_id"), F.col("text").cast("string").alias("text"), answer.alias("answer")).where("item_id is not null")
-    blocks = max(1, -(-items.count() // p.items_per_block))
+    loads = max(1, -(-items.count() // p.items_per_load))
     texts = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text")
     schema = "doc_id long, item_id long, lcs double, cosine double, answer boolean, at_word long"
     out = docs.sparkSession.createDataFrame([], schema)
-    for i in range(blocks):
-        own = items.where(F.pmod(F.xxhash64("item_id"), F.lit(blocks)) == i)
+
+    def scan(shared: list) -> DataFrame:
+        return out.unionByName(texts.mapInArrow(lambda it: _find_hits(it, shared, p), schema))
+
+    for i in range(loads):
+        own = items.where(F.pmod(F.xxhash64("item_id"), F.lit(loads)) == i)
+        shared, size = [], 0
         for index in build_indexes(docs, own, p):
-            shared = docs.sparkSession.sparkContext.broadcast(index)
+            if shared and size + index.bytes > p.scan_bytes:
+                out, shared, size = scan(shared), [], 0
+            size += index.bytes
+            shared.append(share(docs.sparkSession, index))
             del index
             learn.release()
-            out = out.unionByName(texts.mapInArrow(lambda it, s=shared: _find_hits(it, s, p), schema))
+        if shared:
+            out = scan(shared)
     return out
 
 
