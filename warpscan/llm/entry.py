@@ -104,6 +104,27 @@ SELECT page_id, host, path, rule, coalesce(v, 'allow') AS verdict FROM fits WHER
 """
 
 
+#: Fixed value: the digits of base 32 (RFC 4648).
+BASE32 = "ABCDEFGHIJKLMNOPQRSTUVWXYZ234567"
+
+_OP8 = f"""
+WITH base AS (
+  SELECT page_id, CASE WHEN instr(url, '://') > 0 AND length(url) > instr(url, '://') + 2 THEN substr(url, instr(url, '://') + 3) ELSE coalesce(url, '') END AS rest,
+    sha1(coalesce(html, '')) AS hex, CAST(octet_length(encode(coalesce(html, ''))) AS BIGINT) AS payload_bytes FROM pages
+), cut AS (SELECT *, regexp_extract(rest, '^[^/?#]*') AS raw, max(page_id) OVER (PARTITION BY hex) AS top FROM base),
+tail AS (SELECT *, regexp_extract(substr(rest, length(raw) + 1), '^/?([^#]*)', 1) AS path, regexp_replace(lower(split_part(regexp_replace(raw, '^.*@', ''), ':', 1)), '^www[0-9]*[.]', '') AS host FROM cut),
+keyed AS (
+  SELECT *, CASE WHEN rest = '' THEN '' ELSE array_to_string(list_reverse(string_split(host, '.')), ',') || ')/' || lower(path) END AS url_key,
+    strftime(make_timestamp(((page_id % {warc.CYCLE}) + {warc.CYCLE}) % {warc.CYCLE} * 1000000), '%Y-%m-%dT%H:%M:%SZ') AS captured_at FROM tail
+)
+SELECT page_id, payload_bytes,
+  array_to_string(list_transform(range(0, 32), lambda i: substr('{BASE32}', CAST((CAST('0x' || substr(hex, CAST(i // 4 * 5 + 1 AS INTEGER), 5) AS BIGINT) >> CAST(15 - i % 4 * 5 AS INTEGER)) & 31 AS INTEGER) + 1, 1)), '') AS payload_digest,
+  CASE WHEN page_id < top THEN 'revisit' ELSE 'response' END AS record_type, CASE WHEN page_id < top THEN top END AS refers_to,
+  url_key, captured_at, row_number() OVER (ORDER BY url_key, captured_at, page_id) - 1 AS position
+FROM keyed
+"""
+
+
 def _share_sql(level: int) -> str:
     """One level of the budget tree: fair shares by weight, none above its capacity."""
     keys = mixing.LEVELS[: level + 1]
@@ -142,7 +163,7 @@ leaf AS (
 SELECT doc_id, lang, source, domain, CAST(e AS INTEGER) AS mix_epoch FROM (SELECT *, unnest(range(times)) AS e FROM timed WHERE times > 0)
 """
 
-ORACLES: dict[str, str] = {"op3_near_duplicates": _OP3, "op5_url_filter": _OP5, "op10_mixing": _OP10}
+ORACLES: dict[str, str] = {"op3_near_duplicates": _OP3, "op5_url_filter": _OP5, "op8_warc": _OP8, "op10_mixing": _OP10}
 
 
 def queries() -> dict:

@@ -2,21 +2,21 @@
 
 Writing.  Payload digests are grouped; of equal payloads, the record with the largest id is
 the response and the others become revisit records that refer to it.  Only ids and digests
-are shuffled for this.  Records are written by Spark's text writer with the record separator
-as line separator, so every file is a plain (or gzip) WARC/1.1 file, written by its
-commit protocol: a lost executor leaves no half file.
+are shuffled for this.  Each record is a gzip member of its own (several if it is very long), so a reader can start at
+any record.  A task puts records together to files of about ``file_bytes``, and each file is
+one row of Spark's text writer, whose commit protocol lets a lost executor leave no half file.
 
 Reading.  Files are parsed as streams by the lengths in the headers, whatever bytes payloads
 hold; each response's digest is computed again and compared with its header.
 
 Index merge.  A file's captures, sorted by URL key and time, form a run.  Runs are cut by key
-ranges, and each range is merged by a loser tree over its runs; ranges in order give the
-captures of all archives in global order.  A url with very many captures is split between ranges
-by time and id.
+ranges of about ``range_rows`` captures, which bounds what a task holds however large the archive is; each range is merged by a loser tree
+over its stretches of the runs, and a capture's position is its place in the range after the counts of all
+ranges before.  A url with very many captures is split between ranges by time, id and run.
 
 Edges: a null payload is empty; a null url has no target header; line breaks in urls are
-percent-encoded; records with equal ids and payloads are all responses; an empty table gives an
-archive without records and no rows.
+percent-encoded; ids may be negative or of any size, and rows without one are responses; records with equal ids and payloads
+are all responses; an empty table gives an archive without records and no rows.
 """
 
 from __future__ import annotations
@@ -28,67 +28,82 @@ import zlib
 
 import pyarrow as pa
 import pyarrow.compute
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import DataFrame, Observation, SparkSession, Window
 from pyspark.sql import functions as F
 
 from .scratch import Scratch
 
 CRLF = "\r\n"
-#: The digits of base 32 (RFC 4648), and the profile of revisits by equal payload (WARC 1.1).
-BASE32 = "ABCDEFGHIJKLMNOPQRSTUVWXYZ234567"
+#: Fixed value: the profile of revisits by equal payload (WARC 1.1).
 PROFILE = "http://netpreserve.org/warc/1.1/revisit/identical-payload-digest"
 RECORD = "urn:page:"
-
-
-def base32(hexed):
-    """Base 32 of 40 hexadecimal digits in lower case, from native expressions."""
-    def digit(i: int):
-        code = F.ascii(F.substring(hexed, i, 1))
-        return code - F.when(code > 57, 87).otherwise(48)
-
-    # five hexadecimal digits are four of base 32; each value is an element, so it is made once
-    values = F.array(*[digit(i) * 65536 + digit(i + 1) * 4096 + digit(i + 2) * 256 + digit(i + 3) * 16 + digit(i + 4) for i in range(1, 41, 5)])
-    fours = F.transform(values, lambda v: F.concat(*[F.substr(F.lit(BASE32), F.shiftright(v, k).bitwiseAND(31) + 1, F.lit(1)) for k in (15, 10, 5, 0)]))
-    return F.concat_ws("", fours)
+#: Seconds after which times made from ids start again, so that years keep four digits.
+CYCLE = 4_000_000_000
 
 
 def captures(pages: DataFrame, key: str = "page_id", payload: str = "html", least_bytes: int = 0, time=None) -> DataFrame:
-    """id, url, at, body, bytes, digest, and refers_to for those that revisit an equal payload.
+    """id, url, at, body, bytes, digest (20 bytes), and refers_to for those that revisit an equal payload.
 
-    ``time`` is a timestamp column; without one, captures are a second apart in order of ids.
+    ``time`` is a timestamp column; without one, captures are a second apart in order of ids (modulo CYCLE).
     """
-    at = F.coalesce(time, F.timestamp_seconds(F.lit(0))) if time is not None else F.timestamp_seconds(F.coalesce(F.col(key), F.lit(0)))
-    body = F.coalesce(F.col(payload), F.lit(""))
-    base = pages.select(F.col(key).cast("long").alias("id"), F.col("url").cast("string").alias("url"), F.date_format(at, "yyyy-MM-dd'T'HH:mm:ss'Z'").alias("at"), body.alias("body"))
-    coded = F.col("body").cast("binary")
-    # a lambda's variable is made once a row, while a plain column would be put in place of each of its 32 uses
-    digest = F.get(F.transform(F.array(F.sha1(coded)), base32), F.lit(0))
-    base = base.select("id", "url", "at", "body", F.octet_length(coded).cast("long").alias("bytes"), digest.alias("digest"))
+    made = F.timestamp_seconds(F.pmod(F.coalesce(F.col(key).cast("long"), F.lit(0)), F.lit(CYCLE)))
+    at = F.coalesce(time, F.timestamp_seconds(F.lit(0))) if time is not None else made
+    base = pages.select(F.col(key).cast("long").alias("id"), F.col("url").cast("string").alias("url"), F.date_format(at, "yyyy-MM-dd'T'HH:mm:ss'Z'").alias("at"), F.coalesce(F.col(payload), F.lit("")).cast("binary").alias("body"))
+    base = base.select("id", "url", "at", "body", F.octet_length("body").cast("long").alias("bytes"), F.unhex(F.sha1("body")).alias("digest"))
     light = base.select("id", "digest").where(F.col("bytes") >= least_bytes) if least_bytes else base.select("id", "digest")
     last = light.groupBy("digest").agg(F.max("id").alias("refers_to"))
     again = light.join(last, "digest").where("id < refers_to").select("id", "digest", "refers_to").distinct()
     return base.join(again, ["id", "digest"], "left")
 
 
-def write(found: DataFrame, path: str, compression: str = "gzip", most_records: int = 100_000) -> None:
-    """One WARC file for each task, more where a task has over most_records."""
-    http = F.concat(F.lit(f"HTTP/1.1 200 OK{CRLF}Content-Type: text/html; charset=utf-8{CRLF}Content-Length: "), F.col("bytes").cast("string"), F.lit(CRLF * 2))
-    again = F.col("refers_to").isNotNull()
-    block = F.when(again, http).otherwise(F.concat(http, "body"))
-    lines = [
-        F.lit("WARC/1.1"),
-        F.concat(F.lit("WARC-Type: "), F.when(again, "revisit").otherwise("response")),
-        F.concat(F.lit(f"WARC-Record-ID: <{RECORD}"), F.coalesce(F.col("id").cast("string"), F.lit("")), F.lit(">")),
-        F.concat(F.lit("WARC-Date: "), "at"),
-        F.when(F.col("url").isNotNull(), F.concat(F.lit("WARC-Target-URI: "), F.regexp_replace(F.regexp_replace("url", "\r", "%0D"), "\n", "%0A"))),
-        F.concat(F.lit("WARC-Payload-Digest: sha1:"), "digest"),
-        F.when(again, F.concat(F.lit(f"WARC-Profile: {PROFILE}{CRLF}WARC-Refers-To: <{RECORD}"), F.col("refers_to").cast("string"), F.lit(">"))),
-        F.lit("Content-Type: application/http; msgtype=response"),
-        F.concat(F.lit("Content-Length: "), F.octet_length("block").cast("string")),
-    ]
-    ready = found.withColumn("block", block)
-    ready = ready.select(F.concat(F.concat_ws(CRLF, *lines), F.lit(CRLF * 2), "block").alias("value"))
-    ready.write.mode("overwrite").option("lineSep", CRLF * 2).option("maxRecordsPerFile", most_records).text(path, compression=compression)
+def record(id_, url, at: str, body: bytes, digest: bytes, refers_to) -> bytes:
+    """One record; the payload of a revisit is left out."""
+    again = refers_to is not None
+    http = f"HTTP/1.1 200 OK{CRLF}Content-Type: text/html; charset=utf-8{CRLF}Content-Length: {len(body)}{CRLF * 2}".encode()
+    block = http if again else http + body
+    head = ["WARC/1.1", f"WARC-Type: {'revisit' if again else 'response'}", f"WARC-Record-ID: <{RECORD}{'' if id_ is None else id_}>", f"WARC-Date: {at}"]
+    if url is not None:
+        head.append("WARC-Target-URI: " + url.replace("\r", "%0D").replace("\n", "%0A"))
+    head.append("WARC-Payload-Digest: sha1:" + base64.b32encode(digest).decode())
+    if again:
+        head += [f"WARC-Profile: {PROFILE}", f"WARC-Refers-To: <{RECORD}{refers_to}>"]
+    head += ["Content-Type: application/http; msgtype=response", f"Content-Length: {len(block)}"]
+    return (CRLF.join(head) + CRLF * 2).encode("utf-8", "surrogatepass") + block + b"\r\n\r\n"
+
+
+def _packed(raw: bytes, piece: int = 8 << 20) -> bytes:
+    """A record as a gzip member, a very long one as several."""
+    out = []
+    for i in range(0, len(raw), piece):
+        z = zlib.compressobj(6, zlib.DEFLATED, 31)
+        out += [z.compress(raw[i : i + piece]), z.flush()]
+    return b"".join(out)
+
+
+def _files(batches, gz: bool, file_bytes: int):
+    """Whole files without their last byte, which the text writer puts there as its line end.
+
+    The last byte of a gzip member of less than 16 MB is 0 (the high byte of its length), that of a plain record a line feed.
+    """
+    held, size = [], 0
+    for batch in batches:
+        for row in zip(*(batch.column(c).to_pylist() for c in ("id", "url", "at", "body", "digest", "refers_to")), strict=True):
+            data = record(*row)
+            held.append(_packed(data) if gz else data)
+            size += len(held[-1])
+            if size >= file_bytes:
+                yield pa.RecordBatch.from_arrays([pa.array([b"".join(held)[:-1]], pa.binary())], names=["value"])
+                held, size = [], 0
+    if held:
+        yield pa.RecordBatch.from_arrays([pa.array([b"".join(held)[:-1]], pa.binary())], names=["value"])
+
+
+def write(found: DataFrame, path: str, compression: str = "gzip", file_bytes: int = 32 << 20) -> None:
+    """WARC files of about file_bytes, larger only where one record is."""
+    gz = compression == "gzip"
+    rows = found.select("id", "url", "at", "body", "digest", "refers_to").mapInArrow(lambda it: _files(it, gz, file_bytes), "value binary")
+    out = rows.select(F.col("value").cast("string").alias("value")).write.mode("overwrite")
+    out.option("lineSep", "\0" if gz else "\n").option("maxRecordsPerFile", 1).text(path, compression="none")
 
 
 class _Stream:
@@ -171,7 +186,7 @@ def _read_runs(batches):
                 digest = fields["warc-payload-digest"].removeprefix("sha1:")
                 if payload is not None and base64.b32encode(hashlib.sha1(payload).digest()).decode() != digest:
                     raise ValueError(f"payload digest differs in {path}")
-                own, other = (re.search(r"(\d+)>$", fields.get(k, "")) for k in ("warc-record-id", "warc-refers-to"))
+                own, other = (re.search(r"(-?\d+)>$", fields.get(k, "")) for k in ("warc-record-id", "warc-refers-to"))
                 rows.append((url_key(fields.get("warc-target-uri")), fields["warc-date"], int(own[1]) if own else None, said, digest, fields["warc-type"], int(other[1]) if other else None))
             rows.sort(key=lambda r: (r[0], r[1], -1 if r[2] is None else r[2]))
             run = int.from_bytes(hashlib.blake2b(path.rpartition("/")[2].encode(), digest_size=7).digest(), "big")
@@ -232,13 +247,20 @@ def _merge(batches):
     yield from out.append_column("place", pa.array(range(len(order)), pa.int64())).combine_chunks().to_batches(max_chunksize=5000)
 
 
-def index(spark: SparkSession, path: str, scratch: Scratch) -> DataFrame:
-    """All captures of the archives under path; (range_id, place) is their global order."""
-    runs = scratch.keep("runs", spark.read.format("binaryFile").load(path).select("path", "content").mapInArrow(_read_runs, _INDEX))
-    parts = int(spark.conf.get("spark.sql.shuffle.partitions"))
-    ranged = runs.repartitionByRange(parts, "url_key", "captured_at", "page_id")
+def index(spark: SparkSession, path: str, scratch: Scratch, range_rows: int = 100_000) -> DataFrame:
+    """All captures of the archives under path, with position: their global order from 0."""
+    seen = Observation()
+    read = spark.read.format("binaryFile").load(path).select("path", "content").mapInArrow(_read_runs, _INDEX)
+    runs = scratch.keep("runs", read.observe(seen, F.count(F.lit(1)).alias("n")))
+    parts = max(int(spark.conf.get("spark.sql.shuffle.partitions")), -(-seen.get["n"] // range_rows))
+    ranged = runs.repartitionByRange(parts, "url_key", "captured_at", "page_id", "run", "seq")
     schema = ", ".join(_INDEX.split(", ")[:-2]) + ", place long"
-    return ranged.mapInArrow(_merge, schema).withColumn("range_id", F.spark_partition_id())
+    merged = scratch.keep("merged", ranged.mapInArrow(_merge, schema).withColumn("range_id", F.spark_partition_id()))
+    scratch.drop("runs")
+    sizes = merged.groupBy("range_id").agg(F.count("*").alias("n"))
+    # one row for each range
+    before = F.coalesce(F.sum("n").over(Window.orderBy("range_id").rowsBetween(Window.unboundedPreceding, -1)), F.lit(0))
+    return merged.join(sizes.select("range_id", before.alias("before")), "range_id").withColumn("position", F.col("before") + F.col("place")).drop("range_id", "place", "before")
 
 
 def archive_and_index(pages: DataFrame, least_bytes: int = 0) -> DataFrame:
@@ -248,4 +270,4 @@ def archive_and_index(pages: DataFrame, least_bytes: int = 0) -> DataFrame:
     scratch.paths["archive"] = path
     write(captures(pages, least_bytes=least_bytes), path)
     found = index(pages.sparkSession, path, scratch)
-    return found.select("page_id", "payload_bytes", "payload_digest", "record_type", "refers_to", "url_key", "captured_at", "range_id", "place")
+    return found.select("page_id", "payload_bytes", "payload_digest", "record_type", "refers_to", "url_key", "captured_at", "position")
