@@ -31,9 +31,11 @@ from .scratch import Scratch
 @dataclass(frozen=True)
 class Params:
     k: int = 5
-    shard_rows: int = 2048
+    shard_rows: int = 32768  # a search computes distances to a few hundredths of them
+    shard_bytes: int = 32 << 20  # of a shard's vectors; long ones make smaller shards
     degree: int = 32
-    beam: int = 64
+    build_beam: int = 40
+    beam: int = 112
     relax: float = 1.2
     batch: int = 256
     query_block: int = 512
@@ -45,30 +47,49 @@ def _unit(v: np.ndarray) -> np.ndarray:
     return (v / np.sqrt((v * v).sum(1, keepdims=True))).astype(np.float32)
 
 
-def beam_search(points: np.ndarray, edges: np.ndarray, start: int, asked: np.ndarray, beam: int) -> tuple[np.ndarray, np.ndarray]:
-    """The ``beam`` nearest nodes met from start, nearest first, for all asked points in step: ids (-1: none), distances."""
+def beam_search(points: np.ndarray, edges: np.ndarray, start: int, asked: np.ndarray, beam: int, width: int = 2) -> tuple[np.ndarray, np.ndarray, int]:
+    """The ``beam`` nearest nodes met from start, nearest first, for all asked points in step: ids (-1: none) and
+    distances; and how many distances were computed.  A step opens the ``width`` nearest unopened nodes of each beam.
+    """
     n = len(asked)
     ids, far = np.full((n, beam), -1, np.int64), np.full((n, beam), np.inf, np.float32)
     ids[:, 0], far[:, 0] = start, ((asked - points[start]) ** 2).sum(1)
     open_ = np.zeros((n, beam), bool)
     open_[:, 0] = True
-    rows = np.arange(n)
+    seen = np.zeros((n, len(points)), bool)
+    seen[:, start] = True
+    rows, count = np.arange(n), n
     while len(rows):
-        at = np.argmax(open_[rows], 1)  # lists are sorted, so the first open node is the nearest
-        node = ids[rows, at]
-        open_[rows, at] = False
-        near = edges[node]
-        gap = 2 - 2 * np.einsum("brd,bd->br", points[near], asked[rows])
-        known = (near[:, :, None] == ids[rows][:, None, :]).any(2)
-        gap[(near < 0) | known] = np.inf
-        all_ids, all_far = np.concatenate([ids[rows], near], 1), np.concatenate([far[rows], gap], 1)
-        all_open = np.concatenate([open_[rows], np.isfinite(gap)], 1)
-        best = np.argsort(all_far, 1, kind="stable")[:, :beam]
-        pick = np.arange(len(rows))[:, None]
-        ids[rows], far[rows], open_[rows] = all_ids[pick, best], all_far[pick, best], all_open[pick, best]
+        # lists are sorted, so the first open nodes are the nearest
+        now = open_[rows] & (np.cumsum(open_[rows], 1) <= width)
+        who, at = np.nonzero(now)
+        open_[rows[who], at] = False
+        near = edges[ids[rows[who], at]]
+        who = np.repeat(rows[who], near.shape[1])
+        near = near.ravel()
+        fresh = near >= 0
+        fresh[fresh] = ~seen[who[fresh], near[fresh]]
+        who, near = who[fresh], near[fresh]
+        key = np.unique(who * len(points) + near)  # two nodes opened in one step may share a neighbour
+        who, near = key // len(points), key % len(points)
+        seen[who, near] = True
+        count += len(who)
+        gap = 2 - 2 * np.einsum("id,id->i", points[near], asked[who])
+        many = np.bincount(who, minlength=n)[rows]
+        wide = int(many.max(initial=0))
+        if wide:
+            place = np.arange(len(who)) - np.repeat(np.cumsum(many) - many, many)
+            line = np.repeat(np.arange(len(rows)), many)
+            more_ids, more_far = np.full((len(rows), wide), -1, np.int64), np.full((len(rows), wide), np.inf, np.float32)
+            more_ids[line, place], more_far[line, place] = near, gap
+            all_ids, all_far = np.concatenate([ids[rows], more_ids], 1), np.concatenate([far[rows], more_far], 1)
+            all_open = np.concatenate([open_[rows], np.isfinite(more_far)], 1)
+            best = np.argsort(all_far, 1, kind="stable")[:, :beam]
+            pick = np.arange(len(rows))[:, None]
+            ids[rows], far[rows], open_[rows] = all_ids[pick, best], all_far[pick, best], all_open[pick, best]
         rows = rows[open_[rows].any(1)]
     ids[~np.isfinite(far)] = -1
-    return ids, far
+    return ids, far, count
 
 
 def prune(points: np.ndarray, owners: np.ndarray, found: np.ndarray, degree: int, relax: float) -> np.ndarray:
@@ -97,31 +118,47 @@ def prune(points: np.ndarray, owners: np.ndarray, found: np.ndarray, degree: int
 
 
 def build(points: np.ndarray, p: Params) -> tuple[np.ndarray, int]:
-    """Edges (nodes x degree, -1: none) and the node where searches start."""
-    n = len(points)
+    """Edges (nodes x degree, -1: none) and the node where searches start.
+
+    While the graph grows, a node may have half as many edges again as degree, so that it is pruned once for many backward edges.
+    """
+    n, room = len(points), p.degree + p.degree // 2
     rng = np.random.default_rng(p.seed)
     start = int(np.argmax(points @ points.mean(0)))
-    edges = np.full((n, p.degree), -1, np.int64)
+    edges = np.full((n, room), -1, np.int64)  # a row's edges come before its free places
     if n > 1:
         some = min(p.degree // 2, n - 1)
         edges[:, :some] = rng.integers(0, n, (n, some))
         edges[edges == np.arange(n)[:, None]] = -1
+        edges = -np.sort(-edges, 1)
+
+    def pruned(nodes: np.ndarray, found: np.ndarray) -> None:
+        for a in range(0, len(nodes), p.batch):
+            part = nodes[a : a + p.batch]
+            edges[part, : p.degree] = prune(points, part, found[a : a + p.batch], p.degree, p.relax)
+            edges[part, p.degree :] = -1
+
     order = rng.permutation(n)
     for a in range(0, n, p.batch):
         now = order[a : a + p.batch]
-        met, _ = beam_search(points, edges, start, points[now], p.beam)
-        edges[now] = prune(points, now, np.concatenate([met, edges[now]], 1), p.degree, p.relax)
-        back = np.stack([edges[now].ravel(), np.repeat(now, p.degree)])
+        met = beam_search(points, edges, start, points[now], p.build_beam)[0]
+        pruned(now, np.concatenate([met, edges[now]], 1))
+        back = np.stack([edges[now, : p.degree].ravel(), np.repeat(now, p.degree)])
         back = back[:, back[0] >= 0]
         back = back[:, np.argsort(back[0], kind="stable")]
         nodes, first, many = np.unique(back[0], return_index=True, return_counts=True)
-        wide = np.full((len(nodes), many.max(initial=0)), -1, np.int64)
         row = np.repeat(np.arange(len(nodes)), many)
-        wide[row, np.arange(len(row)) - first[row]] = back[1]
-        for b in range(0, len(nodes), p.batch):
-            part = nodes[b : b + p.batch]
-            edges[part] = prune(points, part, np.concatenate([edges[part], wide[b : b + p.batch]], 1), p.degree, p.relax)
-    return edges, start
+        place = np.arange(len(row)) - first[row]
+        used = (edges[nodes] >= 0).sum(1)
+        full = used + many > room
+        ok = ~full[row]
+        edges[nodes[row[ok]], (used[row] + place)[ok]] = back[1, ok]
+        wide = np.full((len(nodes), many.max(initial=0)), -1, np.int64)
+        wide[row, place] = back[1]
+        pruned(nodes[full], np.concatenate([edges[nodes[full]], wide[full]], 1))
+    over = np.flatnonzero(edges[:, p.degree] >= 0) if n else np.zeros(0, np.int64)
+    pruned(over, edges[over])
+    return edges[:, : p.degree], start
 
 
 def usable(vectors: DataFrame, key: str = "vec_id", value: str = "embedding") -> DataFrame:
@@ -162,8 +199,7 @@ def _search(batches, p: Params):
             edges = np.frombuffer(row["edges"], np.int32).reshape(n, -1).astype(np.int64)
             ids = np.frombuffer(row["ids"], np.int64).reshape(n, -1)
             asked, q = np.frombuffer(row["asked"], np.int64), np.frombuffer(row["q"], np.float64).reshape(-1, v.shape[1])
-            met, _ = beam_search(_unit(v), edges, row["start"], _unit(q), p.beam)
-            met = met[:, : p.k + 1]
+            met = beam_search(_unit(v), edges, row["start"], _unit(q), p.beam)[0][:, : p.k + 1]
             at, col = np.nonzero(met >= 0)
             node = met[at, col]
             scale = lambda m: m / np.abs(m).max(1, keepdims=True)  # noqa: E731  keeps squares finite
@@ -191,7 +227,8 @@ def search(vectors: DataFrame, asks, p: Params = Params(), key: str = "vec_id",
     none = F.lit(int(np.iinfo(np.int64).min)).cast("long")
     padded = F.slice(F.concat(F.array_sort(F.collect_list("id")), F.array_repeat(none, p.k + 1)), 1, p.k + 1)
     nodes = scratch.keep("nodes", few.groupBy("v").agg(F.min("id").alias("first"), padded.alias("ids")))
-    shards = max(1, -(-nodes.count() // p.shard_rows))
+    count, longest = nodes.agg(F.count("*"), F.max(F.size("v"))).first()
+    shards = max(1, -(-count // max(1, min(p.shard_rows, p.shard_bytes // (8 * (longest or 1))))))
     shard = F.concat_ws("-", F.size("v"), F.pmod(F.xxhash64("v"), F.lit(shards)))
     built = nodes.withColumn("shard", shard).groupBy("shard").applyInArrow(_build_shard(p), "shard string, nodes long, start long, v binary, edges binary, ids binary")
     graphs = scratch.keep("graphs", built)
