@@ -1,14 +1,20 @@
 """Operator 7: surrogates for personal data, keyed and consistent, in native expressions only.
 
 Entities: e-mail and network addresses, telephone, card and bank numbers, social security numbers, and names
-after a title.  A surrogate is made from a keyed digest of the entity's normal form, so the same
+after a title or that begin with a well-known given name.  A surrogate is made from a keyed digest of the entity's normal form, so the same
 entity has the same surrogate everywhere.  It keeps the form: digits stay digits, letters
 stay letters of their case and script, separators stay; address parts stay valid; a card number that passes the
-check digit rule still does; a name keeps its number of parts, its script, and the gender of its title.
+check digit rule still does; a name keeps its title, its number of parts and its script.
+
+Coreference of names: given and family names are entities of their own, so a person's full name, with any
+title or none, and the family name alone agree wherever they stand.  In a text with a name, later mentions of its parts without a
+title are replaced too.  The gender of a given name is that of the title, or of a mention with a title in the same text, or of
+the well-known name; else the key decides.
 
 Distinctness: all different entities are collected once (a grouped shuffle of entities, not texts).
 An entity whose surrogate another one also got, or which is itself an entity of
-the corpus, tries again with another digest, until none is left.  Only entities that had
+the corpus, tries again with another digest, until none is left; after ``rounds`` attempts surrogates get longer, so that
+even a form with few values ends.  Only entities that had
 to try again are joined to the texts that hold them; all others are computed in place.
 
 Edges: null texts stay null, empty texts have nothing; very long texts are rewritten whole; repeated rows are rewritten alike; an
@@ -17,9 +23,10 @@ empty table gives no rows; columns keep their names.
 
 from __future__ import annotations
 
+import itertools
 from dataclasses import dataclass
 
-from pyspark.sql import Column, DataFrame, Window
+from pyspark.sql import Column, DataFrame, Observation, Window
 from pyspark.sql import functions as F
 
 from . import spans
@@ -28,6 +35,13 @@ from .scratch import Scratch, Shield
 MALE = ["Mr", "Herr", "Monsieur", "Señor", "Sr", "Don", "Lord", "Sir", "Господин", "Κύριος"]
 FEMALE = ["Mrs", "Ms", "Miss", "Frau", "Madame", "Mme", "Mlle", "Señora", "Sra", "Doña", "Lady", "Госпожа", "Κυρία"]
 OTHER = ["Dr", "Prof"]
+#: Common given names, which begin a name without a title, by gender.
+KNOWN = {
+    "m": ["John", "James", "Robert", "Michael", "William", "David", "Richard", "Joseph", "Thomas", "Charles", "George", "Peter", "Paul", "Edward", "Henry", "Stephen", "Andrew", "Daniel", "Hans", "Klaus", "Jürgen", "Wolfgang", "Heinrich", "Jean", "Pierre", "Jacques", "François", "Michel", "José", "Juan", "Carlos", "Miguel", "Luis", "Иван", "Пётр", "Сергей", "Алексей", "Дмитрий", "Γιώργος", "Νίκος", "Κώστας"],
+    "f": ["Mary", "Anna", "Elizabeth", "Jennifer", "Linda", "Patricia", "Barbara", "Susan", "Sarah", "Karen", "Margaret", "Emily", "Emma", "Alice", "Laura", "Julia", "Ursula", "Sabine", "Petra", "Monika", "Marie", "Isabelle", "Nathalie", "Sophie", "Camille", "María", "Carmen", "Ana", "Isabel", "Lucía", "Анна", "Мария", "Елена", "Ольга", "Наталья", "Μαρία", "Ελένη"],
+}
+_KNOWN = "|".join(sorted(KNOWN["m"] + KNOWN["f"], key=lambda t: (-len(t), t)))
+_WORD = r"\p{Lu}[\p{Ll}'’-]+"
 _TITLES = "|".join(sorted(MALE + FEMALE + OTHER, key=lambda t: (-len(t), t)))
 
 #: Kinds in order of precedence, each with its pattern.
@@ -38,10 +52,14 @@ PATTERNS = {
     "iban": r"(?<![\p{L}0-9])[A-Z]{2}[0-9]{2}(?: ?[A-Z0-9]{4}){2,7}(?: ?[A-Z0-9]{1,3})?(?![\p{L}0-9])",
     "card": r"(?<![0-9])(?:[0-9]{4}[ -]?){3}[0-9]{1,7}(?![0-9])",
     "phone": r"(?<![0-9])(?:\+[0-9]{1,3}[ .-]?)?(?:\([0-9]{1,4}\)[ .-]?|[0-9]{2,4}[ .-])[0-9]{3,4}[ .-][0-9]{3,4}(?![0-9])",
-    "name": rf"(?<![\p{{L}}])(?:{_TITLES})\.? \p{{Lu}}[\p{{Ll}}'’-]+(?: \p{{Lu}}[\p{{Ll}}'’-]+)?",
+    "name": rf"(?<!\p{{L}})(?=\p{{Lu}})(?:(?:{_TITLES})\.? {_WORD}(?: {_WORD})?|(?:{_KNOWN}) {_WORD})",
 }
 ENTITY = "|".join(f"(?:{p})" for p in PATTERNS.values())
-QUICK = rf"[@]|[0-9]{{2}}|[0-9][.][0-9]|(?:{_TITLES})\.? \p{{Lu}}"
+#: A word that may be a part of a name; looked at only in texts with a name.
+PART = rf"(?<![\p{{L}}\p{{N}}'’-]){_WORD}(?!\p{{L}})"
+LINKED = f"{ENTITY}|(?:{PART})"
+QUICK = rf"[@]|[0-9]{{2}}|[0-9][.][0-9]|(?=\p{{Lu}})(?:(?:{_TITLES})\.? |(?:{_KNOWN}) )\p{{Lu}}"
+_TAIL = r"(?:['’]s|['’-])+$"
 
 #: First names by script and gender, and syllables that family names are put together from.
 GIVEN = {
@@ -61,11 +79,12 @@ SCRIPTS = {"cyrillic": r"\p{IsCyrillic}", "greek": r"\p{IsGreek}"}
 @dataclass(frozen=True)
 class Params:
     key: str = "a key that the owner of the corpus keeps"
-    rounds: int = 30
+    rounds: int = 30  # attempts that keep the form; later ones are longer
 
 
 def kind_of(value: Column) -> Column:
-    return spans.first_of([(value.rlike(f"^(?:{p})$"), F.lit(k)) for k, p in list(PATTERNS.items())[:-1]], F.lit("name"))
+    """The kind of a match; a capitalised word alone is a 'word'."""
+    return spans.first_of([(value.rlike(f"^{_WORD}$"), F.lit("word")), *((value.rlike(f"^(?:{p})$"), F.lit(k)) for k, p in list(PATTERNS.items())[:-1])], F.lit("name"))
 
 
 def normal(kind: Column, value: Column) -> Column:
@@ -116,82 +135,143 @@ def _card(value: Column, digest: Column) -> Column:
     return F.when(F.pmod(_luhn(plain), F.lit(10)) == 0, F.concat(F.substr(fresh, F.lit(1), F.length(fresh) - 1), check)).otherwise(fresh)
 
 
-def _name(value: Column, digest: Column) -> Column:
-    title = F.regexp_extract(value, rf"^(?:{_TITLES})\.? ", 0)
-    bare = F.regexp_replace(title, r"\.? $", "")
-    parts = F.size(F.split(F.substr(value, F.length(title) + 1), " "))
-    male = F.when(bare.isin(MALE), True).when(bare.isin(FEMALE), False).otherwise(F.pmod(_byte(digest, F.lit(31)), F.lit(2)) == 0)
+def _script(value: Column, by_script: dict[str, Column]) -> Column:
+    return spans.first_of([(value.rlike(cls), by_script[s]) for s, cls in SCRIPTS.items()], by_script["latin"])
+
+
+def _sounds(script: str, digest: Column, first: int, many: int) -> Column:
+    """A capitalised word of ``many`` letters, consonants and vowels in turn, from the bytes after ``first``."""
+    return F.initcap(F.concat(*[_item((ONSETS if i % 2 == 0 else VOWELS)[script], _byte(digest, F.lit(first + i))) for i in range(many)]))
+
+
+def _family(value: Column, digest: Column) -> Column:
+    def whole(s: str) -> Column:
+        return F.when(F.contains(value, F.lit("-")), F.concat(_sounds(s, digest, 0, 6), F.lit("-"), _sounds(s, digest, 8, 6))).otherwise(_sounds(s, digest, 0, 8))
+
+    return _script(value, {s: whole(s) for s in ONSETS})
 
-    def family(s: str) -> Column:
-        sounds = [_item(ONSETS[s], _byte(digest, F.lit(i))) if i % 2 == 0 else _item(VOWELS[s], _byte(digest, F.lit(i))) for i in range(8)]
-        return F.initcap(F.concat(*sounds))
 
+def _given(value: Column, digest: Column, tries: Column, gender: str) -> Column:
+    """A first name of the script and gender; after a collision with a second one, as there are few."""
     def whole(s: str) -> Column:
-        given = F.when(male, _item(GIVEN[s, "m"], _byte(digest, F.lit(9)))).otherwise(_item(GIVEN[s, "f"], _byte(digest, F.lit(9))))
-        return F.when(parts > 1, F.concat(given, F.lit(" "), family(s))).otherwise(family(s))
+        plain = _item(GIVEN[s, gender], _byte(digest, F.lit(9)))
+        return F.when(tries > 0, F.concat(plain, F.lit("-"), _sounds(s, digest, 10, 6))).otherwise(plain)
 
-    named = F.substr(value, F.length(title) + 1)
-    return F.concat(title, spans.first_of([(named.rlike(cls), whole(s)) for s, cls in SCRIPTS.items()], whole("latin")))
+    return _script(value, {s: whole(s) for s in ONSETS})
 
 
-def surrogate(kind: Column, value: Column, attempt: Column, key: str) -> Column:
-    """The surrogate of one mention; null attempt counts as the first."""
-    tries = F.coalesce(attempt, F.lit(0)).cast("string")
-    digest = F.sha2(F.concat_ws("|", F.lit(key), kind, normal(kind, value), tries), 512)
-    part = F.sha2(F.concat_ws("|", F.lit(key), F.lit("domain"), F.lower(F.substring_index(value, "@", -1)), tries), 512)
+def parts_of(value: Column) -> Column:
+    """title, given, family, tail, gender of a name as found; what it doesn't have is null (title and tail: empty)."""
+    title = F.regexp_extract(value, rf"^(?:{_TITLES})\.? ", 0)
+    bare = F.regexp_replace(title, r"\.? $", "")
+    rest = F.substr(value, F.length(title) + 1)
+    tail = F.regexp_extract(rest, _TAIL, 0)
+    words = F.split(F.regexp_replace(rest, _TAIL, ""), " ")
+    known = F.get(words, F.lit(0)).isin(KNOWN["m"] + KNOWN["f"])
+    given = F.when((F.size(words) > 1) | known, F.get(words, F.lit(0)))
+    family = F.when((F.size(words) > 1) | ~known, F.element_at(words, -1))
+    # of a title alone; a well-known name comes after other mentions in the text
+    gender = F.when(bare.isin(MALE), "m").when(bare.isin(FEMALE), "f")
+    return F.struct(title.alias("title"), given.alias("given"), family.alias("family"), tail.alias("tail"), gender.alias("gender"))
+
+
+def with_names(docs: DataFrame, key: str) -> DataFrame:
+    """Adds to the documents _found as structs of value, kind and (of names) parts, and _names: given and family names with the given one's kind."""
+    df = spans.with_matches(docs, ENTITY, QUICK, wider=(PATTERNS["name"], LINKED))
+    df = df.withColumn("_found", F.transform("_found", lambda v: F.struct(v.alias("value"), kind_of(v).alias("kind"))))
+    df = df.withColumn("_found", F.transform("_found", lambda m: m.withField("parts", F.when(m["kind"] == "name", parts_of(m["value"])))))
+    df = df.withColumn("_raw", F.transform(F.filter("_found", lambda m: m["kind"] == "name"), lambda m: m["parts"]))
+
+    def gender(n: Column) -> Column:
+        told = F.get(F.filter("_raw", lambda o: (o["given"] == n["given"]) & o["gender"].isNotNull()), F.lit(0))["gender"]
+        parity = F.when(F.pmod(_byte(F.sha2(F.concat_ws("|", F.lit(key), F.lit("gender"), n["given"]), 256), F.lit(0)), F.lit(2)) == 0, "m").otherwise("f")
+        return F.coalesce(n["gender"], told, F.when(n["given"].isin(KNOWN["m"]), "m").when(n["given"].isin(KNOWN["f"]), "f"), parity)
+
+    return df.withColumn("_names", F.transform("_raw", lambda n: F.struct(n["given"].alias("given"), n["family"].alias("family"), F.concat(F.lit("given_"), gender(n)).alias("kind")))).drop("_raw")
+
+
+def surrogate(kind: Column, value: Column, attempt: Column, key: str, rounds: int = Params.rounds) -> Column:
+    """The surrogate of one mention (of a name: of one part); null attempt counts as the first."""
+    tries = F.coalesce(attempt, F.lit(0))
+    digest = F.sha2(F.concat_ws("|", F.lit(key), kind, normal(kind, value), tries.cast("string")), 512)
+    part = F.sha2(F.concat_ws("|", F.lit(key), F.lit("domain"), F.lower(F.substring_index(value, "@", -1)), tries.cast("string")), 512)
+    wide, more = tries >= rounds, F.conv(F.substr(digest, F.lit(100), F.lit(15)), 16, 10)
     # the domain has a digest of its own, so addresses of one domain stay together; its last label stays
     domain = F.substring_index(value, "@", -1)
     host = F.substr(domain, F.lit(1), F.length(domain) - F.length(F.substring_index(domain, ".", -1)))
-    email = F.concat(reshaped(F.substring_index(value, "@", 1), digest), F.lit("@"), reshaped(host, part), F.substring_index(domain, ".", -1))
+    email = F.concat(reshaped(F.substring_index(value, "@", 1), digest), F.when(wide, more).otherwise(""), F.lit("@"), reshaped(host, part), F.substring_index(domain, ".", -1))
     ip = F.concat_ws(".", *[(F.pmod(_byte(digest, F.lit(i)), F.lit(254)) + 1).cast("string") for i in range(4)])
+    long_ip = F.concat_ws(":", F.lit("2001:db8"), *[F.substr(digest, F.lit(1 + 4 * i), F.lit(4)) for i in range(6)])
     # the country of a bank number stays
     iban = F.concat(F.substr(value, F.lit(1), F.lit(2)), F.substr(reshaped(value, digest), F.lit(3)))
-    return F.when(kind == "email", email).when(kind == "ip", ip).when(kind == "card", _card(value, digest)).when(kind == "iban", iban).when(kind == "name", _name(value, digest)).otherwise(reshaped(value, digest))
-
-
-def mentions(docs: DataFrame) -> DataFrame:
-    """Adds _pieces and _found to the documents; entities are what _found holds."""
-    return spans.with_matches(docs, ENTITY, QUICK)
+    made = F.when(kind == "card", _card(value, digest)).when(kind == "iban", iban).otherwise(reshaped(value, digest))
+    named = F.when(kind == "given_m", _given(value, digest, tries, "m")).when(kind == "given_f", _given(value, digest, tries, "f")).when(kind == "family", _family(value, digest))
+    named = F.when(wide, F.concat(named, _script(value, {s: F.lower(_sounds(s, digest, 20, 12)) for s in ONSETS}))).otherwise(named)
+    return F.when(kind == "email", email).when(kind == "ip", F.when(wide, long_ip).otherwise(ip)).when(kind.isin("given_m", "given_f", "family"), named).otherwise(F.when(wide, F.concat(made, more)).otherwise(made))
 
 
 def retries(entities: DataFrame, p: Params, scratch: Scratch) -> DataFrame:
     """kind, normal, attempt of the entities that can't have their first surrogate.
 
     An attempt is settled once no smaller entity has the same surrogate and no entity of the corpus is equal to it.
+    Later attempts have ever more values, so there is an end.
     """
     own = entities.select("kind", F.col("normal").alias("taken"))
     now = entities.select("kind", "normal", F.lit(0).alias("attempt"))
-    for i in range(p.rounds):
-        made = now.withColumn("made", normal(F.col("kind"), surrogate(F.col("kind"), F.col("normal"), F.col("attempt"), p.key)))
+    for i in itertools.count():
+        made = now.withColumn("made", normal(F.col("kind"), surrogate(F.col("kind"), F.col("normal"), F.col("attempt"), p.key, p.rounds)))
         first = Window.partitionBy("kind", "made").orderBy("attempt", "normal")
         ranked = made.withColumn("place", F.row_number().over(first))
         # only a surrogate that is some entity's text, or that is not the first of its kind, tries again
         clash = ranked.join(own, (ranked.kind == own.kind) & (ranked.made == own.taken), "left_semi").select("kind", "normal").withColumn("real", F.lit(True))
         ranked = ranked.join(clash, ["kind", "normal"], "left")
         again = (F.col("place") > 1) | F.coalesce("real", F.lit(False))
-        now = scratch.keep(f"tries{i}", ranked.select("kind", "normal", "attempt", again.alias("again")))
-        if not now.where("again").limit(1).count():
+        seen = Observation()
+        now = scratch.keep(f"tries{i}", ranked.select("kind", "normal", "attempt", again.alias("again")).observe(seen, F.count_if("again").alias("n")))
+        if i:
+            scratch.drop(f"tries{i - 1}")
+        if not seen.get["n"]:
             return now.where("attempt > 0").select("kind", "normal", "attempt")
         now = now.select("kind", "normal", (F.col("attempt") + F.col("again").cast("int")).alias("attempt"))
-    raise RuntimeError("surrogates did not become distinct")
+    raise AssertionError
+
+
+def _tries(kind: Column, value: Column) -> Column:
+    return F.element_at("_tries", F.concat_ws("|", kind, value))
+
+
+def _fresh(m: Column, p: Params) -> Column:
+    """The text that takes a match's place; null if the match stays."""
+    def made(kind: Column, value: Column) -> Column:
+        return F.when(value.isNotNull(), surrogate(kind, value, _tries(kind, normal(kind, value)), p.key, p.rounds))
+
+    own, family = m["parts"], F.lit("family")
+    kind = F.get(F.filter("_names", lambda n: n["given"] == own["given"]), F.lit(0))["kind"]
+    name = F.concat(own["title"], F.concat_ws(" ", made(kind, own["given"]), made(family, own["family"])), own["tail"])
+    bare, tail = F.regexp_replace(m["value"], _TAIL, ""), F.regexp_extract(m["value"], _TAIL, 0)
+    first = F.get(F.filter("_names", lambda n: n["given"] == bare), F.lit(0))["kind"]
+    word = F.when(F.exists("_names", lambda n: F.coalesce(n["family"] == bare, F.lit(False))), F.concat(made(family, bare), tail)).when(first.isNotNull(), F.concat(made(first, bare), tail))
+    return F.when(m["kind"] == "name", name).when(m["kind"] == "word", word).otherwise(made(m["kind"], m["value"]))
 
 
 def replace(docs: DataFrame, p: Params = Params()) -> DataFrame:
     """The documents with every entity replaced, and n_replaced; n_chars, where there is one, is counted again for changed texts."""
     scratch = Scratch(docs.sparkSession, "pii")
-    found = mentions(docs.select("doc_id", "text")).where(F.size("_found") > 0).select("doc_id", F.explode(F.array_distinct("_found")).alias("value"))
-    found = found.withColumn("kind", kind_of(F.col("value"))).withColumn("normal", normal(F.col("kind"), F.col("value")))
-    found = scratch.keep("found", found.select("doc_id", "kind", "normal", "value"))
+    found = with_names(docs.select("doc_id", "text"), p.key).where(F.size("_found") > 0)
+    plain = F.transform(F.filter("_found", lambda m: ~m["kind"].isin("name", "word")), lambda m: F.struct(m["kind"].alias("kind"), normal(m["kind"], m["value"]).alias("normal")))
+    named = F.flatten(F.transform("_names", lambda n: F.array(F.struct(n["kind"].alias("kind"), n["given"].alias("normal")), F.struct(F.lit("family").alias("kind"), n["family"].alias("normal")))))
+    every = F.array_distinct(F.filter(F.concat(plain, named), lambda e: e["normal"].isNotNull()))
+    found = scratch.keep("found", found.select("doc_id", F.explode(every).alias("e")).select("doc_id", "e.kind", "e.normal"))
     again = retries(scratch.keep("entities", found.groupBy("kind", "normal").agg(F.lit(1).alias("_one")).drop("_one")), p, scratch)
-    own = found.join(again, ["kind", "normal"]).groupBy("doc_id", "value").agg(F.max("attempt").alias("attempt"))
-    own = own.groupBy("doc_id").agg(F.map_from_entries(F.collect_list(F.struct("value", "attempt"))).alias("_tries")).withColumnRenamed("doc_id", "_doc")
+    own = found.join(again, ["kind", "normal"]).groupBy("doc_id", "kind", "normal").agg(F.max("attempt").alias("attempt"))
+    own = own.groupBy("doc_id").agg(F.map_from_entries(F.collect_list(F.struct(F.concat_ws("|", "kind", "normal"), "attempt"))).alias("_tries")).withColumnRenamed("doc_id", "_doc")
     shield = Shield(docs, "doc_id", "text", "n_chars")
     base = shield.inside
     if again.limit(1).count():
         base = base.join(own, F.col("doc_id").eqNullSafe(F.col("_doc")), "left").drop("_doc")
     else:
         base = base.withColumn("_tries", F.lit(None).cast("map<string,int>"))
-    df = mentions(base)
-    df = df.withColumn("_fresh", F.transform("_found", lambda v: surrogate(kind_of(v), v, F.element_at("_tries", v), p.key)))
-    df = spans.rewritten(df, F.size("_found") > 0, spans.joined(F.col("_fresh"))).withColumn("n_replaced", F.size("_found"))
-    return shield.restore(df, "n_replaced")
+    df = with_names(base, p.key).withColumn("_fresh", F.transform("_found", lambda m: _fresh(m, p)))
+    df = df.withColumn("n_replaced", F.size(F.filter("_fresh", lambda v: v.isNotNull())))
+    texts = F.transform("_found", lambda m, i: F.coalesce(F.get("_fresh", i), m["value"]))
+    return shield.restore(spans.rewritten(df, F.col("n_replaced") > 0, spans.joined(texts)), "n_replaced")

@@ -11,12 +11,22 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 
-def with_matches(df: DataFrame, pattern: str, quick: str, text: str = "text") -> DataFrame:
-    """Adds _pieces and _found.  Texts in which ``quick`` (a cheaper, wider pattern) finds nothing are one piece."""
+def with_matches(df: DataFrame, pattern: str, quick: str, text: str = "text", wider: tuple[str, str] | None = None) -> DataFrame:
+    """Adds _pieces and _found.  Texts in which ``quick`` (a cheaper, wider pattern) finds nothing are one piece.
+
+    ``wider`` is a condition (a pattern) and the pattern that holds instead for texts in which it is found.
+    """
     base = F.coalesce(text, F.lit(""))
-    some = base.rlike(quick)
-    df = df.withColumn("_found", F.when(some, F.regexp_extract_all(base, F.lit(pattern), F.lit(0))).otherwise(F.array().cast("array<string>")))
-    return df.withColumn("_pieces", F.when(F.size("_found") > 0, F.split(base, pattern, -1)).otherwise(F.array(base)))
+    if wider is None:
+        which = F.when(base.rlike(quick), 1).otherwise(0)
+    else:
+        which = F.when(base.rlike(quick), F.when(base.rlike(wider[0]), 2).otherwise(1)).otherwise(0)
+    df = df.withColumn("_which", which)
+    found, pieces = F.array().cast("array<string>"), F.array(base)
+    for i, p in enumerate([pattern] if wider is None else [pattern, wider[1]]):
+        found = F.when(F.col("_which") == i + 1, F.regexp_extract_all(base, F.lit(p), F.lit(0))).otherwise(found)
+        pieces = F.when((F.col("_which") == i + 1) & (F.size("_found") > 0), F.split(base, p, -1)).otherwise(pieces)
+    return df.withColumn("_found", found).withColumn("_pieces", pieces).drop("_which")
 
 
 def around(left: int, right: int) -> Column:
@@ -45,8 +55,6 @@ def first_of(options: list[tuple[Column, Column]], otherwise: Column) -> Column:
     return out
 
 
-
-
 def rewritten(df: DataFrame, changed: Column, text: Column) -> DataFrame:
     """Puts the new text in place of changed ones, and its length into n_chars where there is such a column."""
     df = df.withColumn("_new", F.when(changed, text).otherwise(F.col("text")))
