@@ -1,7 +1,7 @@
 """Operator 4: secret scans with a random forest that removes false positives.
 
-Candidates are long runs of key characters with a digit, and, with or without one, long runs with a known prefix and
-runs (shorter ones too) that a keyword assigns.  Each gets
+Candidates are private key blocks, web tokens of three parts, long runs of key characters with a digit, and, with or without one, long
+runs with a known prefix and runs (shorter ones too, and passwords with signs) that a keyword assigns.  Each gets
 features of its own form (length, character transitions, distinct characters, shares of digits and
 capitals, dictionary coverage) and of its surroundings (a path, keywords, assignment, quotes).
 A random forest, grown in numpy from labelled findings (bounded: given ones, or the seeded
@@ -32,9 +32,17 @@ PREFIXES = ["AKIA", "ASIA", "AIza", "eyJ", "ghp_", "gho_", "ghs_", "glpat-", "sk
 KEYWORDS = ["token", "secret", "passw", "pwd", "api_key", "apikey", "api-key", "access_key", "auth", "bearer", "credential", "private_key", "client_key", "signing"]
 
 _NAMED = rf"(?i:{'|'.join(KEYWORDS)})[A-Za-z_]{{0,16}}[\"'`]?\s{{0,3}}"
-#: Runs of at least 16 key characters, a digit among the first 64, not preceded by one; or as many with a known prefix;
-#: or at least 6 that a keyword assigns (short looks around come first, as the long one is dear).
-CANDIDATE = rf"(?<![A-Za-z0-9_+/=-])(?=[A-Za-z_+/=-]{{0,63}}[0-9])[A-Za-z0-9_+/=-]{{16,}}|(?<![A-Za-z0-9_+/-])(?=(?:{'|'.join(PREFIXES)}))[A-Za-z0-9_+/=-]{{16,}}|(?<=[=:\s\"'`])(?=[A-Za-z0-9_+/=-]{{6}})(?<=[=:]\s{{0,3}}[\"'`]?)(?<={_NAMED}[=:]\s{{0,3}}[\"'`]?)[A-Za-z0-9_+/=-]{{6,}}"
+_ASSIGNED = rf"(?<=[=:]\s{{0,3}}[\"'`]?)(?<={_NAMED}[=:]\s{{0,3}}[\"'`]?)"
+#: In this order: private key blocks; web tokens; runs of at least 16 key characters, a digit among the first 64, not preceded by one;
+#: as many with a known prefix; at least 6 that a keyword assigns, and 8 with a letter, a digit and a sign
+#: (short looks around come first, as the long one is dear).
+CANDIDATE = "|".join([
+    r"-----BEGIN [A-Z ]{0,40}PRIVATE KEY-----[A-Za-z0-9+/=,:\s-]{16,16384}?-----END [A-Z ]{0,40}PRIVATE KEY-----",
+    r"(?<![A-Za-z0-9_.-])eyJ[A-Za-z0-9_-]{8,}\.[A-Za-z0-9_-]{8,}\.[A-Za-z0-9_-]{8,}",
+    r"(?<![A-Za-z0-9_+/=-])(?=[A-Za-z_+/=-]{0,63}[0-9])[A-Za-z0-9_+/=-]{16,}",
+    rf"(?<![A-Za-z0-9_+/-])(?=(?:{'|'.join(PREFIXES)}))[A-Za-z0-9_+/=-]{{16,}}",
+    rf"(?<=[=:\s\"'`])(?=[A-Za-z0-9_+/=!@#$%^&*?~-]{{6}}){_ASSIGNED}(?:(?=[A-Za-z0-9!@#$%^&*?~_-]{{8,64}}(?:[\s\"'`,;.]|$))(?=[^\s]{{0,63}}[0-9])(?=[^\s]{{0,63}}[A-Za-z])[A-Za-z0-9_-]+[!@#$%^&*?~][A-Za-z0-9!@#$%^&*?~_-]+|[A-Za-z0-9_+/=-]{{6,}})",
+])
 QUICK = rf"[A-Za-z0-9_+/=-]{{16}}|(?=[=:])(?<={_NAMED})[=:]"
 PLAIN = ["sha1", "sha256", "md5", "commit", "checksum", "digest", "etag", "uuid", "guid", "revision", "version", "example", "order", "invoice", "isbn", "serial", "phone", "call", "page", "line", "image", "file"]
 DICTIONARY = ["about", "account", "admin", "after", "archive", "article", "asset", "backup", "bundle", "build", "cache", "chapter", "client", "config", "content", "copy", "data", "default", "demo", "document", "download", "draft", "error", "event", "example", "export", "feature", "final", "font", "footer", "forum", "header", "help", "home", "icon", "image", "import", "index", "info", "item", "label", "layout", "letter", "library", "list", "local", "login", "media", "message", "model", "module", "month", "name", "network", "news", "number", "option", "order", "package", "page", "part", "photo", "picture", "place", "plugin", "post", "print", "product", "profile", "project", "public", "query", "read", "record", "release", "report", "request", "result", "sample", "screen", "script", "search", "section", "server", "service", "session", "setting", "source", "static", "status", "story", "style", "summer", "system", "table", "template", "test", "theme", "thread", "time", "title", "topic", "update", "upload", "user", "value", "version", "video", "view", "week", "winter", "world", "year", "your", "placeholder", "changeme", "xxxx"]
@@ -143,6 +151,28 @@ def seeded_findings(count: int = 1600, seed: int = 23) -> list[dict]:
                 before = prose(3) + " " + pick(["Author: ", "authority: ", "the secret: ", "tokens: "])
         after = ('"' if before.endswith('"') else "'" if before.endswith("'") else "") + " " + prose(3)
         out.append({"found": secret, "before": before[-48:], "after": after[:16], "label": i % 2})
+    # private key blocks, web tokens and passwords with signs, against what else has signs after a keyword
+    for i in range(count // 4):
+        word = pick(["token", "secret", "password", "auth_token", "pwd", "credential"])
+        before = prose(3) + " " + pick([f'{word} = "', f"{word}: ", f"{word}='", f"{word}="])
+        if i % 2:
+            kind = int(rng.integers(3))
+            if kind == 0:
+                label = pick(["RSA ", "EC ", "", "OPENSSH "])
+                body = "\n".join(chars(b64 + "+/", 64) for _ in range(int(rng.integers(3, 12))))
+                secret, before = f"-----BEGIN {label}PRIVATE KEY-----\n{body}\n-----END {label}PRIVATE KEY-----", prose(3) + " "
+            elif kind == 1:
+                secret = ".".join(["eyJ" + chars(b64, 17), chars(b64 + "_-", int(rng.integers(20, 60))), chars(b64 + "_-", 43)])
+                before = before if rng.random() < 0.5 else prose(4) + " "
+            else:
+                letters_ = list(chars(b64, int(rng.integers(7, 15))))
+                for _ in range(int(rng.integers(1, 4))):
+                    letters_.insert(int(rng.integers(1, len(letters_))), pick(list("!@#$%^&*?~")))
+                secret = "".join(letters_) + pick(list("0123456789"))
+        else:
+            secret = [lambda: f"{chars(alpha, 6)}@{chars(alpha, 5)}{pick(list('0123456789'))}", lambda: "item#" + chars("0123456789", 4), lambda: pick(DICTIONARY) + "&" + pick(DICTIONARY) + "1", lambda: f"50%off{pick(list('0123456789'))}"][int(rng.integers(4))]()
+        after = ('"' if before.endswith('"') else "'" if before.endswith("'") else "") + " " + prose(3)
+        out.append({"found": secret, "before": before[-48:], "after": after[:16], "label": i % 2})
     return out
 
 
