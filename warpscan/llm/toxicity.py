@@ -26,6 +26,7 @@ from pyspark.sql import functions as F
 
 from . import learn
 from . import textkernel as tk
+from .scratch import share
 
 #: Texts of either class that training may see.
 SAMPLE_PER_CLASS = 2000
@@ -45,6 +46,7 @@ class Params:
     batch: int = 32
     per_class: int = SAMPLE_PER_CLASS
     least_for_threshold: int = 20
+    folds: int = 2
     block: int = 1 << 16
     seed: int = 11
 
@@ -224,14 +226,17 @@ def _sample_rows(batches, bits: int):
 
 
 def fit(docs: DataFrame, labels: DataFrame, p: Params = Params(), label: str = "toxic") -> Model:
-    """The network learns from the whole sample, and the thresholds are set on the same texts, so they are in-sample."""
+    """The network learns from the whole sample; thresholds are set on scores of texts that their network hasn't seen.
+
+    For these the sample is dealt into ``folds`` by a hash of the id, and each fold is scored by a network trained on the others.
+    """
     sample = learn.labelled_sample(docs, labels, label, p.per_class).select("doc_id", "y", "lang", "text")
     bits = p.bits
     rows = sample.mapInArrow(lambda it: _sample_rows(it, bits), "doc_id long, y int, lang string, words binary").toArrow().to_pandas()
     rows = rows.sort_values("doc_id", kind="stable").drop_duplicates("doc_id")
     texts, y = [np.frombuffer(b, np.int32).reshape(-1, 2) for b in rows["words"]], rows["y"].to_numpy(np.int64)
     model = train(texts, y, p)
-    got = np.array([_score_ids(model, t) for t in texts])
+    got = unseen_scores(texts, y, rows["doc_id"].to_numpy(np.int64), p)
     lang = rows["lang"].fillna("").to_numpy()
     common = best_threshold(got, y) if len(set(y.tolist())) == 2 else 0.5
     limits = {"": common}
@@ -245,6 +250,19 @@ def fit(docs: DataFrame, labels: DataFrame, p: Params = Params(), label: str = "
     return model
 
 
+def unseen_scores(texts: list[np.ndarray], y: np.ndarray, ids: np.ndarray, p: Params) -> np.ndarray:
+    """Each text's score by a network that learned from the other folds."""
+    fold = (tk.mix64(ids.astype(np.uint64)) % np.uint64(p.folds)).astype(int)
+    out = np.zeros(len(texts))
+    for k in range(p.folds):
+        own = np.flatnonzero(fold == k)
+        if len(own):
+            rest = np.flatnonzero(fold != k)
+            model = train([texts[i] for i in rest], y[rest], p)
+            out[own] = [_score_ids(model, texts[i]) for i in own]
+    return out
+
+
 def _score_ids(m: Model, ids: np.ndarray) -> float:
     """The score of one text that is already buckets; agrees with ``Model.scores``."""
     z, col, done = m.bias, 0, 0
@@ -261,7 +279,7 @@ def _score_ids(m: Model, ids: np.ndarray) -> float:
 def classify(docs: DataFrame, labels: DataFrame, threshold: float = 0.5, p: Params = Params()) -> DataFrame:
     """doc_id, held_out, score, predicted, and flagged by the language's own threshold, for every document."""
     model = fit(docs, labels, p)
-    shared = docs.sparkSession.sparkContext.broadcast(model)
+    shared = share(docs.sparkSession, model)  # 2**bits row numbers and the table of words seen in training
     lang = F.col("lang") if "lang" in docs.columns else F.lit(None).cast("string")
 
     def run(batches):
