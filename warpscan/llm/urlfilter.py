@@ -11,7 +11,7 @@ set is joined instead: each url is looked up under every suffix of its host (as
 labels), in native expressions.
 
 Edges: a null url or one without ``://`` has empty host and path, which no rule with a host
-fits; repeated rows are judged alike; an empty table gives no rows.
+fits (one without a host fits every url whose path starts with its own); very long urls are read whole; repeated rows are judged alike; an empty table gives no rows.
 """
 
 from __future__ import annotations
@@ -22,6 +22,8 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from .scratch import share
+
 _LOW = {c: c + 32 for c in range(65, 91)}
 #: Rules up to which the trie is broadcast.
 MOST_RULES = 2_000_000
@@ -109,7 +111,7 @@ def judge(pages: DataFrame, rules: list[Rule], default: str = "allow", key: str
     """key, host, path, rule and verdict for every row with a url."""
     if len(rules) > most_rules:
         return judge_by_join(pages, pages.sparkSession.createDataFrame([(r.verdict, r.host, r.path) for r in rules], "verdict string, host string, path string"), default, key)
-    shared = pages.sparkSession.sparkContext.broadcast(build(rules))
+    shared = share(pages.sparkSession, build(rules))
 
     def run(batches):
         trie = shared.value
@@ -140,6 +142,7 @@ def judge_by_join(pages: DataFrame, rules: DataFrame, default: str = "allow", ke
     base = pages.select(F.col(key), F.coalesce(host, F.lit("")).alias("host"), F.coalesce(F.substr(rest, F.length(raw) + 1), F.lit("")).alias("path"), F.monotonically_increasing_id().alias("_row"))
     labels = F.split("host", r"\.")
     tails = F.transform(F.sequence(F.lit(1), F.size(labels)), lambda i: F.concat_ws(".", F.slice(labels, i, F.size(labels))))
+    tails = F.array_distinct(F.concat(tails, F.array(F.lit(""))))  # a rule without a host fits all
     looked = base.select("_row", "path", F.explode(tails).alias("host"))
     known = rules.groupBy("host", "path").agg(F.min_by("verdict", F.when(F.col("verdict") == "block", 0).otherwise(1)).alias("verdict"))
     fits = looked.join(known.withColumnRenamed("path", "prefix"), "host").where(F.expr("startswith(path, prefix)"))
