@@ -208,7 +208,7 @@ def _seeking(batches, p: Params):
 
 
 def overlaps(sets: list[np.ndarray], x: np.ndarray, y: np.ndarray, width: int = 4096) -> np.ndarray:
-    """Sizes of the intersections of sets (sorted, distinct) number x[i] and y[i].
+    """Sizes of the intersections of different sets (sorted, distinct) number x[i] and y[i].
 
     Few pairs are merged one by one.  For many, the elements that several sets share are columns of 0 and 1, and
     products of matrices count all pairs at once, ``width`` columns at a time.

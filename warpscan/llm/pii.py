@@ -126,53 +126,48 @@ def _luhn(digits: Column) -> Column:
     return F.aggregate(each, F.lit(0), lambda a, x: a + F.coalesce(x, F.lit(0)))
 
 
-def _card(value: Column, digest: Column) -> Column:
+def _card(value: Column, fresh: Column) -> Column:
+    """The reshaped number, with its last digit set by the check digit rule if the number keeps it."""
     plain = F.regexp_replace(value, "[ -]", "")
-    fresh = reshaped(value, digest)
     bare = F.regexp_replace(fresh, "[ -]", "")
     head = F.substr(bare, F.lit(1), F.length(bare) - 1)
     check = F.pmod(10 - F.pmod(_luhn(F.concat(head, F.lit("0"))), F.lit(10)), F.lit(10)).cast("string")
     return F.when(F.pmod(_luhn(plain), F.lit(10)) == 0, F.concat(F.substr(fresh, F.lit(1), F.length(fresh) - 1), check)).otherwise(fresh)
 
 
-def _script(value: Column, by_script: dict[str, Column]) -> Column:
-    return spans.first_of([(value.rlike(cls), by_script[s]) for s, cls in SCRIPTS.items()], by_script["latin"])
-
-
 def _sounds(script: str, digest: Column, first: int, many: int) -> Column:
     """A capitalised word of ``many`` letters, consonants and vowels in turn, from the bytes after ``first``."""
     return F.initcap(F.concat(*[_item((ONSETS if i % 2 == 0 else VOWELS)[script], _byte(digest, F.lit(first + i))) for i in range(many)]))
 
 
-def _family(value: Column, digest: Column) -> Column:
-    def whole(s: str) -> Column:
-        return F.when(F.contains(value, F.lit("-")), F.concat(_sounds(s, digest, 0, 6), F.lit("-"), _sounds(s, digest, 8, 6))).otherwise(_sounds(s, digest, 0, 8))
+def _family(script: str, value: Column, digest: Column) -> Column:
+    """Of two parts if the name has a hyphen."""
+    first = _sounds(script, digest, 0, 8)
+    return F.when(F.contains(value, F.lit("-")), F.concat(first, F.lit("-"), _sounds(script, digest, 8, 6))).otherwise(first)
 
-    return _script(value, {s: whole(s) for s in ONSETS})
 
-
-def _given(value: Column, digest: Column, tries: Column, gender: str) -> Column:
+def _given(script: str, digest: Column, tries: Column, gender: str) -> Column:
     """A first name of the script and gender; after a collision with a second one, as there are few."""
-    def whole(s: str) -> Column:
-        plain = _item(GIVEN[s, gender], _byte(digest, F.lit(9)))
-        return F.when(tries > 0, F.concat(plain, F.lit("-"), _sounds(s, digest, 10, 6))).otherwise(plain)
-
-    return _script(value, {s: whole(s) for s in ONSETS})
+    first = _item(GIVEN[script, gender], _byte(digest, F.lit(9)))
+    return F.when(tries > 0, F.concat(first, F.lit("-"), _sounds(script, digest, 10, 6))).otherwise(first)
 
 
 def parts_of(value: Column) -> Column:
     """title, given, family, tail, gender of a name as found; what it doesn't have is null (title and tail: empty)."""
     title = F.regexp_extract(value, rf"^(?:{_TITLES})\.? ", 0)
-    bare = F.regexp_replace(title, r"\.? $", "")
-    rest = F.substr(value, F.length(title) + 1)
-    tail = F.regexp_extract(rest, _TAIL, 0)
-    words = F.split(F.regexp_replace(rest, _TAIL, ""), " ")
-    known = F.get(words, F.lit(0)).isin(KNOWN["m"] + KNOWN["f"])
-    given = F.when((F.size(words) > 1) | known, F.get(words, F.lit(0)))
-    family = F.when((F.size(words) > 1) | ~known, F.element_at(words, -1))
-    # of a title alone; a well-known name comes after other mentions in the text
-    gender = F.when(bare.isin(MALE), "m").when(bare.isin(FEMALE), "f")
-    return F.struct(title.alias("title"), given.alias("given"), family.alias("family"), tail.alias("tail"), gender.alias("gender"))
+
+    def split(m: Column) -> Column:
+        rest = F.substr(m["value"], F.length(m["title"]) + 1)
+        return spans.let(F.struct(m["title"].alias("title"), F.regexp_extract(rest, _TAIL, 0).alias("tail"), F.split(F.regexp_replace(rest, _TAIL, ""), " ").alias("words")), parts)
+
+    def parts(m: Column) -> Column:
+        first, many = F.get(m["words"], F.lit(0)), F.size(m["words"]) > 1
+        known, bare = first.isin(KNOWN["m"] + KNOWN["f"]), F.regexp_replace(m["title"], r"\.? $", "")
+        # of a title alone; a well-known name comes after other mentions in the text
+        gender = F.when(bare.isin(MALE), "m").when(bare.isin(FEMALE), "f")
+        return F.struct(m["title"].alias("title"), F.when(many | known, first).alias("given"), F.when(many | ~known, F.element_at(m["words"], -1)).alias("family"), m["tail"].alias("tail"), gender.alias("gender"))
+
+    return spans.let(F.struct(value.alias("value"), title.alias("title")), split)
 
 
 def with_names(docs: DataFrame, key: str) -> DataFrame:
@@ -192,22 +187,39 @@ def with_names(docs: DataFrame, key: str) -> DataFrame:
 
 def surrogate(kind: Column, value: Column, attempt: Column, key: str, rounds: int = Params.rounds) -> Column:
     """The surrogate of one mention (of a name: of one part); null attempt counts as the first."""
-    tries = F.coalesce(attempt, F.lit(0))
-    digest = F.sha2(F.concat_ws("|", F.lit(key), kind, normal(kind, value), tries.cast("string")), 512)
-    part = F.sha2(F.concat_ws("|", F.lit(key), F.lit("domain"), F.lower(F.substring_index(value, "@", -1)), tries.cast("string")), 512)
+    given = F.struct(kind.alias("kind"), value.alias("value"), F.coalesce(attempt, F.lit(0)).alias("tries"))
+
+    def digests(m: Column) -> Column:
+        tries, domain = m["tries"].cast("string"), F.substring_index(m["value"], "@", -1)
+        digest = F.sha2(F.concat_ws("|", F.lit(key), m["kind"], normal(m["kind"], m["value"]), tries), 512)
+        # a domain has a digest of its own, so addresses of one domain stay together
+        part = F.sha2(F.concat_ws("|", F.lit(key), F.lit("domain"), F.lower(domain), tries), 512)
+        return spans.let(F.struct(m["kind"].alias("kind"), m["value"].alias("value"), m["tries"].alias("tries"), domain.alias("domain"), digest.alias("digest"), part.alias("part")), lambda x: _made(x, rounds))
+
+    return spans.let(given, digests)
+
+
+def _made(m: Column, rounds: int) -> Column:
+    kind, value, tries, domain, digest = (m[c] for c in ("kind", "value", "tries", "domain", "digest"))
     wide, more = tries >= rounds, F.conv(F.substr(digest, F.lit(100), F.lit(15)), 16, 10)
-    # the domain has a digest of its own, so addresses of one domain stay together; its last label stays
-    domain = F.substring_index(value, "@", -1)
     host = F.substr(domain, F.lit(1), F.length(domain) - F.length(F.substring_index(domain, ".", -1)))
-    email = F.concat(reshaped(F.substring_index(value, "@", 1), digest), F.when(wide, more).otherwise(""), F.lit("@"), reshaped(host, part), F.substring_index(domain, ".", -1))
+    # the last label of a domain stays
+    email = F.concat(reshaped(F.substring_index(value, "@", 1), digest), F.when(wide, more).otherwise(""), F.lit("@"), reshaped(host, m["part"]), F.substring_index(domain, ".", -1))
     ip = F.concat_ws(".", *[(F.pmod(_byte(digest, F.lit(i)), F.lit(254)) + 1).cast("string") for i in range(4)])
     long_ip = F.concat_ws(":", F.lit("2001:db8"), *[F.substr(digest, F.lit(1 + 4 * i), F.lit(4)) for i in range(6)])
-    # the country of a bank number stays
-    iban = F.concat(F.substr(value, F.lit(1), F.lit(2)), F.substr(reshaped(value, digest), F.lit(3)))
-    made = F.when(kind == "card", _card(value, digest)).when(kind == "iban", iban).otherwise(reshaped(value, digest))
-    named = F.when(kind == "given_m", _given(value, digest, tries, "m")).when(kind == "given_f", _given(value, digest, tries, "f")).when(kind == "family", _family(value, digest))
-    named = F.when(wide, F.concat(named, _script(value, {s: F.lower(_sounds(s, digest, 20, 12)) for s in ONSETS}))).otherwise(named)
-    return F.when(kind == "email", email).when(kind == "ip", F.when(wide, long_ip).otherwise(ip)).when(kind.isin("given_m", "given_f", "family"), named).otherwise(F.when(wide, F.concat(made, more)).otherwise(made))
+
+    def plain(fresh: Column) -> Column:
+        # the country of a bank number stays
+        made = F.when(kind == "card", _card(value, fresh)).when(kind == "iban", F.concat(F.substr(value, F.lit(1), F.lit(2)), F.substr(fresh, F.lit(3)))).otherwise(fresh)
+        return F.when(wide, F.concat(made, more)).otherwise(made)
+
+    def named(s: str) -> Column:
+        made = F.when(kind == "family", _family(s, value, digest)).when(kind == "given_m", _given(s, digest, tries, "m")).otherwise(_given(s, digest, tries, "f"))
+        return F.when(wide, F.concat(made, F.lower(_sounds(s, digest, 20, 12)))).otherwise(made)
+
+    is_name = kind.isin("given_m", "given_f", "family")
+    name = spans.first_of([(value.rlike(cls), named(s)) for s, cls in SCRIPTS.items()], named("latin"))
+    return F.when(kind == "email", email).when(kind == "ip", F.when(wide, long_ip).otherwise(ip)).when(is_name, name).otherwise(spans.let(reshaped(value, digest), plain))
 
 
 def retries(entities: DataFrame, p: Params, scratch: Scratch) -> DataFrame:
@@ -219,7 +231,8 @@ def retries(entities: DataFrame, p: Params, scratch: Scratch) -> DataFrame:
     own = entities.select("kind", F.col("normal").alias("taken"))
     now = entities.select("kind", "normal", F.lit(0).alias("attempt"))
     for i in itertools.count():
-        made = now.withColumn("made", normal(F.col("kind"), surrogate(F.col("kind"), F.col("normal"), F.col("attempt"), p.key, p.rounds)))
+        made = now.withColumn("made", surrogate(F.col("kind"), F.col("normal"), F.col("attempt"), p.key, p.rounds))
+        made = made.withColumn("made", spans.let(F.col("made"), lambda x: normal(F.col("kind"), x)))
         first = Window.partitionBy("kind", "made").orderBy("attempt", "normal")
         ranked = made.withColumn("place", F.row_number().over(first))
         # only a surrogate that is some entity's text, or that is not the first of its kind, tries again
@@ -236,22 +249,22 @@ def retries(entities: DataFrame, p: Params, scratch: Scratch) -> DataFrame:
     raise AssertionError
 
 
-def _tries(kind: Column, value: Column) -> Column:
-    return F.element_at("_tries", F.concat_ws("|", kind, value))
-
+def _slots(m: Column) -> Column:
+    """Kinds and values of the two surrogates that a match may need; a null value needs none."""
+    own, bare = m["parts"], F.regexp_replace(m["value"], _TAIL, "")
+    of = lambda given: F.get(F.filter("_names", lambda n: n["given"] == given), F.lit(0))["kind"]
+    slot = lambda kind, value: F.struct(kind.alias("kind"), value.alias("value"))
+    family, none = F.lit("family"), F.lit(None).cast("string")
+    is_family = F.exists("_names", lambda n: F.coalesce(n["family"] == bare, F.lit(False)))
+    word = F.when(is_family, slot(family, bare)).otherwise(slot(of(bare), F.when(of(bare).isNotNull(), bare)))
+    return F.when(m["kind"] == "name", F.array(slot(of(own["given"]), own["given"]), slot(family, own["family"]))).when(m["kind"] == "word", F.array(word, slot(none, none))).otherwise(F.array(slot(m["kind"], m["value"]), slot(none, none)))
 
-def _fresh(m: Column, p: Params) -> Column:
-    """The text that takes a match's place; null if the match stays."""
-    def made(kind: Column, value: Column) -> Column:
-        return F.when(value.isNotNull(), surrogate(kind, value, _tries(kind, normal(kind, value)), p.key, p.rounds))
 
-    own, family = m["parts"], F.lit("family")
-    kind = F.get(F.filter("_names", lambda n: n["given"] == own["given"]), F.lit(0))["kind"]
-    name = F.concat(own["title"], F.concat_ws(" ", made(kind, own["given"]), made(family, own["family"])), own["tail"])
-    bare, tail = F.regexp_replace(m["value"], _TAIL, ""), F.regexp_extract(m["value"], _TAIL, 0)
-    first = F.get(F.filter("_names", lambda n: n["given"] == bare), F.lit(0))["kind"]
-    word = F.when(F.exists("_names", lambda n: F.coalesce(n["family"] == bare, F.lit(False))), F.concat(made(family, bare), tail)).when(first.isNotNull(), F.concat(made(first, bare), tail))
-    return F.when(m["kind"] == "name", name).when(m["kind"] == "word", word).otherwise(made(m["kind"], m["value"]))
+def _fresh(m: Column, made: Column) -> Column:
+    """The text that takes a match's place, from its surrogates; null if the match stays."""
+    one, two = F.get(made, F.lit(0)), F.get(made, F.lit(1))
+    name = F.concat(m["parts"]["title"], F.concat_ws(" ", one, two), m["parts"]["tail"])
+    return F.when(m["kind"] == "name", name).when(m["kind"] == "word", F.concat(one, F.regexp_extract(m["value"], _TAIL, 0))).otherwise(one)
 
 
 def replace(docs: DataFrame, p: Params = Params()) -> DataFrame:
@@ -271,7 +284,10 @@ def replace(docs: DataFrame, p: Params = Params()) -> DataFrame:
         base = base.join(own, F.col("doc_id").eqNullSafe(F.col("_doc")), "left").drop("_doc")
     else:
         base = base.withColumn("_tries", F.lit(None).cast("map<string,int>"))
-    df = with_names(base, p.key).withColumn("_fresh", F.transform("_found", lambda m: _fresh(m, p)))
+    df = with_names(base, p.key).withColumn("_slots", F.transform("_found", _slots))
+    tries = lambda e: F.element_at("_tries", F.concat_ws("|", e["kind"], normal(e["kind"], e["value"])))
+    made = F.transform("_slots", lambda pair: F.transform(pair, lambda e: F.when(e["value"].isNotNull(), surrogate(e["kind"], e["value"], tries(e), p.key, p.rounds))))
+    df = df.withColumn("_made", made).withColumn("_fresh", F.transform("_found", lambda m, i: _fresh(m, F.get("_made", i))))
     df = df.withColumn("n_replaced", F.size(F.filter("_fresh", lambda v: v.isNotNull())))
     texts = F.transform("_found", lambda m, i: F.coalesce(F.get("_fresh", i), m["value"]))
     return shield.restore(spans.rewritten(df, F.col("n_replaced") > 0, spans.joined(texts)), "n_replaced")

@@ -47,6 +47,11 @@ def joined(replaced: Column) -> Column:
     return F.concat_ws("", F.transform("_pieces", lambda p, i: F.concat(p, F.coalesce(F.get(replaced, i), F.lit("")))))
 
 
+def let(value: Column, fn) -> Column:
+    """fn(value), with value made once a row however often fn uses it: a plain column would be put in place of each use."""
+    return F.get(F.transform(F.array(value), fn), F.lit(0))
+
+
 def first_of(options: list[tuple[Column, Column]], otherwise: Column) -> Column:
     """The value of the first condition that holds."""
     out = otherwise
