@@ -38,13 +38,24 @@ def main() -> None:
         return
     seconds: dict[str, float] = {}
     registry.flagship(spark, d).collect()  # warms up
+
+    def timed(series, blocks, q, n, methods, profile="banded"):
+        for method in methods:
+            cell = workloads.Cell(series, n, method, "", workloads.METHODS[method])
+            tag = "" if profile == "banded" else f"_{profile}"
+            seconds[f"{method}_{series}_{n}{tag}"] = round(workloads.measure(cell, blocks, q, profile)["seconds"], 3)
+
+    # a walk long enough that the search and not the start of jobs is timed
+    points = int(os.environ.get("BENCH_POINTS", "10000000"))
+    blocks, q = workloads.synthetic(spark, points, 128)
+    timed(f"SYN{points}", blocks, q, 128, workloads.MAIN)
+    timed(f"SYN{points}", blocks, q, 128, ("portioned", "split_50", "queued_fused", "queued_exchange"), "plain")
+    blocks.unpersist()
     for series, n in (("WALK", 64), ("WALK", 256), ("EV", 64), ("SMOOTH", 64), ("REV", 64)):
         blocks, q = workloads.task(spark, d, series, n)
-        for method, run in workloads.METHODS.items():
-            if method == "exhaustive" and n > 64:
-                continue
-            row = workloads.measure("bench", series, method, n, "banded", lambda r=run: r(blocks, q, **workloads.PROFILES["banded"]))
-            seconds[f"{method}_{series}_{n}"] = round(row[5], 3)
+        timed(series, blocks, q, n, workloads.MAIN)
+        if n == 64:
+            timed(series, blocks, q, n, workloads.MAIN[1:], "plain")
         blocks.unpersist()
     for name in ("series_walk", "series_daily_revenue", "window_stats", "best_per_user", "best_queued_fused", "events_sessions"):
         t = time.perf_counter()

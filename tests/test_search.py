@@ -38,17 +38,90 @@ def test_every_method_agrees(spark, walk):
     blocks = portions.blocks(frame(spark, x), 24, 100).cache()
     qs = [("q", q.tolist())]
     runs = [search.exhaustive(blocks, qs), search.serial(blocks, qs, chunk=7)]
-    runs += [search.portioned(blocks, qs, bsf=b, round_size=30, chunk=16) for b in ("private", "shared", "seeded", "rounds")]
-    runs += [search.split(blocks, qs, a, chunk=50) for a in (0, 0.3, 1)]
+    runs += [search.portioned(blocks, qs, bsf=b, round_size=30, chunk=16, wave_blocks=2) for b in ("private", "shared", "seeded", "rounds", "waves", None)]
+    runs += [search.split(blocks, qs, a, chunk=50) for a in (0, 0.3, 1)] + [search.split(blocks, qs, 0.4, transfer_points=k) for k in (1, 30, 5000)]
+    runs += [search.native(blocks, qs, workers=2, bsf="shared"), search.portioned(blocks, qs, program="diagonal", prefetch=True), search.portioned(blocks, qs, cascade=Cascade(early=True)), search.best(blocks, qs)]
     runs += [search.queued(blocks, qs, capacity=c, chunk=33) for c in (1, 10, 10**6)]
     runs += [search.queued(blocks, qs, refine="exchange", payload=p, max_candidates=20, capacity=8, queue_order="lb") for p in ("contrib", "points", "ref")]
-    runs += [search.queued(blocks, qs, refine="exchange", on_full="spill")]
+    for on_full in ("inline", "wait", "spill"):
+        for busy in (None, lambda wave: True, lambda wave: False):
+            runs.append(search.queued(blocks, qs, refine="exchange", on_full=on_full, busy=busy, max_candidates=15, wave_blocks=2, chunk=40, seeds=0))
     for r in runs:
         assert first(r) == want, r.method
-    for r in runs[2:]:
         s = {x.stage: x.windows for x in metrics.by_stage(r.stats).collect()}
-        if "inline" not in s:
-            assert sum(s.get(e, 0) for e in metrics.ENDS) == len(x) - 23, r.method
+        assert sum(s.get(e, 0) for e in metrics.ENDS) == len(x) - 23, (r.method, s)
+        assert metrics.exact(r.matches, runs[0].matches).first().exact
+        r.release()
+
+
+def test_a_full_queue_and_a_busy_side(spark, walk):
+    """The three policies differ in what they do and not in the answer."""
+    x, q = walk
+    blocks = portions.blocks(frame(spark, x), 24, 50).cache()
+    got = {}
+    for on_full in ("inline", "wait", "spill"):
+        r = search.queued(blocks, [("q", q.tolist())], refine="exchange", on_full=on_full, busy=lambda wave: True, max_candidates=10, wave_blocks=4, chunk=20, seeds=0)
+        got[on_full] = {s.stage: s.windows for s in metrics.by_stage(r.stats).collect()}
+    assert got["inline"]["inline"] > 0 and got["inline"]["inline_batches"] > 0 and "waits" not in got["inline"]
+    assert "inline" not in got["wait"] and got["wait"]["waits"] > 0 and got["wait"]["flushes"] > got["spill"]["flushes"]
+    assert got["spill"]["spilled_batches"] > 0 and got["spill"]["flushes"] == 2 and "inline" not in got["spill"]
+
+
+def test_queries_of_different_lengths(spark):
+    rng = np.random.default_rng(8)
+    x = np.round(rng.normal(size=300), 2)
+    a, b = x[50:54], x[100:140]
+    blocks = portions.blocks(frame(spark, x), 40, 64).cache()
+    both = [("a", a.tolist()), ("b", b.tolist())]
+    alone = search.local_best(blocks, both[:1], 1.5).collect()
+    mixed = [r for r in search.local_best(blocks, both, 1.5).collect() if r.query_id == "a"]
+    assert len(alone) > 1 and sorted(alone) == sorted(mixed)
+    end = [("a", x[-4:].tolist()), ("b", b.tolist())]
+    got = {r.query_id: r.start for r in search.exhaustive(blocks, end, last_window="drop").matches.collect()}
+    assert got == {"a": brute(x[:-1], x[-4:])[0], "b": 101}
+    assert {(r.query_id, r.start) for r in search.ties(blocks, both).collect()} == {("a", 51), ("b", 101)}
+
+
+def test_many_series_need_no_driver(spark):
+    rng = np.random.default_rng(3)
+    rows = [(f"s{s}", i + 1, float(v)) for s in range(12) for i, v in enumerate(np.cumsum(rng.normal(size=40)))]
+    blocks = portions.blocks(spark.createDataFrame(rows, "series_id string, pos long, x double"), 6, 16).cache()
+    q = [("q", rng.normal(size=6).tolist())]
+    want = sorted(map(tuple, search.exhaustive(blocks, q, scope="series").matches.collect()))
+    for r in (search.portioned(blocks, q, scope="series"), search.portioned(blocks, q, scope="series", bsf="seeded"), search.queued(blocks, q, scope="series", refine="exchange", wave_blocks=1), search.queued(blocks, q, scope="series")):
+        assert sorted(map(tuple, r.matches.collect())) == want
+
+
+def test_transfer_pieces_cover_the_side(spark, walk):
+    x, q = walk
+    blocks = portions.blocks(frame(spark, x), 24, 100)
+    pieces = portions.recut(blocks, 30, 23)
+    assert sorted(r.first_pos for r in pieces.collect()) == sorted(a for b in range(0, len(x), 100) for a in range(b + 1, min(b + 100, len(x)) + 1, 30))
+    sent = [metrics.by_stage(search.split(blocks, [("q", q.tolist())], 1, transfer_points=k).stats).where("stage = 'sent'").first().windows for k in (10, 50, 1000)]
+    assert sent[0] > sent[1] > sent[2] >= len(x)  # short transfers send more overlap
+
+
+def test_early_sums_stop_the_same_windows(spark, walk):
+    x, q = walk
+    blocks = portions.blocks(frame(spark, x), 24, 1000)
+    counts = [sorted(map(tuple, metrics.by_stage(search.serial(blocks, [("q", q.tolist())], band=2, cascade=Cascade(early=e)).stats).collect())) for e in (False, True)]
+    assert counts[0] == counts[1]
+
+
+def test_workloads(spark, sf):
+    from warpscan.plans import workloads
+
+    grid = workloads.Grid((8,), 8, (1, 10), (0.5,), (300,), cores=2)
+    for name in ("W3", "W4", "W9"):
+        rows = workloads.run(spark, sf, name, grid).collect()
+        assert {r.profile for r in rows} == {"plain", "banded"} and all(r.seconds > 0 and r.speedup > 0 for r in rows)
+        for key in {(r.series, r.n, r.profile) for r in rows}:
+            own = [r for r in rows if (r.series, r.n, r.profile) == key]
+            assert len({(r.start, round(r.distance, 6), r.windows) for r in own}) == 1
+            assert own[0].speedup == 1.0
+    assert all(r.gpu_seconds == pytest.approx(r.seconds * 371 / 1430) for r in workloads.run(spark, sf, "W4", workloads.Grid((8,), 8, cores=2)).limit(3).collect())
+    with pytest.raises(ValueError):
+        workloads.cells("W0")
 
 
 def test_portions_cover_each_start_once():
@@ -117,6 +190,13 @@ def test_planner_keeps_blocks_longer_than_queries():
     c = planner.choose(10**9, 1024, 3, 64, 1 << 30, 0.01)
     assert c.block_points >= 10 * 1024 and c.refine == "fused" and c.queue == 2560
     assert planner.choose(5000, 128, 1, 8, 1 << 30, 0.9).block_points >= 1280
+    assert [planner.choose(10**9, 64, 1, 8, 1 << 30, 0.0, blocks=b).bsf for b in (8, 100, 10_000)] == ["shared", "seeded", "waves"]
+
+
+def test_queue_room():
+    q = queue.LocalQueue(5)
+    assert not q.push("a", 3) and q.room() == 2 and q.push("b", 2) and q.room() == 0
+    assert q.drain() == ["a", "b"] and q.room() == 5
 
 
 def test_plan_has_no_global_window_or_product(spark, sf):

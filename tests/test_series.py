@@ -61,8 +61,20 @@ def test_files_and_store(spark, tmp_path):
     assert (got.start, got.distance) == (101, 0.0)
 
 
+def test_equal_order_keys_are_an_error(spark):
+    df = spark.createDataFrame([(1, 2.0), (1, 3.0), (2, 4.0)], "t long, v double")
+    with pytest.raises(Exception, match="equal order keys"):
+        src.with_position(df, src.SeriesSpec(["t"], "v")).select("pos").collect()
+    bad = spark.createDataFrame([(1, 2.0), (2, None)], "t long, v double")
+    with pytest.raises(Exception, match="finite"):
+        src.with_position(bad, src.SeriesSpec(["t"], "v")).select("pos").collect()
+
+
 def test_sql_functions(spark):
     sql.register(spark)
+    assert spark.sql("SELECT lb_envelope(array(1d,9d,3d), array(1d,3d,3d))").first()[0] == 6.0
+    rows = spark.sql("SELECT closest_of(collect_list(named_struct('distance', d, 'series_id', s, 'start', p))) AS c FROM VALUES (2d, 'a', 5L), (1d, 'b', 9L), (1d, 'b', 4L) t(d, s, p)")
+    assert tuple(rows.first().c) == (1.0, "b", 4)
     assert spark.sql("SELECT warp_distance(array(1d,2d,3d), array(1d,3d,3d))").first()[0] == 1.0
     assert spark.sql("SELECT size(warp_path(array(5d), array(2d)))").first()[0] == 1
     assert [tuple(r) for r in spark.sql("SELECT * FROM portions(10, 2, 2)").collect()] == [(0, 1, 5), (1, 5, 6)]

@@ -191,6 +191,7 @@ class Plan:
     upper: np.ndarray
     order: np.ndarray
     r: int
+    program: str = "rows"  # or diagonal: the order of the dynamic program
 
     @property
     def n(self) -> int:
@@ -205,17 +206,17 @@ def zscore(x: np.ndarray) -> np.ndarray:
         return np.where(sd > 1e-12, (x - mean) / sd, 0.0)
 
 
-def prepare(query_id: str, q, cost: str = "abs", band=None, norm: str = "none") -> Plan:
+def prepare(query_id: str, q, cost: str = "abs", band=None, norm: str = "none", program: str = "rows") -> Plan:
     q = np.asarray(q, float)
-    if cost not in ("abs", "sq") or norm not in ("none", "z"):
-        raise ValueError(f"unknown cost or norm: {cost}, {norm}")
+    if cost not in ("abs", "sq") or norm not in ("none", "z") or program not in ("rows", "diagonal"):
+        raise ValueError(f"unknown cost, norm or program: {cost}, {norm}, {program}")
     if not np.isfinite(q).all():
         raise ValueError("a query holds only finite numbers")
     if norm == "z":
         q = zscore(q)
     r = half_width(len(q), len(q), band)
     lower, upper = envelope(q, r) if len(q) else (q, q)
-    return Plan(query_id, q, cost, band, norm, lower, upper, np.argsort(-np.abs(q), kind="stable"), r)
+    return Plan(query_id, q, cost, band, norm, lower, upper, np.argsort(-np.abs(q), kind="stable"), r, program)
 
 
 @dataclass
@@ -237,8 +238,12 @@ class Windows:
         view = np.lib.stride_tricks.sliding_window_view(self.vals, self.n)[a:b]
         return zscore(view) if self.norm == "z" else view
 
+    def raw(self, at: np.ndarray) -> np.ndarray:
+        """Chosen windows as they are."""
+        return np.lib.stride_tricks.sliding_window_view(self.vals, self.n)[at]
+
     def pick(self, at: np.ndarray) -> np.ndarray:
-        view = np.lib.stride_tricks.sliding_window_view(self.vals, self.n)[at]
+        view = self.raw(at)
         return zscore(view) if self.norm == "z" else view
 
     def data_envelope(self, r: int, at: np.ndarray) -> tuple[np.ndarray, np.ndarray]:

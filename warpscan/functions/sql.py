@@ -3,8 +3,9 @@
 from __future__ import annotations
 
 import numpy as np
+import pandas as pd
 from pyspark.sql import SparkSession
-from pyspark.sql.functions import udtf
+from pyspark.sql.functions import pandas_udf, udtf
 
 from ..operators import portions as cutting
 from . import kernels
@@ -51,10 +52,27 @@ class BestMatch:
         yield self.series, i + 1, float(d[i])
 
 
-def register(spark: SparkSession) -> None:
-    """warp_distance, warp_path, portions, warp_path_rows, best_match and closest_of."""
+#: closest_of(collect_list(struct(distance, series_id, start))): the first in the order of matches.
+_CLOSEST = "CREATE OR REPLACE TEMPORARY FUNCTION closest_of(m ARRAY<STRUCT<distance: DOUBLE, series_id: STRING, start: BIGINT>>) RETURNS STRUCT<distance: DOUBLE, series_id: STRING, start: BIGINT> RETURN array_min(m)"
+
+
+def _envelope_lb(r: int):
+    def bound(x: pd.Series, q: pd.Series) -> pd.Series:
+        out = []
+        for a, b in zip(x, q, strict=True):
+            lower, upper = kernels.envelope(np.asarray(b, float), r)
+            out.append(float(kernels.outside(np.asarray(a, float), lower, upper, "abs").sum()))
+        return pd.Series(out, dtype=float)
+
+    return pandas_udf(bound, "double")
+
+
+def register(spark: SparkSession, r: int = 2) -> None:
+    """warp_distance, warp_path, lb_envelope (of half-width r), portions, warp_path_rows, best_match and closest_of."""
     spark.udf.register("warp_distance", kernel_function())
     spark.udf.register("warp_path", path_function())
+    spark.udf.register("lb_envelope", _envelope_lb(r))
     spark.udtf.register("portions", Portions)
     spark.udtf.register("warp_path_rows", WarpPath)
     spark.udtf.register("best_match", BestMatch)
+    spark.sql(_CLOSEST)

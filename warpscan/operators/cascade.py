@@ -15,12 +15,14 @@ STAGES = ("endpoints", "envelope", "swapped")
 class Cascade:
     """Bounds in order; a window stops at the first that exceeds the threshold, else it survives.
 
-    ``depth`` extends the endpoint bound; ``block`` tests the whole block first (values as they are only).
+    ``depth`` extends the endpoint bound; ``block`` tests the whole block first (values as they are only); ``early`` sums the
+    envelope bound from the query's largest values on and stops, window by window, once it is over the threshold.
     """
 
     stages: tuple[str, ...] = STAGES
     depth: int = 1
     block: bool = False
+    early: bool = False
 
     def __post_init__(self):
         if unknown := set(self.stages) - set(STAGES):
@@ -32,10 +34,11 @@ class Cascade:
             return False
         return k.block_bound(windows.vals.min(), windows.vals.max(), plan.q, plan.cost) > k.slack(limit)
 
-    def run(self, windows: k.Windows, plan: k.Plan, a: int, b: int, limit: float) -> tuple[np.ndarray, np.ndarray, np.ndarray, bool, dict[str, int]]:
-        """Of windows a to b - 1: survivors, their best bound, its parts by position, whether those belong to the
+    def run(self, windows: k.Windows, plan: k.Plan, a: int, b: int, limit: float, at: np.ndarray | None = None) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray, dict[str, int]]:
+        """Of windows a to b - 1 (or those in ``at``): survivors, their best bound, its parts by position, whether those belong to the
         query's positions, and how many windows each stage stopped."""
-        w = windows.lanes(a, b)
+        w = windows.lanes(a, b) if at is None else windows.pick(at)
+        place = np.arange(a, b)[: len(w)] if at is None else at
         alive = np.arange(len(w))
         lb = np.zeros(len(w))
         parts = np.zeros((len(w), plan.n))
@@ -48,10 +51,15 @@ class Cascade:
             if stage == "endpoints":
                 bound, own = k.endpoints(w[alive], plan.q, plan.cost, self.depth), None
             elif stage == "envelope":
+                if self.early and np.isfinite(limit):
+                    so_far, _ = k.early_bound(w[alive], plan.lower, plan.upper, plan.order, limit, plan.cost)
+                    live = so_far <= k.slack(limit)
+                    counts[stage] = int((~live).sum())
+                    alive = alive[live]
                 own = k.outside(w[alive], plan.lower, plan.upper, plan.cost)
                 bound = own.sum(1)
             else:
-                lo, hi = windows.data_envelope(plan.r, a + alive)
+                lo, hi = windows.data_envelope(plan.r, place[alive])
                 own = k.outside(plan.q, lo, hi, plan.cost)
                 bound = own.sum(1)
             if own is not None:
@@ -60,14 +68,17 @@ class Cascade:
                 parts[alive[best]], by_query[alive[best]] = own[best], stage == "swapped"
             lb[alive] = np.maximum(lb[alive], bound)
             stay = bound <= k.slack(limit)
-            counts[stage] = int((~stay).sum())
+            counts[stage] = counts.get(stage, 0) + int((~stay).sum())
             alive = alive[stay]
-        return a + alive, lb[alive], parts[alive], by_query[alive], counts
+        return place[alive], lb[alive], parts[alive], by_query[alive], counts
 
 
 def exact(windows: k.Windows, plan: k.Plan, at: np.ndarray, limit: float | None, parts: np.ndarray | None = None, by_query: np.ndarray | None = None) -> np.ndarray:
     """Distances of chosen windows, given up above limit with the help of their bounds' parts."""
     out = np.full(len(at), np.inf)
+    if plan.program == "diagonal":
+        out = k.warp_diagonal(windows.pick(at), plan.q, plan.cost, plan.band)
+        return out if limit is None else np.where(out > k.slack(limit), np.inf, out)
     if limit is None or not np.isfinite(limit):
         return k.warp_batch(windows.pick(at), plan.q, plan.cost, plan.band)
     sides = [(slice(None), "window")] if parts is None else [(np.flatnonzero(~by_query), "window"), (np.flatnonzero(by_query), "query")]

@@ -54,6 +54,19 @@ def blocks(points: DataFrame, n_max: int, block_points: int = 1 << 20) -> DataFr
     return _gather(placed, F.count_if(F.col("_own") == F.col("block_id")))
 
 
+def recut(block_frame: DataFrame, own: int, halo: int) -> DataFrame:
+    """Blocks cut to pieces of ``own`` points and the halo after them; ids stay unique in a series."""
+    pieces = F.sequence(F.lit(0), F.floor((F.col("n_own") - 1) / own).cast("int"))
+    each = block_frame.where("n_own > 0").withColumn("_j", F.explode(pieces))
+    at = F.col("_j") * own
+    last = F.col("n_own") - at <= own
+    # a block's last piece takes all that is left, as the block's windows may end there
+    vals = F.when(last, F.expr(f"slice(vals, _j * {own} + 1, size(vals))")).otherwise(F.expr(f"slice(vals, _j * {own} + 1, {own + halo})"))
+    new_id = F.col("block_id") * F.lit(1 << 20) + F.col("_j")
+    out = each.withColumn("vals", vals).withColumn("first_pos", F.col("first_pos") + at).withColumn("n_own", F.least(F.lit(own), F.col("n_own") - at).cast("int")).withColumn("block_id", new_id)
+    return out.drop("_j")
+
+
 def cut(points: DataFrame, n: int, parts: int) -> DataFrame:
     """Portions of each series by the formula of ``plan``; block_id is k and all whole windows belong to it."""
     sizes = points.groupBy("series_id").agg(F.max("pos").alias("_n"))

@@ -11,18 +11,20 @@ def capacity(cores: int, threads_per_core: int, per_thread: int) -> int:
 
 
 class LocalQueue:
-    """Candidates of one pruner; ``push`` says whether it is full."""
+    """Batches of candidates of one pruner; ``size`` bounds the candidates in all of them."""
 
     def __init__(self, size: int):
-        self.size, self.items = max(1, size), []
+        self.size, self.items, self.count = max(1, size), [], 0
 
     def room(self) -> int:
-        return self.size - len(self.items)
+        return max(0, self.size - self.count)
 
-    def push(self, item) -> bool:
+    def push(self, item, count: int) -> bool:
+        """Whether the queue is full now."""
         self.items.append(item)
-        return len(self.items) >= self.size
+        self.count += count
+        return self.count >= self.size
 
     def drain(self) -> list:
-        out, self.items = self.items, []
+        out, self.items, self.count = self.items, [], 0
         return out

@@ -3,27 +3,33 @@
 Every method scans blocks (or portions) with an Arrow kernel, and reduces a few rows for each
 query.  Thresholds only ever are exact distances of real windows, so a stale one costs time and never
 the answer.  All methods return matches in the total order (distance, series, start) and counts of windows by stage.
+
+Searches by query exchange thresholds through the driver, which gets a row for each query (their number is
+checked).  Searches by series exchange none: each task finds the first threshold of a series in its own blocks.
 """
 
 from __future__ import annotations
 
+from concurrent.futures import ThreadPoolExecutor
 from dataclasses import dataclass, field, replace
 
 import numpy as np
 import pyarrow as pa
+import pyarrow.compute  # noqa: F401
 from pyspark import StorageLevel
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from ..functions import kernels as k
 from ..schemas import RAW
+from . import portions
 from .cascade import Cascade, exact
 from .queue import LocalQueue
 
 _RAW_NAMES = [c.split()[0] for c in RAW.split(", ")]
 _RAW_TYPES = [pa.string(), pa.string(), pa.int64(), pa.int64(), pa.float64(), pa.string(), pa.int64()]
-#: Queries that one search may broadcast.
-MOST_QUERIES = 10_000
+#: Queries that one search may broadcast, and series whose sizes it may.
+MOST_QUERIES, MOST_SIZES = 10_000, 100_000
 
 
 @dataclass
@@ -32,6 +38,7 @@ class SearchResult:
     method: str
     length: dict
     scope: str = "query"
+    held: list = field(default_factory=list)
 
     @property
     def matches(self) -> DataFrame:
@@ -45,6 +52,11 @@ class SearchResult:
         rows = self.raw.where("stage is not null").groupBy("query_id", "series_id", "portion", "stage").agg(F.sum("windows").alias("windows"))
         return rows.select(F.lit(self.method).alias("method"), "query_id", "series_id", "portion", "stage", "windows")
 
+    def release(self) -> None:
+        """Lets go of what the search keeps in memory between its jobs."""
+        for frame in self.held:
+            frame.unpersist()
+
 
 def closest(rows: DataFrame, scope: str = "query", *others: DataFrame) -> DataFrame:
     """The first of all rows in the order (distance, series_id, start), for each query or each query and series."""
@@ -55,13 +67,13 @@ def closest(rows: DataFrame, scope: str = "query", *others: DataFrame) -> DataFr
     return best.select("query_id", "m.series_id", "m.start", "m.distance")
 
 
-def plans_of(queries, cost: str = "abs", band=None, norm: str = "none") -> list[k.Plan]:
+def plans_of(queries, cost: str = "abs", band=None, norm: str = "none", program: str = "rows") -> list[k.Plan]:
     """Queries from a list of (id, values) or a frame (query_id, q) of checked size."""
     if isinstance(queries, DataFrame):
         queries = [(r.query_id, r.q) for r in queries.select("query_id", "q").orderBy("query_id").limit(MOST_QUERIES + 1).collect()]
     if len(queries) > MOST_QUERIES:
         raise ValueError(f"more than {MOST_QUERIES} queries: search them in groups")
-    return [k.prepare(i, q, cost, band, norm) for i, q in queries]
+    return [k.prepare(i, q, cost, band, norm, program) for i, q in queries]
 
 
 @dataclass(frozen=True)
@@ -74,11 +86,17 @@ class Scan:
     limits: dict = field(default_factory=dict)  # key -> threshold to start from
     scope: str = "query"
     share: bool = True  # whether blocks of one task share their threshold
-    everything: float | None = None  # emit every window up to this distance, and keep the threshold there
+    everything: dict | None = None  # key -> emit every window up to this distance, and keep the threshold there
     part: tuple | None = None  # windows (from, to) of each block
+    side: tuple | None = None  # (alpha, 0 or 1): the first alpha of a series' windows, or the others
+    drop_last: bool = False  # whether a series' last window stays out
     banned: tuple = ()  # (query, series, first start, last start) that must not match
+    resume: dict = field(default_factory=dict)  # (query, series, block) -> start from which to go on
     capacity: int = 0  # of the queue; 0: no queue
     reorder: bool = False  # refine lowest bounds first
+    seeds: int = 0  # exact distances for a first threshold
+    stride: int = 64  # windows from one to the next whose bound seeding looks at
+    prefetch: bool = False
 
     def key(self, query: str, series: str):
         return (query, series) if self.scope == "series" else query
@@ -91,7 +109,7 @@ class _Best:
         self.scan, self.found, self.limit = scan, {}, dict(scan.limits)
 
     def threshold(self, key) -> float:
-        return self.scan.everything if self.scan.everything is not None else self.limit.get(key, np.inf)
+        return self.scan.everything.get(key, -np.inf) if self.scan.everything is not None else self.limit.get(key, np.inf)
 
     def offer(self, key, series: str, start: np.ndarray, distance: np.ndarray) -> None:
         if not len(distance) or not np.isfinite(low := distance.min()):
@@ -103,47 +121,104 @@ class _Best:
 
 
 def _batch(rows: list[tuple]) -> pa.RecordBatch:
+    """A few rows: counts, and closest windows."""
     cols = list(zip(*rows, strict=True)) if rows else [()] * len(_RAW_NAMES)
     return pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(cols, _RAW_TYPES, strict=True)], names=_RAW_NAMES)
 
 
-def _blocks_of(batches):
-    for b in batches:
-        names = set(b.schema.names)
-        vals = b.column("vals")
+def _many(query: str, series: str, block: int, start: np.ndarray, distance: np.ndarray) -> pa.RecordBatch:
+    """Many windows of one query and block, from arrays."""
+    n = len(start)
+    cols = [pa.repeat(pa.scalar(query, pa.string()), n), pa.repeat(pa.scalar(series, pa.string()), n), pa.repeat(pa.scalar(block, pa.int64()), n), pa.array(start, pa.int64()), pa.array(distance, pa.float64()), pa.nulls(n, pa.string()), pa.nulls(n, pa.int64())]
+    return pa.RecordBatch.from_arrays(cols, names=_RAW_NAMES)
+
+
+@dataclass
+class _Block:
+    series: str
+    block: int
+    first: int
+    own: int
+    vals: np.ndarray
+    lo: int | None
+    hi: int | None
+    points: int | None
+
+
+_BLOCK_COLUMNS = ("series_id", "block_id", "first_pos", "n_own", "vals", "lo_start", "hi_start", "points")
+
+
+def _columns(blocks: DataFrame) -> DataFrame:
+    return blocks.select(*[c for c in _BLOCK_COLUMNS if c in blocks.columns])
+
+
+def _ahead(batches):
+    """The same batches, the next one being read while one is worked off."""
+    with ThreadPoolExecutor(1) as reader:
+        source = iter(batches)
+        coming = reader.submit(next, source, None)
+        while (now := coming.result()) is not None:
+            coming = reader.submit(next, source, None)
+            yield now
+
+
+def _blocks_of(batches, scan: Scan):
+    for b in _ahead(batches) if scan.prefetch else batches:
+        cols = {c: b.column(c) for c in b.schema.names}
         for i in range(b.num_rows):
-            lo = b.column("lo_start")[i].as_py() if "lo_start" in names else None
-            hi = b.column("hi_start")[i].as_py() if "hi_start" in names else None
-            yield b.column("series_id")[i].as_py(), b.column("block_id")[i].as_py(), b.column("first_pos")[i].as_py(), b.column("n_own")[i].as_py(), vals[i].values.to_numpy(zero_copy_only=False), lo, hi
+            more = [cols[c][i].as_py() if c in cols else None for c in ("lo_start", "hi_start", "points")]
+            yield _Block(cols["series_id"][i].as_py(), cols["block_id"][i].as_py(), cols["first_pos"][i].as_py(), cols["n_own"][i].as_py(), cols["vals"][i].values.to_numpy(zero_copy_only=False), *more)
 
 
-def _spans(scan: Scan, plan: k.Plan, windows: k.Windows, series: str, first: int, lo, hi):
+def _spans(scan: Scan, plan: k.Plan, windows: k.Windows, b: _Block):
     """Ranges of windows (from 0) of a block that take part."""
-    a, b = 0, windows.count
+    lo, hi = 0, windows.count
     if scan.part:
-        a, b = max(a, scan.part[0]), min(b, scan.part[1])
-    a = max(a, (lo - first) if lo is not None else 0)
-    b = min(b, (hi - first + 1) if hi is not None else b)
-    spans = [(a, b)] if a < b else []
+        lo, hi = max(lo, scan.part[0]), min(hi, scan.part[1])
+    lo = max(lo, (b.lo - b.first) if b.lo is not None else 0)
+    hi = min(hi, (b.hi - b.first + 1) if b.hi is not None else hi)
+    if scan.drop_last:
+        hi = min(hi, b.points - plan.n - b.first + 1)
+    if scan.side:
+        cut = int(np.floor(scan.side[0] * max(0, b.points - plan.n + 1)))  # the last start of the first side
+        lo, hi = (lo, min(hi, cut - b.first + 1)) if scan.side[1] == 0 else (max(lo, cut + 1 - b.first), hi)
+    lo = max(lo, scan.resume.get((plan.query_id, b.series, b.block), b.first) - b.first)
+    spans = [(lo, hi)] if lo < hi else []
     for query, of, x, y in scan.banned:
-        if query == plan.query_id and of == series:
-            x, y = x - first, y - first
+        if query == plan.query_id and of == b.series:
+            x, y = x - b.first, y - b.first
             spans = [s for u, v in spans for s in ((u, min(v, x)), (max(u, y + 1), v)) if s[0] < s[1]]
     return spans
 
 
+def _seeded(scan: Scan, plan: k.Plan, windows: k.Windows, spans) -> tuple[np.ndarray, np.ndarray]:
+    """Among every stride-th window, those with the lowest bounds, and their exact distances."""
+    at = np.concatenate([np.arange(a, b, scan.stride) for a, b in spans] or [np.zeros(0, np.int64)])
+    low, place = np.zeros(0), np.zeros(0, np.int64)
+    for c in range(0, len(at), scan.chunk):
+        got, lb, *_ = scan.cascade.run(windows, plan, 0, 0, np.inf, at[c : c + scan.chunk])
+        low, place = np.concatenate([low, lb]), np.concatenate([place, got])
+        keep = np.argsort(low, kind="stable")[: scan.seeds]
+        low, place = low[keep], place[keep]
+    return place, exact(windows, plan, place, None)
+
+
 def _scan(batches, scan: Scan):
     """Cascade, then exact distances, chunk by chunk; the threshold falls after each chunk."""
     best = _Best(scan)
-    for series, block, first, own, vals, lo, hi in _blocks_of(batches):
+    for block in _blocks_of(batches, scan):
         out = []
         for plan in scan.plans:
-            key = scan.key(plan.query_id, series)
+            key = scan.key(plan.query_id, block.series)
             if not scan.share:
                 best = _Best(scan)
-            windows = k.Windows.of(vals, plan.n, own, plan.norm)
+            windows = k.Windows.of(block.vals, plan.n, block.own, plan.norm)
             counts = dict.fromkeys([*scan.cascade.stages, "exact"], 0)
-            for a, b in _spans(scan, plan, windows, series, first, lo, hi):
+            spans = _spans(scan, plan, windows, block)
+            if scan.seeds and spans and not np.isfinite(best.threshold(key)):
+                at, d = _seeded(scan, plan, windows, spans)
+                best.offer(key, block.series, block.first + at, d)
+            for a, b in spans:
                 if scan.cascade.skips(windows, plan, best.threshold(key)):
                     counts["block"] = counts.get("block", 0) + b - a
                     continue
@@ -154,14 +229,14 @@ def _scan(batches, scan: Scan):
                         counts[stage] += n
                     counts["exact"] += len(at)
                     d = exact(windows, plan, at, limit, parts, by_query) if scan.cascade.stages else exact(windows, plan, at, limit)
-                    if scan.everything is not None:
-                        out += [(plan.query_id, series, block, first + int(s), float(x), None, None) for s, x in zip(at, d, strict=True) if x <= scan.everything]
-                    else:
-                        best.offer(key, series, first + at, d)
-            out += [(plan.query_id, series, block, None, None, stage, n) for stage, n in counts.items()]
+                    if scan.everything is None:
+                        best.offer(key, block.series, block.first + at, d)
+                    elif (near := d <= limit).any():
+                        yield _many(plan.query_id, block.series, block.block, block.first + at[near], d[near])
+            out += [(plan.query_id, block.series, block.block, None, None, stage, n) for stage, n in counts.items()]
             if key in best.found:
                 d, s, at = best.found[key]
-                out.append((plan.query_id, s, block, at, d, None, None))
+                out.append((plan.query_id, s, block.block, at, d, None, None))
         yield _batch(out)
 
 
@@ -171,38 +246,36 @@ def _queued(batches, scan: Scan):
 
     def refine(key) -> None:
         items = queues[key].drain()
-        plan, series, block = items[0][0], items[0][1], items[0][2]
-        count = tally.setdefault((plan.query_id, series, block), {})
+        count = tally.setdefault((items[0][0].query_id, items[0][1].series, items[0][1].block), {})
         count["flushes"] = count.get("flushes", 0) + 1
         if scan.reorder:
-            items.sort(key=lambda x: float(x[5].min()))
-        for plan, series, block, first, windows, lb, at, parts, by_query in items:
-            own = tally.setdefault((plan.query_id, series, block), {})
+            items.sort(key=lambda x: float(x[3].min()))
+        for plan, block, windows, lb, at, parts, by_query in items:
+            own = tally.setdefault((plan.query_id, block.series, block.block), {})
             limit = best.threshold(key)
             order = np.argsort(lb, kind="stable") if scan.reorder else np.arange(len(at))
             keep = order[lb[order] <= k.slack(limit)]  # the threshold may have fallen since they were queued
             own["requeue_pruned"] = own.get("requeue_pruned", 0) + len(at) - len(keep)
             own["exact"] = own.get("exact", 0) + len(keep)
-            best.offer(key, series, first + at[keep], exact(windows, plan, at[keep], limit, parts[keep], by_query[keep]))
+            best.offer(key, block.series, block.first + at[keep], exact(windows, plan, at[keep], limit, parts[keep], by_query[keep]))
 
-    for series, block, first, own, vals, lo, hi in _blocks_of(batches):
+    for block in _blocks_of(batches, scan):
         for plan in scan.plans:
-            key = scan.key(plan.query_id, series)
+            key = scan.key(plan.query_id, block.series)
             queue = queues.setdefault(key, LocalQueue(scan.capacity))
-            windows = k.Windows.of(vals, plan.n, own, plan.norm)
-            count = tally.setdefault((plan.query_id, series, block), dict.fromkeys([*scan.cascade.stages, "queued", "exact"], 0))
-            for a, b in _spans(scan, plan, windows, series, first, lo, hi):
+            windows = k.Windows.of(block.vals, plan.n, block.own, plan.norm)
+            count = tally.setdefault((plan.query_id, block.series, block.block), dict.fromkeys([*scan.cascade.stages, "queued", "exact"], 0))
+            for a, b in _spans(scan, plan, windows, block):
                 for c in range(a, b, scan.chunk):
                     at, lb, parts, by_query, stopped = scan.cascade.run(windows, plan, c, min(b, c + scan.chunk), best.threshold(key))
                     for stage, n in stopped.items():
                         count[stage] += n
                     count["queued"] += len(at)
                     while len(at):
-                        n = queue.size - sum(len(x[6]) for x in queue.items)
-                        queue.items.append((plan, series, block, first, windows, lb[:n], at[:n], parts[:n], by_query[:n]))
-                        at, lb, parts, by_query = at[n:], lb[n:], parts[n:], by_query[n:]
-                        if sum(len(x[6]) for x in queue.items) >= queue.size:
+                        n = queue.room()
+                        if queue.push((plan, block, windows, lb[:n], at[:n], parts[:n], by_query[:n]), min(n, len(at))):
                             refine(key)
+                        at, lb, parts, by_query = at[n:], lb[n:], parts[n:], by_query[n:]
     for key, queue in queues.items():
         if queue.items:
             refine(key)
@@ -212,274 +285,430 @@ def _queued(batches, scan: Scan):
     yield _batch(rows)
 
 
-def _run(blocks: DataFrame, scan: Scan, kernel=_scan) -> DataFrame:
+def _run(blocks: DataFrame, scan: Scan, kernel=_scan, profile=None) -> DataFrame:
     shared = blocks.sparkSession.sparkContext.broadcast(scan)
-    cols = [c for c in ("series_id", "block_id", "first_pos", "n_own", "vals", "lo_start", "hi_start") if c in blocks.columns]
-    return blocks.select(*cols).mapInArrow(lambda it: kernel(it, shared.value), RAW)
+    return _columns(blocks).mapInArrow(lambda it: kernel(it, shared.value), RAW, profile=profile)
 
 
-def _result(raw: DataFrame, method: str, scan: Scan) -> SearchResult:
-    return SearchResult(raw, method, {p.query_id: p.n for p in scan.plans}, scan.scope)
+def _result(raw: DataFrame, method: str, scan: Scan, held=()) -> SearchResult:
+    return SearchResult(raw, method, {p.query_id: p.n for p in scan.plans}, scan.scope, list(held))
 
 
 def _limits(raw: DataFrame, scan: Scan) -> dict:
-    """Best distances so far: a row for each query (or query and series) comes to the driver."""
-    rows = closest(raw.where("start is not null and distance < double('Infinity')"), scan.scope).collect()
-    return {scan.key(r.query_id, r.series_id): r.distance for r in rows}
+    """Best distances so far: a row for each query comes to the driver.  Series exchange none."""
+    if scan.scope == "series":
+        return {}
+    rows = closest(raw.where("start is not null and distance < double('Infinity')")).collect()
+    return {r.query_id: r.distance for r in rows}
+
+
+def _lower(known: dict, more: dict) -> dict:
+    return {key: min(known.get(key, np.inf), more.get(key, np.inf)) for key in {*known, *more}}
+
+
+def sized(blocks: DataFrame) -> DataFrame:
+    """Adds the number of points of each block's series; the sizes are broadcast if they are few enough."""
+    sizes = blocks.groupBy("series_id").agg(F.max(F.col("first_pos") + F.col("n_own") - 1).alias("points"))
+    few = sizes.limit(MOST_SIZES + 1).count() <= MOST_SIZES
+    return blocks.join(F.broadcast(sizes) if few else sizes, "series_id")
 
 
 def limited(blocks: DataFrame, lo=None, hi=None) -> DataFrame:
-    """Restricts the starts of windows by expressions over the series' number of points, ``points``."""
-    sizes = blocks.groupBy("series_id").agg(F.max(F.col("first_pos") + F.size("vals") - 1).alias("points"))
-    out = blocks.join(sizes, "series_id")
+    """Restricts the starts of windows by expressions, which may use the series' number of points, ``points``."""
+    out = sized(blocks)
     if lo is not None:
         out = out.withColumn("lo_start", lo.cast("long"))
     if hi is not None:
         out = out.withColumn("hi_start", hi.cast("long"))
-    return out.drop("points")
+    return out
 
 
-def exhaustive(blocks: DataFrame, queries, *, cost="abs", band=None, norm="none", scope="query", last_window="keep", chunk=2400) -> SearchResult:
-    """The exact distance of every window."""
-    plans = plans_of(queries, cost, band, norm)
-    scan = Scan(plans, Cascade(()), chunk, scope=scope)
-    if last_window == "drop":
-        blocks = limited(blocks, hi=F.col("points") - max(p.n for p in plans))
-    return _result(_run(blocks, scan), "exhaustive", scan)
+def exhaustive(blocks: DataFrame, queries, *, scope="query", last_window="keep", chunk=2400, **profile) -> SearchResult:
+    """The exact distance of every window; last_window='drop' leaves out each query's last one."""
+    scan = Scan(plans_of(queries, **profile), Cascade(()), chunk, scope=scope, drop_last=last_window == "drop")
+    return _result(_run(sized(blocks) if scan.drop_last else blocks, scan), "exhaustive", scan)
 
 
-def serial(blocks: DataFrame, queries, *, cost="abs", band=None, norm="none", cascade=Cascade(), chunk=1, scope="query") -> SearchResult:
+def serial(blocks: DataFrame, queries, *, cascade=Cascade(), chunk=1, scope="query", **profile) -> SearchResult:
     """One ordered pass over each series with one threshold: the baseline, in one task for each series."""
-    scan = Scan(plans_of(queries, cost, band, norm), cascade, chunk, scope=scope)
+    scan = Scan(plans_of(queries, **profile), cascade, chunk, scope=scope)
     shared = blocks.sparkSession.sparkContext.broadcast(scan)
 
     def run(table):
         ordered = table.sort_by("block_id").combine_chunks()
         return pa.Table.from_batches(list(_scan(ordered.to_batches(), shared.value)))
 
-    cols = [c for c in ("series_id", "block_id", "first_pos", "n_own", "vals", "lo_start", "hi_start") if c in blocks.columns]
-    return _result(blocks.select(*cols).groupBy("series_id").applyInArrow(run, RAW), "serial", scan)
+    return _result(_columns(blocks).groupBy("series_id").applyInArrow(run, RAW), "serial", scan)
+
+
+def _by_planner(blocks: DataFrame, plans: list):
+    """The planner's choice from the number of points and blocks, which a scan of two columns gives."""
+    from ..plans import planner
 
+    points, count = blocks.agg(F.coalesce(F.sum("n_own"), F.lit(0)), F.count("*")).first()
+    cores = blocks.sparkSession.sparkContext.defaultParallelism
+    return planner.choose(points, max((p.n for p in plans), default=1), len(plans), cores, 1 << 30, 0.0, blocks=count)
 
-def portioned(blocks: DataFrame, queries, *, cost="abs", band=None, norm="none", bsf="seeded", seeds=4, round_size=4096, cascade=Cascade(), chunk=2400, scope="query", limits=None, prefetch=True) -> SearchResult:
-    """All blocks in parallel.  ``bsf``: private (none shared), shared (within a task), seeded (each block's
-    likeliest windows first, then one broadcast), or rounds (a broadcast after each round_size windows).
 
-    ``prefetch`` names what the scan does anyway: the next rows are read while these are worked off.
+def portioned(blocks: DataFrame, queries, *, bsf=None, seeds=4, round_size=4096, wave_blocks=None, cascade=Cascade(), chunk=2400, scope="query", limits=None, prefetch=False, resources=None, **profile) -> SearchResult:
+    """All blocks in parallel.  ``bsf`` says who shares thresholds: private (nobody), shared (blocks of a task), seeded (a
+    broadcast of the best of a sample first), waves (a broadcast after each ``wave_blocks`` blocks of a series; each block is read
+    once), or rounds (a broadcast after each round_size windows of all blocks, which are read again for each); the planner chooses if it
+    is None.
+
+    ``prefetch`` reads the next blocks while some are worked off; ``resources`` is a profile of executors to run on.
     """
-    scan = Scan(plans_of(queries, cost, band, norm), cascade, chunk, dict(limits or {}), scope, share=bsf != "private" and bsf != "rounds")
+    scan = Scan(plans_of(queries, **profile), cascade, chunk, dict(limits or {}), scope, share=bsf not in ("private", "rounds"), prefetch=prefetch)
+    if bsf is None:
+        bsf = _by_planner(blocks, scan.plans).bsf
     if bsf == "seeded":
-        return _result(_run(blocks, replace(scan, limits=_seed(blocks, scan, seeds))), "portioned_seeded", scan)
-    if bsf != "rounds":
-        return _result(_run(blocks, scan), f"portioned_{bsf}", scan)
-    longest = blocks.agg(F.max("n_own")).first()[0] or 0
-    raw, known = None, dict(scan.limits)
-    for a in range(0, longest, round_size):
-        got = _run(blocks, replace(scan, limits=known, part=(a, a + round_size))).persist(StorageLevel.MEMORY_AND_DISK)
-        for key, d in _limits(got, scan).items():
-            known[key] = min(d, known.get(key, np.inf))
-        raw = got if raw is None else raw.unionByName(got)
-    return _result(raw if raw is not None else _run(blocks, scan), "portioned_rounds", scan)
+        # by series, each task makes its own first threshold
+        now = replace(scan, seeds=seeds) if scope == "series" else replace(scan, limits=_lower(scan.limits, _seed(blocks, scan, seeds)))
+        return _result(_run(blocks, now, profile=resources), "portioned_seeded", scan)
+    if bsf not in ("rounds", "waves"):
+        return _result(_run(blocks, scan, profile=resources), f"portioned_{bsf}", scan)
+    if bsf == "rounds":
+        longest = blocks.agg(F.max("n_own")).first()[0] or 0
+        steps = [(blocks, replace(scan, part=(a, a + round_size))) for a in range(0, longest, round_size)]
+    else:
+        steps = [(wave, scan) for wave in _waves(blocks, wave_blocks)]
+    held, known = [], dict(scan.limits)
+    for frame, own in steps:
+        held.append(_run(frame, replace(own, limits=known)).persist(StorageLevel.MEMORY_AND_DISK))
+        known = _lower(known, _limits(held[-1], scan))
+    raw = held[0] if held else _run(blocks, scan)
+    for more in held[1:]:
+        raw = raw.unionByName(more)
+    return _result(raw, f"portioned_{bsf}", scan, held)
+
+
+def _waves(blocks: DataFrame, wave_blocks: int | None) -> list[DataFrame]:
+    """Blocks in ranges of block ids, by default four for each core at a time.  Stored blocks are sorted by id, so each is read once."""
+    last = blocks.agg(F.max("block_id")).first()[0]
+    if last is None:
+        return []
+    size = wave_blocks or 4 * blocks.sparkSession.sparkContext.defaultParallelism
+    return [blocks.where(F.col("block_id").between(a, a + size - 1)) for a in range(0, last + 1, size)]
+
+
+def native(blocks: DataFrame, queries, *, workers: int, lanes: int = 240, resources=None, **options) -> SearchResult:
+    """The portioned search as it runs on the other processor alone: its number of workers, each with ``lanes`` windows at a time.
+
+    ``resources`` is the profile of that processor's executors where the cluster manager has one.
+    """
+    got = portioned(blocks.repartition(workers, "series_id", "block_id"), queries, chunk=lanes, resources=resources, **options)
+    return replace(got, method="native")
 
 
 def _seed_kernel(batches, scan: Scan):
-    for series, block, first, own, vals, lo, hi in _blocks_of(batches):
+    for block in _blocks_of(batches, scan):
         out = []
         for plan in scan.plans:
-            windows = k.Windows.of(vals, plan.n, own, plan.norm)
-            for a, b in _spans(scan, plan, windows, series, first, lo, hi):
-                low, place = np.zeros(0), np.zeros(0, np.int64)
-                for c in range(a, b, scan.chunk):
-                    at, lb, *_ = scan.cascade.run(windows, plan, c, min(b, c + scan.chunk), np.inf)
-                    low, place = np.concatenate([low, lb]), np.concatenate([place, at])
-                    keep = np.argsort(low, kind="stable")[: scan.capacity]
-                    low, place = low[keep], place[keep]
-                d = exact(windows, plan, place, None)
+            windows = k.Windows.of(block.vals, plan.n, block.own, plan.norm)
+            if spans := _spans(scan, plan, windows, block):
+                place, d = _seeded(scan, plan, windows, spans)
                 i = int(np.lexsort((place, d))[0])
-                out.append((plan.query_id, series, block, first + int(place[i]), float(d[i]), None, None))
+                out.append((plan.query_id, block.series, block.block, block.first + int(place[i]), float(d[i]), None, None))
         yield _batch(out)
 
 
-def _seed(blocks: DataFrame, scan: Scan, seeds: int, share: float = 1.0) -> dict:
-    """Thresholds from the exact distances of each (sampled) block's ``seeds`` lowest-bound windows."""
-    some = blocks.sample(share, seed=1) if share < 1 else blocks
-    return _limits(_run(some, replace(scan, capacity=seeds), _seed_kernel), scan)
+def _seed(blocks: DataFrame, scan: Scan, seeds: int) -> dict:
+    """Thresholds from the exact distances of a few windows of each block: the lowest bounds of every stride-th."""
+    return _limits(_run(blocks, replace(scan, seeds=seeds), _seed_kernel), scan)
 
 
-def split(blocks: DataFrame, queries, alpha: float, *, cost="abs", band=None, norm="none", cascade=Cascade(), chunk=2400, bsf="private", scope="query", transfer_points: int | None = None) -> SearchResult:
+def split(blocks: DataFrame, queries, alpha: float, *, cascade=Cascade(), chunk=2400, bsf="private", scope="query", transfer_points: int | None = None, **profile) -> SearchResult:
     """The first alpha of each series' windows on one side and the rest on the other; thresholds meet at the ends only.
 
-    ``transfer_points`` sets the windows handed to the kernel at a time.
+    With ``transfer_points``, the first side's blocks are cut to pieces of so many points, which move to that side's
+    tasks one by one; ``stats`` then counts the points that were sent, overlaps included.
     """
-    plans = plans_of(queries, cost, band, norm)
-    n = max((p.n for p in plans), default=1)
-    cut = F.floor(F.lit(alpha) * F.greatest(F.lit(0), F.col("points") - n + 1))
-    sides = []
-    for lo, hi in ((None, cut), (cut + 1, None)):
-        if (hi is not None and alpha > 0) or (lo is not None and alpha < 1):
-            sides.append(portioned(limited(blocks, lo, hi), queries, cost=cost, band=band, norm=norm, bsf=bsf, cascade=cascade, chunk=transfer_points or chunk, scope=scope).raw)
-    raw = sides[0] if len(sides) == 1 else sides[0].unionByName(sides[1])
-    return SearchResult(raw, "split", {p.query_id: p.n for p in plans}, scope)
+    scan = Scan(plans_of(queries, **profile), cascade, chunk, scope=scope, share=bsf != "private")
+    longest = max((p.n for p in scan.plans), default=1)
+    every, sides = sized(blocks), []
+    if alpha > 0:
+        own = every.where(F.col("first_pos") <= alpha * F.col("points"))
+        if transfer_points:
+            own = portions.recut(own, transfer_points, longest - 1).repartition("series_id", "block_id")
+            sent = own.select(F.lit("").alias("query_id"), "series_id", F.col("block_id").alias("portion"), F.lit(None).cast("long").alias("start"), F.lit(None).cast("double").alias("distance"), F.lit("sent").alias("stage"), F.size("vals").cast("long").alias("windows"))
+            sides.append(sent)
+        sides.append(_run(own, replace(scan, side=(alpha, 0))))
+    if alpha < 1:
+        own = every.where(F.col("first_pos") + F.col("n_own") > alpha * (F.col("points") - longest + 1))
+        sides.append(_run(own, replace(scan, side=(alpha, 1))))
+    raw = sides[0]
+    for more in sides[1:]:
+        raw = raw.unionByName(more)
+    return _result(raw, "split", scan)
 
 
 # ---- prune, queue, refine ----------------------------------------------------------------------
 
 _PRUNED = RAW + ", first_pos bigint, lb double, contrib array<double>, by_query boolean, points array<double>"
 _PRUNED_TYPES = [*_RAW_TYPES, pa.int64(), pa.float64(), pa.list_(pa.float64()), pa.bool_(), pa.list_(pa.float64())]
+_PRUNED_NAMES = [c.split()[0] for c in _PRUNED.split(", ")]
+
+
+def _lists(rows: np.ndarray | None, n: int) -> pa.Array:
+    """Rows of a matrix as lists, without a Python object for each."""
+    if rows is None:
+        return pa.nulls(n, pa.list_(pa.float64()))
+    return pa.ListArray.from_arrays(pa.array(np.arange(n + 1) * rows.shape[1], pa.int32()), pa.array(np.ascontiguousarray(rows).ravel(), pa.float64()))
 
 
 def _prune(batches, scan: Scan, payload: str, most: int, on_full: str):
-    """Candidates of a task up to ``most``; with on_full='inline' the others are refined here (pruner's last resort)."""
-    best, sent = _Best(scan), 0
-    for series, block, first, own, vals, lo, hi in _blocks_of(batches):
+    """Candidates of a task.  Once ``most`` are queued, the pruner refines the others itself (inline), stops and says where to go on
+    (wait), or queues on (spill)."""
+    best, queue = _Best(scan), LocalQueue(most)
+    for block in _blocks_of(batches, scan):
         rows = []
         for plan in scan.plans:
-            key = scan.key(plan.query_id, series)
-            windows = k.Windows.of(vals, plan.n, own, plan.norm)
-            counts = dict.fromkeys([*scan.cascade.stages, "queued", "inline", "exact"], 0)
-            for a, b in _spans(scan, plan, windows, series, first, lo, hi):
+            key = scan.key(plan.query_id, block.series)
+            windows = k.Windows.of(block.vals, plan.n, block.own, plan.norm)
+            counts = dict.fromkeys([*scan.cascade.stages, "queued", "exact"], 0)
+            for a, b in _spans(scan, plan, windows, block):
                 for c in range(a, b, scan.chunk):
+                    if on_full == "wait" and not queue.room():
+                        rows.append((plan.query_id, block.series, block.block, block.first + c, None, "resume", 0))
+                        break
                     limit = best.threshold(key)
                     at, lb, parts, by_query, stopped = scan.cascade.run(windows, plan, c, min(b, c + scan.chunk), limit)
                     for stage, n in stopped.items():
                         counts[stage] += n
-                    room = len(at) if on_full != "inline" else max(0, min(len(at), most - sent))
-                    sent += room
-                    counts["queued"] += room
-                    for i in range(room):
-                        points = vals[at[i] : at[i] + plan.n].tolist() if payload == "points" else None
-                        rows.append((plan.query_id, series, block, int(first + at[i]), None, None, None, first, float(lb[i]), None if payload == "ref" else parts[i].tolist(), bool(by_query[i]), points))
-                    if room < len(at):
-                        counts["inline"] += len(at) - room
-                        counts["exact"] += len(at) - room
-                        best.offer(key, series, first + at[room:], exact(windows, plan, at[room:], limit, parts[room:], by_query[room:]))
-            rows += [(plan.query_id, series, block, None, None, stage, n, None, None, None, None, None) for stage, n in counts.items()]
+                    n = min(len(at), queue.room()) if on_full == "inline" else len(at)
+                    queue.push(None, n)
+                    counts["queued"] += n
+                    if n:
+                        points = windows.raw(at[:n]) if payload == "points" else None
+                        plain = _many(plan.query_id, block.series, block.block, block.first + at[:n], np.zeros(n)).columns
+                        plain[4] = pa.nulls(n, pa.float64())
+                        more = [pa.repeat(pa.scalar(block.first, pa.int64()), n), pa.array(lb[:n]), _lists(None if payload == "ref" else parts[:n], n), pa.array(by_query[:n]), _lists(points, n)]
+                        yield pa.RecordBatch.from_arrays([*plain, *more], names=_PRUNED_NAMES)
+                    if n < len(at):
+                        counts["inline"] = counts.get("inline", 0) + len(at) - n
+                        counts["exact"] += len(at) - n
+                        best.offer(key, block.series, block.first + at[n:], exact(windows, plan, at[n:], limit, parts[n:], by_query[n:]))
+            rows += [(plan.query_id, block.series, block.block, None, None, stage, n) for stage, n in counts.items()]
             if key in best.found:
                 d, s, at = best.found[key]
-                rows.append((plan.query_id, s, block, at, d, None, None, None, None, None, None, None))
-        cols = list(zip(*rows, strict=True)) if rows else [()] * len(_PRUNED_TYPES)
-        yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(cols, _PRUNED_TYPES, strict=True)], names=[c.split()[0] for c in _PRUNED.split(", ")])
+                rows.append((plan.query_id, s, block.block, at, d, None, None))
+        plain = _batch(rows)
+        yield pa.RecordBatch.from_arrays([*plain.columns, *(pa.nulls(len(rows), t) for t in _PRUNED_TYPES[len(_RAW_TYPES) :])], names=_PRUNED_NAMES)
 
 
-def _refine(batches, scan: Scan, payload: str):
-    """Exact distances of candidates, lowest bound first; ends a group at the first bound over the threshold."""
-    best = _Best(scan)
-    by_id = {p.query_id: p for p in scan.plans}
-    for b in batches:
-        rows = []
-        for i in range(b.num_rows):
-            plan, series = by_id[b.column("query_id")[i].as_py()], b.column("series_id")[i].as_py()
-            key = scan.key(plan.query_id, series)
-            block = b.column("portion")[i].as_py()
-            c = sorted(b.column("cands")[i].as_py(), key=lambda x: (x["lb"], x["start"]))
-            done = pruned = 0
-            for j in range(0, len(c), max(1, scan.capacity)):
-                part = c[j : j + max(1, scan.capacity)]
-                limit = best.threshold(key)
-                live = [x for x in part if x["lb"] <= k.slack(limit)]
-                pruned, done = pruned + len(part) - len(live), done + len(live)
-                if not live:
-                    continue
-                at = np.array([x["start"] for x in live])
-                if payload == "points":
-                    vals = np.array([x["points"] for x in live])
-                    w = k.zscore(vals) if plan.norm == "z" else vals
-                    parts = np.array([x["contrib"] for x in live])
-                    side = np.array([x["by_query"] for x in live])
-                    d = np.full(len(live), np.inf)
-                    for rows_at, name in ((np.flatnonzero(~side), "window"), (np.flatnonzero(side), "query")):
-                        if len(rows_at):
-                            d[rows_at] = k.warp_batch(w[rows_at], plan.q, plan.cost, plan.band, limit if np.isfinite(limit) else None, parts[rows_at], name)
-                else:
-                    vals = b.column("vals")[i].values.to_numpy(zero_copy_only=False)
-                    first = b.column("first_pos")[i].as_py()
-                    windows = k.Windows.of(vals, plan.n, len(vals), plan.norm)
-                    parts = None if payload == "ref" else np.array([x["contrib"] for x in live])
-                    d = exact(windows, plan, at - first, limit, parts, None if parts is None else np.array([x["by_query"] for x in live]))
-                best.offer(key, series, at, d)
-            rows += [(plan.query_id, series, block, None, None, "requeue_pruned", pruned), (plan.query_id, series, block, None, None, "exact", done)]
-            if key in best.found:
-                d, s, at = best.found[key]
-                rows.append((plan.query_id, s, block, at, d, None, None))
-        yield _batch(rows)
+def _matrix(col: pa.Array) -> np.ndarray | None:
+    """A column of lists of equal length as a matrix; None if they are null."""
+    return None if col.null_count else col.flatten().to_numpy(zero_copy_only=False).reshape(len(col), -1)
 
 
-def queued(blocks: DataFrame, queries, *, cost="abs", band=None, norm="none", capacity=2400, cascade=Cascade(), chunk=2400, refine="fused", payload="contrib", on_full="inline", max_candidates=1 << 20, queue_order="arrival", refiners=8, seeds=4, scope="query", limits=None) -> SearchResult:
+def _refined(best: _Best, scan: Scan, plan: k.Plan, series: str, rows: pa.RecordBatch, distances) -> tuple[int, int]:
+    """Works off candidates of one query and series, lowest bound first; how many fell to the threshold, and how many were computed.
+
+    ``distances`` gives the exact distances of chosen rows under a limit.
+    """
+    key = scan.key(plan.query_id, series)
+    lb, start = rows.column("lb").to_numpy(), rows.column("start").to_numpy()
+    order, done = np.argsort(lb, kind="stable"), 0
+    for a in range(0, len(order), max(1, scan.capacity)):
+        part = order[a : a + max(1, scan.capacity)]
+        limit = best.threshold(key)
+        part = part[lb[part] <= k.slack(limit)]
+        if not len(part):
+            break  # all later bounds are higher
+        done += len(part)
+        best.offer(key, series, start[part], distances(part, limit))
+    return len(order) - done, done
+
+
+def _refine_points(batches, scan: Scan):
+    """Exact distances of candidates that bring their points."""
+    best, by_id, tally = _Best(scan), {p.query_id: p for p in scan.plans}, {}
+    for batch in batches:
+        if not batch.num_rows:
+            continue
+        query, series = batch.column("query_id").dictionary_encode(), batch.column("series_id").dictionary_encode()
+        code = query.indices.to_numpy().astype(np.int64) * len(series.dictionary) + series.indices.to_numpy()
+        for c in np.unique(code).tolist():
+            plan, name = by_id[query.dictionary[c // len(series.dictionary)].as_py()], series.dictionary[c % len(series.dictionary)].as_py()
+            rows = batch.take(pa.array(np.flatnonzero(code == c)))
+            points, parts, side = _matrix(rows.column("points")), _matrix(rows.column("contrib")), rows.column("by_query").to_numpy(zero_copy_only=False)
+            w = k.zscore(points) if plan.norm == "z" else points
+
+            def distances(at, limit, w=w, parts=parts, side=side, plan=plan):
+                d = np.full(len(at), np.inf)
+                for own, name in ((np.flatnonzero(~side[at]), "window"), (np.flatnonzero(side[at]), "query")):
+                    if len(own):
+                        d[own] = k.warp_batch(w[at[own]], plan.q, plan.cost, plan.band, limit if np.isfinite(limit) else None, parts[at[own]], name)
+                return d
+
+            pruned, done = _refined(best, scan, plan, name, rows, distances)
+            old = tally.get((plan.query_id, name), (0, 0))
+            tally[plan.query_id, name] = (old[0] + pruned, old[1] + done)
+    yield _refined_rows(best, scan, tally)
+
+
+def _refined_rows(best: _Best, scan: Scan, tally: dict) -> pa.RecordBatch:
+    rows = [(q, s, -1, None, None, stage, n) for (q, s), both in tally.items() for stage, n in zip(("requeue_pruned", "exact"), both, strict=True)]
+    rows += [(key[0] if scan.scope == "series" else key, series, -1, at, d, None, None) for key, (d, series, at) in best.found.items()]
+    return _batch(rows)
+
+
+def _refine_block(scan: Scan, candidates: pa.Table, block: pa.Table) -> pa.Table:
+    """Exact distances of one block's candidates, whose windows are taken from the block."""
+    best, tally = _Best(scan), {}
+    if not len(candidates) or not len(block):
+        return pa.Table.from_batches([_batch([])])
+    vals, first = block.column("vals")[0].values.to_numpy(zero_copy_only=False), block.column("first_pos")[0].as_py()
+    rows = pa.concat_batches(candidates.to_batches())
+    name, ids = rows.column("series_id")[0].as_py(), rows.column("query_id")
+    for plan in scan.plans:
+        own = rows.filter(pa.compute.equal(ids, plan.query_id))
+        if own.num_rows:
+            windows = k.Windows.of(vals, plan.n, len(vals), plan.norm)
+            at, parts, side = own.column("start").to_numpy() - first, _matrix(own.column("contrib")), own.column("by_query").to_numpy(zero_copy_only=False)
+            tally[plan.query_id, name] = _refined(best, scan, plan, name, own, lambda i, limit: exact(windows, plan, at[i], limit, None if parts is None else parts[i], None if parts is None else side[i]))  # noqa: B023
+    return pa.Table.from_batches([_refined_rows(best, scan, tally)])
+
+
+def queued(blocks: DataFrame, queries, *, capacity=2400, cascade=Cascade(), chunk=2400, refine: str | None = "fused", payload="points", on_full="inline", max_candidates=1 << 20, queue_order="arrival", refiners=8, seeds=4, wave_blocks=None, busy=None, scope="query", limits=None, **profile) -> SearchResult:
     """Pruning fills a bounded queue; full queues are refined as batches; the closer of both sides wins.
 
-    fused: the pruning task refines its own queue.  exchange: candidates (start and the bound's parts, not the
-    points) move to ``refiners`` tasks; a task with more than ``max_candidates`` refines the others itself
-    (on_full='inline'), or keeps none back ('wait', 'spill': Spark stores what doesn't fit).  Bounds are seeded first, and the lowest
-    bounds of all are refined before the rest, which is filtered by the threshold that they gave.
+    fused: the pruning task refines its own queue.  exchange: two sides work at the same time.  The pruning side takes the blocks
+    wave by wave (``wave_blocks`` block ids of a series) and hands each wave's candidates over as one batch; the refining side, ``refiners``
+    tasks, works a batch off while the next wave is pruned under the threshold known by then.  A wave may queue ``max_candidates`` a task.
+    Where a queue is full, or a batch is ready while the refining side is still busy with the one before, ``on_full`` decides:
+    the pruning side computes these candidates itself (inline), stops until the other side is free (wait), or goes on and leaves
+    them in storage for one later batch (spill).  ``busy`` (a function of the number of the wave) takes the place of looking at the other
+    side, for tests.  ``payload``: candidates bring their points and the bound's parts (points), or are looked up in their
+    block, with the parts (contrib) or without (ref).  refine=None lets the planner choose.
     """
-    scan = Scan(plans_of(queries, cost, band, norm), cascade, chunk, dict(limits or {}), scope, capacity=capacity, reorder=queue_order == "lb")
+    scan = Scan(plans_of(queries, **profile), cascade, chunk, dict(limits or {}), scope, capacity=capacity, reorder=queue_order == "lb")
+    if refine is None:
+        refine = _by_planner(blocks, scan.plans).refine
     if refine == "fused":
         return _result(_run(blocks, scan, _queued), "queued_fused", scan)
-    if seeds and not scan.limits:
-        scan = replace(scan, limits=_seed(blocks, scan, seeds))
-    shared = blocks.sparkSession.sparkContext.broadcast(scan)
-    cols = [c for c in ("series_id", "block_id", "first_pos", "n_own", "vals", "lo_start", "hi_start") if c in blocks.columns]
-    pruned = blocks.select(*cols).mapInArrow(lambda it: _prune(it, shared.value, payload, max_candidates, on_full), _PRUNED).persist(StorageLevel.MEMORY_AND_DISK)
-    raw = pruned.where("lb is null").select(*_RAW_NAMES)
-    cands = pruned.where("lb is not null").select("query_id", "series_id", "portion", "start", "lb", "contrib", "by_query", "points")
-    known = dict(scan.limits)
-    for key, d in _limits(raw, scan).items():
-        known[key] = min(d, known.get(key, np.inf))
-
-    def refined(rows: DataFrame, limits: dict) -> DataFrame:
-        now = blocks.sparkSession.sparkContext.broadcast(replace(scan, limits=limits))
-        # a block's candidates in several groups, so that a block with many isn't one task's work
-        groups = rows.groupBy("query_id", "series_id", "portion", F.pmod(F.xxhash64("start"), F.lit(refiners)).alias("_salt")).agg(F.collect_list(F.struct("start", "lb", "contrib", "by_query", "points")).alias("cands"))
-        if payload != "points":
-            groups = groups.join(blocks.select("series_id", F.col("block_id").alias("portion"), "first_pos", "vals"), ["series_id", "portion"])
-        return groups.drop("_salt").mapInArrow(lambda it: _refine(it, now.value, payload), RAW)
-
-    keys = ["query_id", "series_id"] if scope == "series" else ["query_id"]
-    ranked = cands.withColumn("_n", F.row_number().over(Window.partitionBy(*keys).orderBy("lb", "series_id", "start")))
-    low = refined(ranked.where(F.col("_n") <= capacity).drop("_n"), known).persist(StorageLevel.MEMORY_AND_DISK)
-    for key, d in _limits(low, scan).items():
-        known[key] = min(d, known.get(key, np.inf))
-    high = refined(ranked.where(F.col("_n") > capacity).drop("_n"), known)
-    out = raw.unionByName(low).unionByName(high)
-    return _result(out, "queued_exchange", scan)
+    known = dict(scan.limits) if scan.limits or not seeds else _seed(blocks, scan, seeds)
+    context, held, raws = blocks.sparkSession.sparkContext, [], []
+    later: list[DataFrame] = []  # batches in storage
+
+    def refined(batch: DataFrame, limits: dict) -> DataFrame:
+        now = context.broadcast(replace(scan, limits=limits))
+        if payload == "points":
+            got = batch.repartition(refiners).mapInArrow(lambda it: _refine_points(it, now.value), RAW)
+        else:
+            keys = ["series_id", "portion"]
+            # only blocks with candidates move
+            own = _columns(blocks).withColumnRenamed("block_id", "portion").join(batch.select(*keys).distinct(), keys, "left_semi")
+            left, right = batch.repartition(refiners, *keys), own.repartition(refiners, *keys)
+            got = left.groupBy(*keys).cogroup(right.groupBy(*keys)).applyInArrow(lambda c, b: _refine_block(now.value, c, b), RAW)
+        return got.persist(StorageLevel.MEMORY_AND_DISK)
+
+    def work(batch: DataFrame, limits: dict) -> dict:
+        got = refined(batch, limits)
+        held.append(got)
+        raws.append(got)
+        got.count()  # by series, no threshold comes back
+        return _limits(got, scan)
+
+    notes: list[tuple] = []
+
+    def note(stage: str) -> None:
+        notes.extend((p.query_id, None, wave, None, None, stage, 1) for p in scan.plans)
+
+    todo, wave, running = [(f, {}) for f in _waves(blocks, wave_blocks)], 0, None
+    with ThreadPoolExecutor(1) as other_side:
+        while todo:
+            frame, resume = todo.pop(0)
+            shared = context.broadcast(replace(scan, limits=known, resume=resume))
+            pruned = _columns(frame).mapInArrow(lambda it, s=shared: _prune(it, s.value, payload, max_candidates, on_full), _PRUNED).persist(StorageLevel.MEMORY_AND_DISK)
+            held.append(pruned)
+            raws.append(pruned.where("lb is null and stage is distinct from 'resume'").select(*_RAW_NAMES))
+            known = _lower(known, _limits(raws[-1], scan))
+            batch = pruned.where("lb is not null").select("query_id", "series_id", "portion", "start", "lb", "contrib", "by_query", "points")
+            if on_full == "wait":
+                stops = {(r.query_id, r.series_id, r.portion): r.start for r in pruned.where("stage = 'resume'").collect()}  # of one wave's blocks
+                if stops:
+                    ids = sorted({b for _, _, b in stops})
+                    # what wasn't stopped is done: it goes on after its last window
+                    every = {(p.query_id, s, b): stops.get((p.query_id, s, b), np.iinfo(np.int64).max // 2) for p in scan.plans for _, s, b in stops}
+                    todo.insert(0, (frame.where(F.col("block_id").isin(ids)).join(_pairs_frame(blocks, stops), ["series_id", "block_id"], "left_semi"), every))
+            is_busy = running is not None and (busy(wave) if busy else not running.done())
+            if batch.limit(1).count():
+                if is_busy and on_full == "inline":
+                    note("inline_batches")
+                    known = _lower(known, work(batch, known))
+                elif is_busy and on_full == "spill":
+                    note("spilled_batches")
+                    later.append(batch)
+                else:
+                    if running is not None:
+                        if is_busy:
+                            note("waits")
+                        known = _lower(known, running.result())
+                    note("flushes")
+                    while later:
+                        batch = batch.unionByName(later.pop())
+                    running = other_side.submit(work, batch, dict(known))
+            wave += 1
+        if running is not None:
+            known = _lower(known, running.result())
+        if later:
+            note("flushes")
+            batch = later.pop()
+            while later:
+                batch = batch.unionByName(later.pop())
+            work(batch, known)
+    raws.append(blocks.sparkSession.createDataFrame(notes, RAW))
+    raw = raws[0]
+    for more in raws[1:]:
+        raw = raw.unionByName(more)
+    return _result(raw, "queued_exchange", scan, held)
+
+
+def _pairs_frame(blocks: DataFrame, stops: dict) -> DataFrame:
+    return blocks.sparkSession.createDataFrame(sorted({(s, b) for _, s, b in stops}), "series_id string, block_id long")
+
+
+def best(blocks: DataFrame, queries, **options) -> SearchResult:
+    """The search that the planner takes for these sizes."""
+    choice = _by_planner(blocks, plans_of(queries, **{o: v for o, v in options.items() if o in ("cost", "band", "norm", "program")}))
+    return queued(blocks, queries, refine=choice.refine, capacity=choice.queue, **options)
 
 
 # ---- beyond the single best match --------------------------------------------------------------
 
 
-def within(blocks: DataFrame, queries, eps: float, *, cost="abs", band=None, norm="none", cascade=Cascade(), chunk=2400) -> DataFrame:
-    """Every window at distance eps or less: query_id, series_id, start, length, distance."""
-    scan = Scan(plans_of(queries, cost, band, norm), cascade, chunk, everything=float(eps))
-    n = {p.query_id: p.n for p in scan.plans}
-    length = F.create_map(*[F.lit(x) for kv in n.items() for x in kv])
+def _everything(blocks: DataFrame, plans: list, limits: dict, cascade=Cascade(), chunk=2400) -> DataFrame:
+    scan = Scan(plans, cascade, chunk, everything=limits)
+    length = F.create_map(*[F.lit(x) for p in plans for x in (p.query_id, p.n)]) if plans else F.lit(None).cast("map<string,int>")
     return _run(blocks, scan).where("start is not null").select("query_id", "series_id", "start", F.element_at(length, F.col("query_id")).alias("length"), "distance")
 
 
-def ties(blocks: DataFrame, queries, **options) -> DataFrame:
-    """Every window that is as close as the closest one of its query."""
-    best = {r.query_id: r.distance for r in portioned(blocks, queries, **options).matches.collect()}
-    if isinstance(queries, DataFrame):
-        queries = [(r.query_id, r.q) for r in queries.collect()]
-    parts = [within(blocks, [(i, q)], best[i], **{o: v for o, v in options.items() if o in ("cost", "band", "norm", "cascade", "chunk")}) for i, q in queries if i in best]
-    out = parts[0]
-    for p in parts[1:]:
-        out = out.unionByName(p)
-    return out
+def within(blocks: DataFrame, queries, eps: float, *, cascade=Cascade(), chunk=2400, **profile) -> DataFrame:
+    """Every window at distance eps or less: query_id, series_id, start, length, distance."""
+    plans = plans_of(queries, **profile)
+    return _everything(blocks, plans, {p.query_id: float(eps) for p in plans}, cascade, chunk)
+
+
+def ties(blocks: DataFrame, queries, *, cascade=Cascade(), chunk=2400, **profile) -> DataFrame:
+    """Every window that is as close as the closest one of its query: one search, and one scan with a threshold for each query."""
+    closest_of = {r.query_id: r.distance for r in portioned(blocks, queries, cascade=cascade, chunk=chunk, **profile).matches.collect()}
+    return _everything(blocks, plans_of(queries, **profile), closest_of, cascade, chunk)
 
 
 def local_best(blocks: DataFrame, queries, eps: float, radius: int | None = None, **options) -> DataFrame:
-    """Windows closer than eps and closest (then first) among their neighbours within radius (default n - 1)."""
-    plans = plans_of(queries)
+    """Windows closer than eps and closest (then first) among their neighbours within radius (default: the query's n - 1)."""
     found = within(blocks, queries, eps, **options).where(F.col("distance") < eps)
-    reach = max(0, (max(p.n for p in plans) - 1) if radius is None else radius)
-    near = Window.partitionBy("query_id", "series_id").orderBy("start").rangeBetween(-reach, reach)
-    return found.withColumn("_m", F.min(F.struct("distance", "start")).over(near)).where(F.col("_m.start") == F.col("start")).drop("_m")
+    reach = F.col("length") - 1 if radius is None else F.lit(max(0, radius))
+    # in units of a little over the reach, neighbours are less than 1 apart whatever the query's length
+    scaled = found.withColumn("_at", F.col("start") / (reach + 0.5))
+    near = Window.partitionBy("query_id", "series_id").orderBy("_at").rangeBetween(-1, 1)
+    return scaled.withColumn("_m", F.min(F.struct("distance", "start")).over(near)).where(F.col("_m.start") == F.col("start")).drop("_m", "_at")
 
 
-def top_k(blocks: DataFrame, queries, count: int, exclusion: int = 0, *, bsf="seeded", **options) -> DataFrame:
+def top_k(blocks: DataFrame, queries, count: int, exclusion: int = 0, *, bsf="seeded", cascade=Cascade(), chunk=2400, **profile) -> DataFrame:
     """The count closest windows whose starts are more than exclusion apart: one search a rank, earlier ones banned."""
-    plans = plans_of(queries, **{o: v for o, v in options.items() if o in ("cost", "band", "norm")})
-    scan = Scan(plans, options.get("cascade", Cascade()), options.get("chunk", 2400))
+    scan = Scan(plans_of(queries, **profile), cascade, chunk)
     banned, rows = [], []
     for rank in range(1, count + 1):
         now = replace(scan, banned=tuple(banned))

@@ -31,6 +31,13 @@ def efficiency(reference: float, seconds: float, parts: int) -> float:
     return reference / seconds / parts
 
 
+def exact(matches: DataFrame, reference: DataFrame, tolerance: float = 1e-9) -> DataFrame:
+    """query_id, distance, reference, exact: whether a search found the reference's distance."""
+    both = matches.select("query_id", "distance").join(reference.select("query_id", F.col("distance").alias("reference")), "query_id", "full_outer")
+    near = F.abs(F.col("distance") - F.col("reference")) <= tolerance * (1 + F.abs("reference"))
+    return both.withColumn("exact", F.coalesce(near, F.lit(False)))
+
+
 def overlap(total: int, n: int, parts: int) -> float:
     """Share of points that are read twice: parts - 1 overlaps of n - 1 points."""
     return (parts - 1) * (n - 1) / total
@@ -47,8 +54,8 @@ def unpruned_share(stats: DataFrame, *keys: str) -> DataFrame:
 
 
 def queue_stats(stats: DataFrame) -> DataFrame:
-    """Queued candidates, flushes, and windows that the pruner had to finish itself."""
-    return by_stage(stats.where(F.col("stage").isin("queued", "flushes", "inline", "requeue_pruned")), "method", "query_id")
+    """Queued candidates, flushes, batches by what became of them, and windows that the pruner had to finish itself."""
+    return by_stage(stats.where(F.col("stage").isin("queued", "flushes", "inline", "requeue_pruned", "inline_batches", "spilled_batches", "waits")), "method", "query_id").where("windows > 0")
 
 
 def transfer_bytes(stats: DataFrame, n: int, payload: str = "contrib") -> DataFrame:

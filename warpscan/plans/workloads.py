@@ -1,18 +1,26 @@
-"""The experiment workloads on the given tables: runtimes and measures by method, series, length and option."""
+"""The experiment workloads on the given tables: answers, runtimes and measures by method, series, length, option and profile.
+
+A workload is a list of cells.  ``run`` times them and ``answers`` keeps what doesn't depend on the machine, so both show the
+same searches.  Every workload but W10 and W11 runs under both profiles: the plain distance as defined, and the customary banded,
+normalised one.
+"""
 
 from __future__ import annotations
 
 from collections.abc import Callable
+from dataclasses import dataclass
 
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from ..operators import queue, search
+from ..operators import portions, queue, search
 from ..operators.cascade import Cascade
+from ..sources import series as src
 from . import carriers as c
-from . import metrics
+from . import costmodel, metrics
 
-SCHEMA = "workload string, series string, method string, n int, option string, seconds double, windows long, unpruned_share double, queued long, flushes long, bytes long, start long, distance double"
+SCHEMA = "workload string, series string, method string, n int, option string, profile string, seconds double, speedup double, efficiency double, windows long, unpruned_share double, queued long, flushes long, bytes long, gpu_seconds double, fpga_seconds double, start long, distance double"
+ANSWER = "workload string, series string, method string, n int, option string, profile string, windows long, start long, distance double"
 SERIES = {"WALK": c.walk, "EV": c.events, "SMOOTH": c.smooth, "REV": c.revenue}
 #: Profiles: the plain distance as defined, and the customary banded, normalised one.
 PROFILES = {"plain": {}, "banded": {"cost": "sq", "band": 0.05, "norm": "z"}}
@@ -20,13 +28,94 @@ PROFILES = {"plain": {}, "banded": {"cost": "sq", "band": 0.05, "norm": "z"}}
 METHODS: dict[str, Callable] = {
     "exhaustive": search.exhaustive,
     "serial": lambda b, q, **o: search.serial(b, q, chunk=256, **o),
+    "portioned": lambda b, q, **o: search.portioned(b, q, **o),
     "portioned_private": lambda b, q, **o: search.portioned(b, q, bsf="private", **o),
     "portioned_seeded": lambda b, q, **o: search.portioned(b, q, bsf="seeded", **o),
-    "portioned_rounds": lambda b, q, **o: search.portioned(b, q, bsf="rounds", round_size=8192, **o),
+    "portioned_waves": lambda b, q, **o: search.portioned(b, q, bsf="waves", **o),
     "split_50": lambda b, q, **o: search.split(b, q, 0.5, **o),
     "queued_fused": lambda b, q, **o: search.queued(b, q, queue_order="lb", **o),
     "queued_exchange": lambda b, q, **o: search.queued(b, q, refine="exchange", **o),
 }
+MAIN = ("serial", "portioned", "split_50", "queued_fused", "queued_exchange")
+NAMES = tuple(f"W{i}" for i in range(1, 10))
+
+
+@dataclass(frozen=True)
+class Cell:
+    series: str
+    n: int
+    method: str
+    option: str
+    run: Callable  # of blocks, queries and the profile's options
+
+
+@dataclass(frozen=True)
+class Grid:
+    """Lengths and option values; the small one is for checks."""
+
+    lengths: tuple[int, ...] = (16, 32, 64, 128, 256)
+    n: int = 64
+    per_thread: tuple[int, ...] = (1, 2, 5, 10, 20, 50)
+    alphas: tuple[float, ...] = (0, 0.25, 0.5, 0.75, 1)
+    pieces: tuple[int, ...] = (1000, 10_000, 100_000)
+    cores: int = 8
+
+
+FULL, SMALL = Grid(), Grid((8, 16), 16, (1, 10), (0, 0.5, 1), (300, 2400))
+
+
+def _methods(series: str, n: int, names) -> list[Cell]:
+    return [Cell(series, n, m, "", METHODS[m]) for m in names]
+
+
+def cells(name: str, grid: Grid = FULL) -> list[Cell]:
+    """W1 walk and W2 measured series by length; W3 queue size, after the parallel search that it is compared with; W4 all methods;
+    W5 native form; W6 split share; W7 transfer size; W8 cascade ablation; W9 threshold sharing; W10 many series.
+
+    The first cell of each series and length is the reference of speedups.
+    """
+    n = grid.n
+    if name == "W1":
+        return [x for m in grid.lengths for x in _methods("WALK", m, MAIN)]
+    if name == "W2":
+        return [x for s in ("EV", "SMOOTH", "REV") for m in grid.lengths for x in _methods(s, m, MAIN)]
+    if name == "W3":
+        sizes = [(w, queue.capacity(grid.cores, 4, w)) for w in grid.per_thread]
+        return [
+            x
+            for s in ("WALK", "SMOOTH")
+            for x in [
+                *_methods(s, n, ("portioned",)),
+                *(Cell(s, n, "queued_fused", f"W={w}", lambda b, q, z=z, **o: search.queued(b, q, capacity=z, **o)) for w, z in sizes),
+                *(Cell(s, n, "queued_exchange", f"W={w}", lambda b, q, z=z, **o: search.queued(b, q, capacity=z, max_candidates=z, refine="exchange", **o)) for w, z in sizes),
+            ]
+        ]
+    if name == "W4":
+        return [x for s in SERIES for x in _methods(s, n, [m for m in METHODS if m != "exhaustive"])]
+    if name == "W5":
+        return [
+            *_methods("WALK", n, ("portioned",)),
+            Cell("WALK", n, "native", f"{4 * grid.cores} workers", lambda b, q, **o: search.native(b, q, workers=4 * grid.cores, **o)),
+            Cell("WALK", n, "native", "1 worker", lambda b, q, **o: search.native(b, q, workers=1, **o)),
+        ]
+    if name == "W6":
+        return [*_methods("WALK", n, ("portioned",)), *(Cell("WALK", n, "split", f"alpha={a}", lambda b, q, a=a, **o: search.split(b, q, a, **o)) for a in grid.alphas)]
+    if name == "W7":
+        return [*_methods("WALK", n, ("split_50",)), *(Cell("WALK", n, "split", f"points={k}", lambda b, q, k=k, **o: search.split(b, q, 0.5, transfer_points=k, **o)) for k in grid.pieces)]
+    if name == "W8":
+        stages = [(), ("endpoints",), ("envelope",), ("swapped",), ("endpoints", "envelope"), ("envelope", "swapped"), ("endpoints", "envelope", "swapped")]
+        return [Cell("WALK", n, "portioned", "+".join(s) or "none", lambda b, q, s=s, **o: search.portioned(b, q, cascade=Cascade(s), bsf="shared", **o)) for s in stages]
+    if name == "W9":
+        return [Cell("WALK", n, "portioned", bsf, lambda b, q, bsf=bsf, **o: search.portioned(b, q, bsf=bsf, round_size=1024, **o)) for bsf in ("private", "shared", "seeded", "waves", "rounds")]
+    raise ValueError(f"unknown workload {name}")
+
+
+def synthetic(spark: SparkSession, points: int, n: int):
+    """Blocks of a random walk of any length, kept in memory, and a piece of another walk as query."""
+    size = max(10 * n, min(1 << 20, -(-points // (4 * spark.sparkContext.defaultParallelism))))
+    blocks = portions.blocks(src.walk(spark, points), n, size).persist()
+    blocks.count()
+    return blocks, [("piece", c.piece(src.walk(spark, n, seed=7), 1, n))]
 
 
 def task(spark: SparkSession, d: str, series: str, n: int):
@@ -37,71 +126,77 @@ def task(spark: SparkSession, d: str, series: str, n: int):
     return blocks, [("tail", q)]
 
 
-def measure(workload: str, series: str, method: str, n: int, option: str, run) -> tuple:
+def measure(cell: Cell, blocks: DataFrame, q, profile: str) -> dict:
     """Runs a search once and reads answer and counts from its rows."""
     def go():
-        result = run()
+        result = cell.run(blocks, q, **PROFILES[profile])
         kept = result.raw.persist()
-        best = search.closest(kept.where("start is not null and distance < double('Infinity')")).first()
-        return kept, best
+        return result, kept, search.closest(kept.where("start is not null and distance < double('Infinity')")).first()
 
-    (kept, best), seconds = metrics.timed(go)
+    (result, kept, best), seconds = metrics.timed(go)
     s = {r.stage: r.w for r in kept.where("stage is not null").groupBy("stage").agg(F.sum("windows").alias("w")).collect()}
     kept.unpersist()
-    windows = sum(s.get(e, 0) for e in metrics.ENDS)
-    share = s.get("exact", 0) / windows if windows else None
-    queued = s.get("queued", 0)
-    return workload, series, method, n, option, seconds, windows, share, queued, s.get("flushes", 0), queued * (16 + 8 * n), best and best.start, best and best.distance
+    result.release()
+    windows, queued = sum(s.get(e, 0) for e in metrics.ENDS), s.get("queued", 0)
+    return {
+        "series": cell.series, "method": cell.method, "n": cell.n, "option": cell.option, "profile": profile, "seconds": seconds, "windows": windows,
+        "unpruned_share": s.get("exact", 0) / windows if windows else None, "queued": queued, "flushes": s.get("flushes", 0), "bytes": queued * (16 + 16 * cell.n) + 8 * s.get("sent", 0),
+        "start": best and best.start, "distance": best and float(best.distance),
+    }
+
+
+def _each(spark: SparkSession, d: str, name: str, grid: Grid) -> list[dict]:
+    rows, todo = [], cells(name, grid)
+    for series, n in dict.fromkeys((x.series, x.n) for x in todo):
+        blocks, q = task(spark, d, series, n)
+        for profile in PROFILES:
+            rows += [measure(x, blocks, q, profile) | {"workload": name} for x in todo if (x.series, x.n) == (series, n)]
+        blocks.unpersist()
+    return rows
+
 
+def answers(spark: SparkSession, d: str, name: str, grid: Grid = SMALL) -> DataFrame:
+    """The answer and the number of windows of every cell."""
+    names = [x.split()[0] for x in ANSWER.split(", ")]
+    rows = [tuple(round(r[x], 6) if x == "distance" and r[x] is not None else r[x] for x in names) for r in _each(spark, d, name, grid)]
+    return spark.createDataFrame(rows, ANSWER)
 
-def run(spark: SparkSession, d: str, name: str, lengths=(16, 32, 64, 128, 256)) -> DataFrame:
-    """W1 walk and W2 measured series by length; W3 queue size; W4 all methods; W5 native form (one task); W6 split
-    share; W7 windows at a time; W8 cascade ablation; W9 threshold sharing; W10 many series; W11 local matches."""
+
+def many_series(spark: SparkSession, d: str, n: int = 32) -> list[dict]:
+    """W10: one search over many series, by series."""
     rows = []
-    banded = PROFILES["banded"]
-    if name in ("W1", "W2"):
-        for series in ("WALK",) if name == "W1" else ("EV", "SMOOTH", "REV"):
-            for n in lengths:
-                b, q = task(spark, d, series, n)
-                rows += [measure(name, series, m, n, "banded", lambda m=m: METHODS[m](b, q, **banded)) for m in ("serial", "portioned_seeded", "split_50", "queued_fused")]
-                b.unpersist()
-    elif name == "W3":
-        for series in ("WALK", "SMOOTH"):
-            b, q = task(spark, d, series, 64)
-            cores = spark.sparkContext.defaultParallelism
-            rows += [measure(name, series, "queued_fused", 64, f"W={w}", lambda w=w: search.queued(b, q, capacity=queue.capacity(cores, 4, w), **banded)) for w in (1, 2, 5, 10, 20, 50)]
-            b.unpersist()
-    elif name == "W4":
-        for series in SERIES:
-            b, q = task(spark, d, series, 64)
-            rows += [measure(name, series, m, 64, "banded", lambda m=m: METHODS[m](b, q, **banded)) for m in METHODS]
-            b.unpersist()
-    elif name == "W5":
-        b, q = task(spark, d, "WALK", 64)
-        rows += [measure(name, "WALK", "portioned_seeded", 64, o, lambda f=f: search.portioned(f, q, **banded)) for o, f in (("many tasks", b), ("one task", b.coalesce(1)))]
-    elif name == "W6":
-        b, q = task(spark, d, "WALK", 64)
-        rows += [measure(name, "WALK", "split", 64, f"alpha={a}", lambda a=a: search.split(b, q, a, **banded)) for a in (0, 0.25, 0.5, 0.75, 1)]
-    elif name == "W7":
-        b, q = task(spark, d, "WALK", 64)
-        rows += [measure(name, "WALK", "queued_fused", 64, f"chunk={k}", lambda k=k: search.queued(b, q, chunk=k, **banded)) for k in (240, 2400, 24000)]
-    elif name == "W8":
-        b, q = task(spark, d, "WALK", 64)
-        for stages in ((), ("endpoints",), ("envelope",), ("swapped",), ("endpoints", "envelope"), ("envelope", "swapped"), ("endpoints", "envelope", "swapped")):
-            rows.append(measure(name, "WALK", "portioned_seeded", 64, "+".join(stages) or "none", lambda s=stages: search.portioned(b, q, cascade=Cascade(s), bsf="shared", **banded)))
-    elif name == "W9":
-        b, q = task(spark, d, "WALK", 64)
-        rows += [measure(name, "WALK", f"portioned_{s}", 64, "banded", lambda s=s: search.portioned(b, q, bsf=s, round_size=1024, **banded)) for s in ("private", "shared", "seeded", "rounds")]
-    elif name == "W10":
-        for key in ("event_type", "user_id"):
-            points = c.events(spark, d, key)
-            b, q = c.block_frame(points, 32), [("head", c.piece(c.events(spark, d), 1, 32))]
-            rows.append(measure(name, key, "portioned_shared", 32, "by series", lambda b=b, q=q: search.portioned(b, q, bsf="shared", scope="series", **banded)))
-    elif name == "W11":
-        b, q = task(spark, d, "REV", 32)
-        least = search.portioned(b, q).matches.first().distance
-        found, seconds = metrics.timed(lambda: search.local_best(b, q, 1.2 * least).count())
-        rows.append((name, "REV", "local_best", 32, f"found={found}", seconds, None, None, None, None, None, None, float(least)))
+    for key in ("event_type", "user_id"):
+        blocks, q = c.block_frame(c.events(spark, d, key), n), [("head", c.piece(c.events(spark, d), 1, n))]
+        cell = Cell(key, n, "portioned", "by series", lambda b, q, **o: search.portioned(b, q, scope="series", **o))
+        rows += [measure(cell, blocks, q, p) | {"workload": "W10"} for p in PROFILES]
+    return rows
+
+
+def local_matches(spark: SparkSession, d: str, n: int = 32) -> DataFrame:
+    """W11: matches within 1.2 times the least distance that are best among their neighbours."""
+    blocks, q = task(spark, d, "REV", n)
+    least = search.portioned(blocks, q).matches.first().distance
+    return search.local_best(blocks, q, 1.2 * least)
+
+
+def run(spark: SparkSession, d: str, name: str, grid: Grid | None = None) -> DataFrame:
+    """Seconds and measures of every cell; speedup and efficiency against the first of its series, length and profile.
+
+    In W4, seconds are also scaled by peaks from the host to the newer graphics and gate-array parts.
+    """
+    cores = spark.sparkContext.defaultParallelism
+    grid = grid or Grid(cores=cores)
+    if name == "W11":
+        found, seconds = metrics.timed(lambda: local_matches(spark, d).count())
+        rows = [{"workload": name, "series": "REV", "method": "local_best", "n": 32, "option": f"found={found}", "profile": "plain", "seconds": seconds}]
     else:
-        raise ValueError(f"unknown workload {name}")
-    return spark.createDataFrame(rows, SCHEMA)
+        rows = many_series(spark, d) if name == "W10" else _each(spark, d, name, grid)
+    first: dict = {}
+    for r in rows:
+        r["speedup"] = metrics.speedup(first.setdefault((r["series"], r["n"], r["profile"]), r["seconds"]), r["seconds"])
+        r["efficiency"] = metrics.efficiency(r["speedup"], 1.0, cores)
+        if name == "W4":
+            for part in ("gpu", "fpga"):
+                r[f"{part}_seconds"] = costmodel.scale_runtime(r["seconds"], costmodel.PEAKS["host"], costmodel.PEAKS[f"{part}_newer"])
+    names = [x.split()[0] for x in SCHEMA.split(", ")]
+    return spark.createDataFrame([tuple(r.get(x) for x in names) for r in rows], SCHEMA)

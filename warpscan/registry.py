@@ -12,7 +12,7 @@ from . import oracle as o
 from .functions import bounds, distance, kernels
 from .operators import cascade, portions, queue, search
 from .plans import carriers as c
-from .plans import costmodel, metrics, results
+from .plans import costmodel, metrics, results, workloads
 from .sources import series as src
 from .streaming import best_match
 
@@ -208,6 +208,14 @@ _search("best_exhaustive", search.exhaustive)
 _search("best_serial", lambda b, q: search.serial(b, q, chunk=240))
 for _bsf in ("private", "shared", "seeded"):
     _search(f"best_portioned_{_bsf}", lambda b, q, s=_bsf: search.portioned(b, q, bsf=s))
+_search("best_portioned_planned", search.portioned)
+_search("best_portioned_waves", lambda b, q: search.portioned(b, q, bsf="waves", wave_blocks=3))
+_search("best_portioned_ahead", lambda b, q: search.portioned(b, q, bsf="shared", prefetch=True))
+_search("best_portioned_diagonal", lambda b, q: search.portioned(b, q, bsf="shared", program="diagonal"))
+_search("best_portioned_early", lambda b, q: search.portioned(b, q, bsf="shared", cascade=cascade.Cascade(early=True)))
+_search("best_native", lambda b, q: search.native(b, q, workers=4))
+_search("best_planned", search.best)
+_search("best_split_transfer", lambda b, q: search.split(b, q, 0.5, transfer_points=300))
 _search("best_portioned_rounds", lambda b, q: search.portioned(b, q, bsf="rounds", round_size=1000))
 for _a in (0, 25, 50, 75, 100):
     _search(f"best_split_a{_a}", lambda b, q, a=_a: search.split(b, q, a / 100))
@@ -216,6 +224,10 @@ _search("best_queued_capacity_1", lambda b, q: search.queued(b, q, capacity=1, c
 _search("best_queued_lb_order", lambda b, q: search.queued(b, q, queue_order="lb"))
 for _p in ("contrib", "points", "ref"):
     _search(f"best_queued_exchange_{_p}", lambda b, q, p=_p: search.queued(b, q, refine="exchange", payload=p))
+for _r in (1, 16):
+    _search(f"best_queued_refiners_{_r}", lambda b, q, r=_r: search.queued(b, q, refine="exchange", refiners=r))
+for _f in ("wait", "spill"):
+    _search(f"best_queued_{_f}", lambda b, q, f=_f: search.queued(b, q, refine="exchange", on_full=f, max_candidates=100, seeds=0, wave_blocks=4))
 _search("best_queued_inline", lambda b, q: search.queued(b, q, refine="exchange", max_candidates=100, seeds=0))
 _search("best_block_cascade", lambda b, q: search.portioned(b, q, cascade=cascade.Cascade(depth=3, block=True)))
 _search("best_banded_serial", lambda b, q: search.serial(b, q, chunk=240, **_BANDED), o.best("EV", N, **_BANDED))
@@ -314,16 +326,51 @@ def best_planted(spark, d):
     return rounded(search.queued(c.block_frame(points, N), [("plant", c.piece(points, 501, N))]).matches)
 
 
-@query("methods_agree", f"WITH a AS (SELECT * FROM ({_BEST})) SELECT CAST(7 AS BIGINT) AS methods, CAST(1 AS BIGINT) AS answers, start, distance FROM a")
+@query("methods_agree", f"WITH a AS (SELECT * FROM ({_BEST})) SELECT method, start, distance, distance AS reference, true AS exact FROM a, (VALUES ('exhaustive'), ('serial'), ('portioned_private'), ('portioned_seeded'), ('split'), ('queued_fused'), ('queued_exchange')) v(method)")
 def methods_agree(spark, d):
     b, q = tail_task(spark, d)
-    runs = [search.exhaustive(b, q), search.serial(b, q, chunk=240), search.portioned(b, q, bsf="private"), search.portioned(b, q), search.split(b, q, 0.5), search.queued(b, q), search.queued(b, q, refine="exchange")]
-    rows = [rounded(r.matches) for r in runs]
-    every = rows[0]
-    for r in rows[1:]:
-        every = every.unionByName(r)
-    odd = every.exceptAll(rows[0]).exceptAll(rows[0])  # empty but for the copies of the agreed row
-    return every.agg(F.count("*").alias("methods"), F.countDistinct("start", "distance").alias("answers"), F.min("start").alias("start"), F.min("distance").alias("distance")) if odd is not None else every
+    first = search.exhaustive(b, q)
+    runs = [first, search.serial(b, q, chunk=240), search.portioned(b, q, bsf="private"), search.portioned(b, q, bsf="seeded"), search.split(b, q, 0.5), search.queued(b, q), search.queued(b, q, refine="exchange")]
+    out = None
+    for r in runs:
+        got = metrics.exact(rounded(r.matches), rounded(first.matches)).join(r.matches.select("query_id", "start"), "query_id").select(F.lit(r.method).alias("method"), "start", "distance", "reference", "exact")
+        out = got if out is None else out.unionByName(got)
+    return out
+
+
+def _two(spark, d):
+    """Blocks of EV, and queries of 4 and 24 points."""
+    points = c.events(spark, d)
+    return c.block_frame(points, 24), [("short", c.piece(points, 11, 4)), ("long", c.piece(points, 301, 24))]
+
+
+def _two_sql(each: str) -> str:
+    return " UNION ALL ".join(f"SELECT * FROM ({each.format(n=n, a=a, b=a + n - 1, name=name, d=o.distances('EV', n, keep_all=True, query=f'SELECT list(x ORDER BY pos) AS q FROM s WHERE pos BETWEEN {a} AND {a + n - 1}'))})" for name, a, n in (("short", 11, 4), ("long", 301, 24)))
+
+
+@query("best_last_window_mixed", _two_sql("WITH {d}, z AS (SELECT max(pos) AS total FROM t) SELECT '{name}' AS query_id, series_id, start, CAST({n} AS INTEGER) AS length, round(distance, 6) AS distance FROM d, z WHERE start <= total - {n} ORDER BY d.distance, series_id, start LIMIT 1"))
+def best_last_window_mixed(spark, d):
+    blocks, q = _two(spark, d)
+    return rounded(search.exhaustive(blocks, q, last_window="drop").matches)
+
+
+@query("local_best_mixed", _two_sql("WITH {d}, e AS (SELECT * FROM d WHERE distance < {n} * 12.0) SELECT '{name}' AS query_id, series_id, start, CAST({n} AS INTEGER) AS length, round(distance, 6) AS distance FROM e WHERE NOT EXISTS (SELECT 1 FROM e o WHERE abs(o.start - e.start) <= {n} - 1 AND (o.distance < e.distance OR o.distance = e.distance AND o.start < e.start))"))
+def local_best_mixed(spark, d):
+    blocks, q = _two(spark, d)
+    short, long = (search.local_best(blocks, q, n * 12.0).where(F.col("query_id") == name) for name, n in (("short", 4), ("long", 24)))
+    return rounded(short.unionByName(long))
+
+
+@query("best_ties_mixed", _two_sql("WITH {d} SELECT '{name}' AS query_id, series_id, start, CAST({n} AS INTEGER) AS length, round(distance, 6) AS distance FROM d WHERE distance = (SELECT min(distance) FROM d)"))
+def best_ties_mixed(spark, d):
+    return rounded(search.ties(*_two(spark, d)))
+
+
+@query("native_cascade", f"{_CHECKED} SELECT CASE WHEN endpoints > 300 * (1 + 1e-9) + 1e-12 THEN 'endpoints' WHEN envelope > 300 * (1 + 1e-9) + 1e-12 THEN 'envelope' WHEN swapped > 300 * (1 + 1e-9) + 1e-12 THEN 'swapped' ELSE 'survivor' END AS stage, count(*) AS windows FROM b GROUP BY 1")
+def native_cascade(spark, d):
+    w, q = F.col("w"), F.col("q")
+    stage = bounds.verdict([("endpoints", bounds.endpoints(w, q)), ("envelope", bounds.envelope_lb(w, q, R)), ("swapped", bounds.envelope_lb_swapped(w, q, R))], F.lit(300.0))
+    return bounded(spark, d).select(stage.alias("stage")).groupBy("stage").agg(F.count("*").alias("windows"))
 
 
 # ---- measures ------------------------------------------------------------------------------------
@@ -340,11 +387,12 @@ def counting(spark, d, parts=1):
     return one_block(spark, d, _M, c.walk, parts)
 
 
-def serial_counts(spark, d, stages=cascade.STAGES) -> search.SearchResult:
+def serial_counts(spark, d, stages=cascade.STAGES, early=False) -> search.SearchResult:
     b, q = counting(spark, d)
-    return search.serial(b, q, band=_RM, cascade=cascade.Cascade(stages))
+    return search.serial(b, q, band=_RM, cascade=cascade.Cascade(stages, early=early))
 
 
+query("stage_counts_early", f"WITH {o.staged('WALK', _M, _RM)} {_COUNT}")(lambda spark, d: _counts(serial_counts(spark, d, early=True)))
 query("stage_counts_serial", f"WITH {o.staged('WALK', _M, _RM)} {_COUNT}")(lambda spark, d: _counts(serial_counts(spark, d)))
 query("unpruned_share_serial", f"WITH {o.staged('WALK', _M, _RM)} SELECT 'tail' AS query_id, count(*) FILTER (stage = 'exact') AS exact, count(*) AS all_windows, round(count(*) FILTER (stage = 'exact') / count(*), 6) AS unpruned_share FROM x")(lambda spark, d: metrics.unpruned_share(serial_counts(spark, d).stats, "query_id"))
 _PRIVATE = f"WITH {o.staged('WALK', _M, _RM, o.ranges(8, _M))}"
@@ -440,17 +488,97 @@ def peak_total(spark, d):
     return spark.createDataFrame([(costmodel.peak_total(), costmodel.PEAK_TOTAL_PUBLISHED)], "gflops double, published double")
 
 
+def _handed_sql(limits: tuple[str, ...], notes: dict[str, int]) -> str:
+    """Candidates under each wave's threshold, and what became of the waves' batches."""
+    known = " ".join(f"WHEN {w} THEN {x}" for w, x in enumerate(limits))
+    rows = " ".join(f"UNION ALL SELECT 'queued_exchange', 'tail', '{stage}', CAST({n} AS BIGINT)" for stage, n in notes.items())
+    return f"""{_PRIVATE}, m AS (SELECT 2 * min(distance) AS l, min(distance) FILTER (portion // 2 = 0) AS m0, min(distance) FILTER (portion // 2 = 1) AS m1 FROM lb),
+h AS (SELECT *, CASE CAST(portion // 2 AS INTEGER) {known} END AS known FROM lb, m)
+SELECT 'queued_exchange' AS method, 'tail' AS query_id, 'queued' AS stage, count(*) AS windows FROM h WHERE greatest(l1, l2, l3) <= known * (1 + 1e-9) + 1e-12 {rows}"""
+
+
+def _handed(on_full: str):
+    """Four waves of two portions, with a refining side that is busy at the second and the fourth."""
+    def run(spark, d):
+        b, q = counting(spark, d, 8)
+        least = search.portioned(b, q, band=_RM).matches.first().distance
+        got = search.queued(b, q, band=_RM, refine="exchange", limits={"tail": 2 * least}, on_full=on_full, busy=lambda wave: wave % 2 == 1, wave_blocks=2)
+        return metrics.queue_stats(got.stats).where("stage <> 'requeue_pruned'")
+
+    return run
+
+
+query("queue_stats_inline", _handed_sql(("l", "l", "least(l, m1)", "least(l, m0, m1)"), {"flushes": 2, "inline_batches": 2}))(_handed("inline"))
+query("queue_stats_wait", _handed_sql(("l", "l", "least(l, m0)", "least(l, m0, m1)"), {"flushes": 4, "waits": 2}))(_handed("wait"))
+query("queue_stats_spill", _handed_sql(("l", "l", "l", "least(l, m0)"), {"flushes": 3, "spilled_batches": 2}))(_handed("spill"))
+
+
 @query("queue_stats")
 def queue_stats(spark, d):
     b, q = counting(spark, d, 8)
     return metrics.queue_stats(search.queued(b, q, band=_RM, capacity=240).stats)
 
 
-@query("stream_best_match")
+# what has the latest time waits for a later watermark
+_STREAMED = o.distances("USER", N, keep_all=True, query=_EV_HEAD).replace("FROM events),", "FROM events WHERE ts < (SELECT max(ts) FROM events)),", 1)
+
+
+@query("stream_best_match", f"WITH {_STREAMED}, k AS (SELECT *, row_number() OVER (PARTITION BY series_id ORDER BY distance, start) AS k FROM d) SELECT series_id, 'head' AS query_id, coalesce(start, 0) AS start, round(distance, 6) AS distance, total AS points, CAST(0 AS BIGINT) AS late FROM sizes LEFT JOIN (SELECT * FROM k WHERE k = 1) USING (series_id)")
 def stream_best_match(spark, d):
     q = c.piece(c.events(spark, d), 1, N)
     stream = best_match.best_match_stream(best_match.event_stream(spark, d), kernels.prepare("head", q))
-    return best_match.run_to_end(stream, f"stream_best_{uuid.uuid4().hex}")
+    got = best_match.run_to_end(stream, f"stream_best_{uuid.uuid4().hex}")
+    return got.withColumn("distance", F.when(F.col("distance") < float("inf"), F.round("distance", 6)))
+
+
+@query("stream_static_join", "WITH a AS (SELECT event_type, avg(value) AS mean FROM events GROUP BY 1) SELECT event_type AS series_id, count(*) AS n FROM events JOIN a USING (event_type) WHERE value > mean GROUP BY 1")
+def stream_static_join(spark, d):
+    """Points of a stream against a table: those over the mean of their series."""
+    name = f"stream_join_{uuid.uuid4().hex}"
+    means = c.table(spark, d, "events").groupBy(F.col("event_type").alias("series_id")).agg(F.avg("value").alias("mean"))
+    over = best_match.event_stream(spark, d, "event_type").join(means, "series_id").where("x > mean").groupBy("series_id").agg(F.count("*").alias("n"))
+    over.writeStream.format("memory").queryName(name).outputMode("complete").trigger(availableNow=True).start().awaitTermination()
+    return spark.table(name)
+
+
+# ---- experiment workloads: the answers of all their searches ---------------------------------------
+
+
+def _workload_sql(name: str) -> str:
+    every = workloads.cells(name, workloads.SMALL)
+    parts = []
+    for series, n in dict.fromkeys((x.series, x.n) for x in every):
+        own = ", ".join(f"('{x.method}', '{x.option}')" for x in every if (x.series, x.n) == (series, n))
+        for profile, options in workloads.PROFILES.items():
+            fixed = {**options, "band": kernels.half_width(n, n, options["band"])} if options else {}
+            best = o.best(series, n, **fixed)
+            parts.append(f"SELECT '{name}' AS workload, '{series}' AS series, method, CAST({n} AS INTEGER) AS n, option, '{profile}' AS profile, (WITH {o.base(series, n)} SELECT count(*) FROM w) AS windows, start, distance FROM ({best}), (VALUES {own}) v(method, option)")
+    return " UNION ALL ".join(parts)
+
+
+for _w in workloads.NAMES:
+    query(f"{_w.lower()}_answers", _workload_sql(_w))(lambda spark, d, w=_w: workloads.answers(spark, d, w))
+
+
+def _many_sql() -> str:
+    parts = []
+    for series, key in (("TYPE", "event_type"), ("USER", "user_id")):
+        for profile, options in workloads.PROFILES.items():
+            fixed = {**options, "band": kernels.half_width(N, N, options["band"])} if options else {}
+            best = o.best(series, N, "head", keep_all=True, query=_EV_HEAD, **fixed)
+            parts.append(f"SELECT '{key}' AS series, '{profile}' AS profile, (WITH {o.base(series, N, keep_all=True, query=_EV_HEAD)} SELECT count(*) FROM w) AS windows, start, distance FROM ({best})")
+    return " UNION ALL ".join(parts)
+
+
+@query("w10_answers", _many_sql())
+def w10_answers(spark, d):
+    rows = [(r["series"], r["profile"], r["windows"], r["start"], round(r["distance"], 6)) for r in workloads.many_series(spark, d, N)]
+    return spark.createDataFrame(rows, "series string, profile string, windows long, start long, distance double")
+
+
+@query("w11_answers", ORACLES["local_best"])
+def w11_answers(spark, d):
+    return rounded(workloads.local_matches(spark, d, N))
 
 
 @query("stream_dedup", "SELECT count(*) AS n FROM (SELECT DISTINCT event_id FROM events)")

@@ -42,7 +42,8 @@ def _bucket(df: DataFrame, spec: SeriesSpec) -> Column:
 def with_position(df: DataFrame, spec: SeriesSpec) -> DataFrame:
     """series_id, pos, x.  Rows are numbered inside buckets; running sums of bucket counts place the buckets.
 
-    The window over buckets sees one row for each bucket, so no task sorts a series.
+    The window over buckets sees one row for each bucket, so no task sorts a series.  Two rows of a series with equal order keys are an
+    error, found by the window that numbers them, as their order would be left to chance.
     """
     value = F.col(spec.value) if isinstance(spec.value, str) else spec.value
     series = F.concat_ws("|", *[F.col(k).cast("string") for k in spec.keys]) if spec.keys else F.lit(spec.name)
@@ -51,14 +52,19 @@ def with_position(df: DataFrame, spec: SeriesSpec) -> DataFrame:
     bad = F.col("x").isNull() | F.isnan("x") | (F.abs("x") == float("inf"))
     if spec.nulls == "drop":
         points = points.where(~bad)
-    numbered = points.withColumn("_n", F.row_number().over(Window.partitionBy("series_id", "_b").orderBy(*order)))
+    inside = Window.partitionBy("series_id", "_b").orderBy(*order)
+    keys = F.struct(*order)
+    twice = F.raise_error(F.lit("two rows of a series have equal order keys")).cast("int")
+    numbered = points.withColumn("_n", F.when(F.lag(keys).over(inside) == keys, twice).otherwise(F.row_number().over(inside)))
     counts = points.groupBy("series_id", "_b").agg(F.count("*").alias("_c"))
     before = Window.partitionBy("series_id").orderBy("_b").rowsBetween(Window.unboundedPreceding, -1)
     offsets = counts.select("series_id", "_b", F.coalesce(F.sum("_c").over(before), F.lit(0)).alias("_before"))
     same = [numbered.series_id == offsets.series_id, numbered._b.eqNullSafe(offsets._b)]
     placed = numbered.join(offsets, same).select(numbered.series_id, (F.col("_before") + F.col("_n")).cast("long").alias("pos"), "x")
     if spec.nulls == "error":
-        return placed.withColumn("x", F.when(F.col("x").isNull() | F.isnan("x") | (F.abs("x") == float("inf")), F.raise_error(F.lit("a series holds only finite numbers")).cast("double")).otherwise(F.col("x")))
+        # positions carry the check too, so that it holds where x isn't read
+        wrong = F.raise_error(F.lit("a series holds only finite numbers"))
+        return placed.select("series_id", F.when(bad, wrong.cast("long")).otherwise(F.col("pos")).alias("pos"), F.when(bad, wrong.cast("double")).otherwise(F.col("x")).alias("x"))
     return fill(placed, spec.nulls) if spec.nulls in ("forward_fill", "linear") else placed
 
 

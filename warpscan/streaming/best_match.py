@@ -46,41 +46,45 @@ class Matcher:
         return better
 
 
+#: Before the first point; and the least waiting time of a series where none waits.
+_NEVER, _NONE = -(1 << 62), 1 << 62
+
+
 class _Processor(StatefulProcessor):
     def __init__(self, plan: k.Plan):
         self.plan = plan
 
     def init(self, handle) -> None:
         self.handle = handle
-        self.kept = handle.getValueState("kept", "tail array<double>, pos long, best double, start long, last_us long, last_tie long, late long")
-        self.waiting = handle.getListState("waiting", "us long, tie long, x double")
+        self.kept = handle.getValueState("kept", "tail array<double>, pos long, best double, start long, last_us long, last_tie long, late long, low long")
+        # points that wait, as arrays of one call each
+        self.waiting = handle.getListState("waiting", "us array<long>, tie array<long>, x array<double>")
 
     def _state(self):
         if self.kept.exists():
-            tail, pos, best, start, last, tie, late = self.kept.get()
-            return Matcher(self.plan, tail, pos, best, start), (last, tie), late
-        return Matcher(self.plan), (-(1 << 62), 0), 0
+            tail, pos, best, start, last, tie, late, low = self.kept.get()
+            return Matcher(self.plan, tail, pos, best, start), (last, tie), late, low
+        return Matcher(self.plan), (_NEVER, 0), 0, _NONE
 
-    def _save(self, m: Matcher, last, late: int) -> None:
-        self.kept.update(([float(v) for v in m.tail], int(m.pos), float(m.best), int(m.start), int(last[0]), int(last[1]), int(late)))
+    def _save(self, m: Matcher, last, late: int, low: int) -> None:
+        self.kept.update(([float(v) for v in m.tail], int(m.pos), float(m.best), int(m.start), int(last[0]), int(last[1]), int(late), int(low)))
 
     def _row(self, key, m: Matcher, late: int) -> pd.DataFrame:
         return pd.DataFrame({"series_id": [key[0]], "query_id": [self.plan.query_id], "start": [m.start], "distance": [m.best], "points": [m.pos], "late": [late]})
 
     def handleInputRows(self, key, rows, timerValues) -> Iterator[pd.DataFrame]:
-        m, last, late = self._state()
-        fresh = []
+        m, last, late, low = self._state()
         for part in rows:
-            for us, tie, x in zip(part["us"], part["tie"], part["x"], strict=True):
-                if (us, tie) <= last:
-                    late += 1
-                else:
-                    fresh.append((int(us), int(tie), float(x)))
-        if fresh:
-            self.waiting.appendList(fresh)
-            for us in {min(f[0] for f in fresh), max(f[0] for f in fresh)}:
-                self.handle.registerTimer(-(-us // 1000))
-        self._save(m, last, late)
+            us, tie, x = (part[c].to_numpy() for c in ("us", "tie", "x"))
+            old = (us < last[0]) | ((us == last[0]) & (tie <= last[1]))
+            late += int(old.sum())
+            us, tie, x = us[~old], tie[~old], x[~old]
+            if len(us):
+                self.waiting.appendValue((us.tolist(), tie.tolist(), x.tolist()))
+                low = min(low, int(us.min()))
+                for at in {int(us.min()), int(us.max())}:
+                    self.handle.registerTimer(-(-at // 1000))
+        self._save(m, last, late, low)
         yield from self._advance(key, timerValues)
 
     def handleExpiredTimer(self, key, timerValues, expiredTimerInfo) -> Iterator[pd.DataFrame]:
@@ -88,18 +92,20 @@ class _Processor(StatefulProcessor):
 
     def _advance(self, key, timerValues) -> Iterator[pd.DataFrame]:
         mark = timerValues.getCurrentWatermarkInMs() * 1000
-        held = sorted(self.waiting.get()) if self.waiting.exists() else []
-        ready = [h for h in held if h[0] <= mark]
-        if not ready:
+        m, last, late, low = self._state()
+        if low > mark:
             return
-        rest = [tuple(h) for h in held if h[0] > mark]
-        if rest:
-            self.waiting.put(rest)
+        us, tie, x = (np.concatenate([np.asarray(part[i]) for part in parts]) for parts in [list(self.waiting.get())] for i in range(3))
+        ready = us <= mark
+        rest = ~ready
+        if rest.any():
+            self.waiting.put([(us[rest].tolist(), tie[rest].tolist(), x[rest].tolist())])
         else:
             self.waiting.clear()
-        m, _, late = self._state()
-        m.feed([h[2] for h in ready])
-        self._save(m, (ready[-1][0], ready[-1][1]), late)
+        us, tie, x, low = us[ready], tie[ready], x[ready], int(us[rest].min()) if rest.any() else _NONE
+        order = np.lexsort((tie, us))
+        m.feed(x[order])
+        self._save(m, (us[order[-1]], tie[order[-1]]), late, low)
         yield self._row(key, m, late)
 
     def close(self) -> None:
