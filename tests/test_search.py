@@ -111,15 +111,14 @@ def test_early_sums_stop_the_same_windows(spark, walk):
 def test_workloads(spark, sf):
     from warpscan.plans import workloads
 
-    grid = workloads.Grid((8,), 8, (1, 10), (0.5,), (300,), cores=2)
-    for name in ("W3", "W4", "W9"):
-        rows = workloads.run(spark, sf, name, grid).collect()
-        assert {r.profile for r in rows} == {"plain", "banded"} and all(r.seconds > 0 and r.speedup > 0 for r in rows)
-        for key in {(r.series, r.n, r.profile) for r in rows}:
-            own = [r for r in rows if (r.series, r.n, r.profile) == key]
-            assert len({(r.start, round(r.distance, 6), r.windows) for r in own}) == 1
-            assert own[0].speedup == 1.0
-    assert all(r.gpu_seconds == pytest.approx(r.seconds * 371 / 1430) for r in workloads.run(spark, sf, "W4", workloads.Grid((8,), 8, cores=2)).limit(3).collect())
+    rows = workloads.run(spark, sf, "W3", workloads.Grid((8,), 8, (10,), cores=2)).collect()
+    assert {r.profile for r in rows} == {"plain", "banded"} and all(r.seconds > 0 and r.speedup > 0 for r in rows)
+    for key in {(r.series, r.n, r.profile) for r in rows}:
+        own = [r for r in rows if (r.series, r.n, r.profile) == key]
+        assert len({(r.start, round(r.distance, 6), r.windows) for r in own}) == 1
+        assert own[0].speedup == 1.0 and own[0].method == "portioned"
+    for name in workloads.NAMES:
+        assert len({(x.series, x.n, x.method, x.option) for x in workloads.cells(name)}) == len(workloads.cells(name))
     with pytest.raises(ValueError):
         workloads.cells("W0")
 

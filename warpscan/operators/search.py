@@ -383,11 +383,13 @@ def portioned(blocks: DataFrame, queries, *, bsf=None, seeds=4, round_size=4096,
 
 
 def _waves(blocks: DataFrame, wave_blocks: int | None) -> list[DataFrame]:
-    """Blocks in ranges of block ids, by default four for each core at a time.  Stored blocks are sorted by id, so each is read once."""
+    """Blocks in ranges of block ids, by default a quarter of all, but one to four for each core.  Stored blocks are sorted by id, so
+    each is read once."""
     last = blocks.agg(F.max("block_id")).first()[0]
     if last is None:
         return []
-    size = wave_blocks or 4 * blocks.sparkSession.sparkContext.defaultParallelism
+    cores = blocks.sparkSession.sparkContext.defaultParallelism
+    size = wave_blocks or min(4 * cores, max(cores, -(-(last + 1) // 4)))
     return [blocks.where(F.col("block_id").between(a, a + size - 1)) for a in range(0, last + 1, size)]
 
 

@@ -58,9 +58,13 @@ def queue_stats(stats: DataFrame) -> DataFrame:
     return by_stage(stats.where(F.col("stage").isin("queued", "flushes", "inline", "requeue_pruned", "inline_batches", "spilled_batches", "waits")), "method", "query_id").where("windows > 0")
 
 
-def transfer_bytes(stats: DataFrame, n: int, payload: str = "contrib") -> DataFrame:
-    """Bytes of candidates that move: a start and a bound, and n more numbers unless they are references only."""
-    each = 16 if payload == "ref" else 16 + 8 * n
+#: Numbers of a query's length that a candidate brings besides its start and bound.
+PAYLOAD = {"ref": 0, "contrib": 1, "points": 2}
+
+
+def transfer_bytes(stats: DataFrame, n: int, payload: str = "points") -> DataFrame:
+    """Bytes of candidates that move: a start and a bound, and by payload the bound's parts and the points."""
+    each = 16 + 8 * n * PAYLOAD[payload]
     return stats.where("stage = 'queued'").groupBy("query_id").agg((F.sum("windows") * each).cast("long").alias("bytes"))
 
 

@@ -492,15 +492,16 @@ def _handed_sql(limits: tuple[str, ...], notes: dict[str, int]) -> str:
     """Candidates under each wave's threshold, and what became of the waves' batches."""
     known = " ".join(f"WHEN {w} THEN {x}" for w, x in enumerate(limits))
     rows = " ".join(f"UNION ALL SELECT 'queued_exchange', 'tail', '{stage}', CAST({n} AS BIGINT)" for stage, n in notes.items())
-    return f"""{_PRIVATE}, m AS (SELECT 2 * min(distance) AS l, min(distance) FILTER (portion // 2 = 0) AS m0, min(distance) FILTER (portion // 2 = 1) AS m1 FROM lb),
+    return f"""WITH {o.staged('EV', _M, _RM, o.ranges(8, _M))}, m AS (SELECT 2 * min(distance) AS l, min(distance) FILTER (portion // 2 = 0) AS m0, min(distance) FILTER (portion // 2 = 1) AS m1 FROM lb),
 h AS (SELECT *, CASE CAST(portion // 2 AS INTEGER) {known} END AS known FROM lb, m)
 SELECT 'queued_exchange' AS method, 'tail' AS query_id, 'queued' AS stage, count(*) AS windows FROM h WHERE greatest(l1, l2, l3) <= known * (1 + 1e-9) + 1e-12 {rows}"""
 
 
 def _handed(on_full: str):
-    """Four waves of two portions, with a refining side that is busy at the second and the fourth."""
+    """Four waves of two portions, with a refining side that is busy at the second and the fourth.  In EV all waves have candidates."""
     def run(spark, d):
-        b, q = counting(spark, d, 8)
+        b, q = one_block(spark, d, _M, c.events, 8)
+        b = b.persist()
         least = search.portioned(b, q, band=_RM).matches.first().distance
         got = search.queued(b, q, band=_RM, refine="exchange", limits={"tail": 2 * least}, on_full=on_full, busy=lambda wave: wave % 2 == 1, wave_blocks=2)
         return metrics.queue_stats(got.stats).where("stage <> 'requeue_pruned'")
