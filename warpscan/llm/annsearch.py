@@ -34,7 +34,7 @@ class Params:
     shard_rows: int = 32768  # a search computes distances to a few hundredths of them
     shard_bytes: int = 32 << 20  # of a shard's vectors; long ones make smaller shards
     degree: int = 32
-    build_beam: int = 40
+    build_beam: int = 64
     beam: int = 112
     relax: float = 1.2
     batch: int = 256
