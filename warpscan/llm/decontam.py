@@ -22,7 +22,7 @@ Items are loaded in groups of bounded number, and indexed in blocks whose tables
 as fit the bound of what is broadcast share one scan of the corpus.  A block with a passage that does
 not keep its share within the rank, or whose table is too large, is halved until none is; one item alone that can't be is an error.
 
-Edges: null and empty texts and items match nothing; long texts are read whole; repeated rows give the same
+Edges: an item id with several texts stands for all of them; null and empty texts and items match nothing; long texts are read whole; repeated rows give the same
 hits; an item with fewer than ``least_words`` words must have all its words there in order; an empty
 table on either side gives no hits.
 """
@@ -223,7 +223,7 @@ class Index:
     passages: np.ndarray  # latent vectors of the passages
     item_of: np.ndarray  # number of each passage's item
     start_of: np.ndarray  # first word of each passage
-    ids: list  # of the items
+    ids: list  # of the items, as they are reported
     words_of: list  # hashes of each item's words
     answer_of: list
     bag_at: np.ndarray  # where each item's different words begin in bag and times
@@ -375,12 +375,12 @@ def _verified(found, h, num, at, ids, x: Index, p: Params):
         ok = share == 1 if len(own) < p.least_words else share >= p.copy or share >= p.paraphrase and cos[r] >= near_cos[r] and told
         if not ok and len(own) > 2 * p.window:
             ok = lcs(own[from_[r] : from_[r] + length[r]], near) >= p.passage_copy * length[r]
-        key = (int(d[r]), int(item[r]))
+        key = (int(d[r]), x.ids[item[r]])
         if ok and (share, float(cos[r])) > best.get(key, (0, 0))[:2]:
             best[key] = (share, float(cos[r]), told, int(a[r] - at[d[r]]))
     if best:
         keys, rows = list(best), list(best.values())
-        yield pa.RecordBatch.from_arrays([pa.array([ids[d] for d, _ in keys], pa.int64()), pa.array([int(x.ids[i]) for _, i in keys], pa.int64()), *(pa.array([r[j] for r in rows], t) for j, t in enumerate((pa.float64(), pa.float64(), pa.bool_(), pa.int64())))], names=["doc_id", "item_id", "lcs", "cosine", "answer", "at_word"])
+        yield pa.RecordBatch.from_arrays([pa.array([ids[d] for d, _ in keys], pa.int64()), pa.array([i for _, i in keys], pa.int64()), *(pa.array([r[j] for r in rows], t) for j, t in enumerate((pa.float64(), pa.float64(), pa.bool_(), pa.int64())))], names=["doc_id", "item_id", "lcs", "cosine", "answer", "at_word"])
 
 
 def _item_words(batches):
@@ -388,13 +388,16 @@ def _item_words(batches):
         h, at = words(batch.column("text"))
         g, to = words(batch.column("answer"))
         packed = [[v[a:b].tobytes() for a, b in zip(o[:-1], o[1:], strict=True)] for v, o in ((h, at), (g, to))]
-        yield pa.RecordBatch.from_arrays([batch.column("item_id"), *(pa.array(x, pa.binary()) for x in packed)], names=["item_id", "words", "answer"])
+        yield pa.RecordBatch.from_arrays([batch.column("item_id"), batch.column("name"), *(pa.array(x, pa.binary()) for x in packed)], names=["item_id", "name", "words", "answer"])
 
 
 def build_indexes(docs: DataFrame, items: DataFrame, p: Params):
     """The indexes of one load of items, with each item in one of them; none if the items have no words."""
     context = docs.sparkSession.sparkContext
-    raw = items.mapInArrow(_item_words, "item_id long, words binary, answer binary").toArrow().to_pylist()
+    if "name" not in items.columns:
+        items = items.withColumn("name", F.col("item_id"))
+    raw = items.mapInArrow(_item_words, "item_id long, name long, words binary, answer binary").toArrow().to_pylist()
+    names = {r["item_id"]: r["name"] for r in raw}
     words_of = {r["item_id"]: np.frombuffer(r["words"], U64) for r in raw if r["words"]}
     if not words_of:
         return
@@ -418,7 +421,7 @@ def build_indexes(docs: DataFrame, items: DataFrame, p: Params):
         # far more passages than dimensions are not worth the passes
         if len(ids) == 1 or passages <= 2 * p.rank and 4 * passages * len(known) <= p.block_bytes:
             own = items if len(ids) == len(words_of) else items.where(F.col("item_id").isin(ids))
-            index = _index(own, few, answers, known, np.log((1 + blocks) / (1 + df[vocab.find(known.known)])) + 1, p)
+            index = _index(own, few, names, answers, known, np.log((1 + blocks) / (1 + df[vocab.find(known.known)])) + 1, p)
         if index is not None:
             yield index
         elif len(ids) > 1:
@@ -427,7 +430,7 @@ def build_indexes(docs: DataFrame, items: DataFrame, p: Params):
             raise ValueError(f"benchmark item {ids[0]} has a passage that keeps less than {p.keep} of its squared length in {p.rank} dimensions; raise Params.rank")
 
 
-def _index(items: DataFrame, words_of: dict, answers: dict, vocab: Vocabulary, idf: np.ndarray, p: Params) -> Index | None:
+def _index(items: DataFrame, words_of: dict, names: dict, answers: dict, vocab: Vocabulary, idf: np.ndarray, p: Params) -> Index | None:
     """The index of items; None if a passage keeps less than p.keep within the rank."""
     context = items.sparkSession.sparkContext
     shared, weights = context.broadcast(vocab), context.broadcast(idf)
@@ -453,7 +456,7 @@ def _index(items: DataFrame, words_of: dict, answers: dict, vocab: Vocabulary, i
     least = np.array([threshold(len(lists[i]), p) for i in item_of.tolist()], np.float32)
     told = [answers[k] or v[-p.answer_words :] for k, v in zip(words_of, lists, strict=True)]
     return Index(
-        vocab, np.append(idf, np.median(idf)) ** 2, near, passages.astype(np.float32), item_of, np.array([r["start"] for r in got], np.int64), list(words_of), lists, told,
+        vocab, np.append(idf, np.median(idf)) ** 2, near, passages.astype(np.float32), item_of, np.array([r["start"] for r in got], np.int64), [names[k] for k in words_of], lists, told,
         np.concatenate([[0], np.cumsum([len(w) for w, _ in bags])]), np.concatenate([w for w, _ in bags]).astype(np.int64), np.concatenate([n for _, n in bags]), least, Sequences(list(words_of.values()), vocab, p.window),
     )
 
@@ -461,7 +464,9 @@ def _index(items: DataFrame, words_of: dict, answers: dict, vocab: Vocabulary, i
 def hits(docs: DataFrame, benchmark: DataFrame, p: Params = Params()) -> DataFrame:
     """doc_id, item_id, lcs, cosine, answer, at_word: the contaminated pairs, one row each."""
     answer = F.col("answer").cast("string") if "answer" in benchmark.columns else F.lit(None).cast("string")
-    items = benchmark.select(F.col("item_id").cast("long").alias("item_id"), F.col("text").cast("string").alias("text"), answer.alias("answer")).where("item_id is not null")
+    items = benchmark.select(F.col("item_id").cast("long").alias("item_id"), F.col("text").cast("string").alias("text"), answer.alias("answer")).where("item_id is not null").distinct()
+    # an id may have several texts: each is an item, known by a hash of the row until it is reported
+    items = items.select(F.xxhash64("item_id", "text", "answer").alias("item_id"), F.col("item_id").alias("name"), "text", "answer")
     loads = max(1, -(-items.count() // p.items_per_load))
     texts = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text")
     schema = "doc_id long, item_id long, lcs double, cosine double, answer boolean, at_word long"
