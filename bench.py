@@ -49,7 +49,7 @@ def main() -> None:
     points = int(os.environ.get("BENCH_POINTS", "10000000"))
     blocks, q = workloads.synthetic(spark, points, 128)
     timed(f"SYN{points}", blocks, q, 128, workloads.MAIN)
-    timed(f"SYN{points}", blocks, q, 128, ("portioned", "split_50", "queued_fused", "queued_exchange"), "plain")
+    timed(f"SYN{points}", blocks, q, 128, ("portioned", "queued_fused"), "plain")
     blocks.unpersist()
     for series, n in (("WALK", 64), ("WALK", 256), ("EV", 64), ("SMOOTH", 64), ("REV", 64)):
         blocks, q = workloads.task(spark, d, series, n)
