@@ -7,8 +7,8 @@ from warpscan import registry
 FAST = ["warp_band_pairs", "lb_swapped", "lb_block", "portion_plan", "block_halo", "best_exhaustive", "best_portioned_rounds", "best_split_a50", "best_queued_exchange_contrib", "best_banded_queued", "best_ties_all", "best_topk_exclusion", "local_best", "best_per_type", "best_multi_query", "stage_counts_private", "stage_counts_rounds", "staleness_waste", "series_orders_filled", "match_asof_order", "match_overlap", "stats_cube", "events_sessions"]
 
 
-def test_every_query_has_sql_but_for_two():
-    assert set(registry.QUERIES) - set(registry.ORACLES) == {"queue_stats", "stream_best_match"}
+def test_every_query_has_sql_but_for_one():
+    assert set(registry.QUERIES) - set(registry.ORACLES) == {"queue_stats"}
 
 
 @pytest.mark.parametrize("name", FAST)
