@@ -2,15 +2,13 @@
 
 from __future__ import annotations
 
-import ctypes
-import ctypes.util
 import gc
 
-import pyarrow as pa
-
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from . import textkernel as tk
+
 
 def held_out(doc_id):
     """True for the fifth of all ids that no model may learn from."""
@@ -39,8 +37,4 @@ def labelled_sample(docs: DataFrame, labels: DataFrame, label: str, per_class: i
 def release() -> None:
     """Gives memory that a fit used on the driver back to the system: a driver runs many fits one after another."""
     gc.collect()
-    pa.default_memory_pool().release_unused()
-    name = ctypes.util.find_library("c")
-    trim = getattr(ctypes.CDLL(name), "malloc_trim", None) if name else None
-    if trim:
-        trim(0)
+    tk.release()

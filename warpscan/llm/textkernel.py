@@ -7,6 +7,8 @@ single text longer than the bound forms a slice by itself.
 
 from __future__ import annotations
 
+import ctypes
+import ctypes.util
 from collections.abc import Iterator
 from functools import lru_cache
 
@@ -47,8 +49,21 @@ def powers(n: int) -> tuple[np.ndarray, np.ndarray]:
     return _powers(1 << max(16, int(n).bit_length()))
 
 
-def slices(batch: pa.RecordBatch, column: str, max_bytes: int = 2 << 20) -> Iterator[pa.RecordBatch]:
-    """Consecutive slices whose texts have about max_bytes at most."""
+@lru_cache(maxsize=1)
+def _trim():
+    name = ctypes.util.find_library("c")
+    return getattr(ctypes.CDLL(name), "malloc_trim", None) if name else None
+
+
+def release() -> None:
+    """Gives freed memory back to the system: drivers run many fits, and idle workers would keep theirs."""
+    pa.default_memory_pool().release_unused()
+    if trim := _trim():
+        trim(0)
+
+
+def slices(batch: pa.RecordBatch, column: str, max_bytes: int = 1 << 20) -> Iterator[pa.RecordBatch]:
+    """Consecutive slices whose texts have about max_bytes at most; what was used for them goes back to the system after the last."""
     if batch.num_rows == 0:
         return
     lengths = pa.compute.fill_null(pa.compute.binary_length(batch.column(column)), 0).to_numpy(zero_copy_only=False)
@@ -57,6 +72,7 @@ def slices(batch: pa.RecordBatch, column: str, max_bytes: int = 2 << 20) -> Iter
     for a, b in zip(cuts[:-1], cuts[1:], strict=True):
         if b > a:
             yield batch.slice(int(a), int(b - a))
+    release()
 
 
 def utf8(arr: pa.Array) -> tuple[np.ndarray, np.ndarray]:
