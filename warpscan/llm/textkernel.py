@@ -8,7 +8,6 @@ single text longer than the bound forms a slice by itself.
 from __future__ import annotations
 
 import ctypes
-import ctypes.util
 from collections.abc import Iterator
 from functools import lru_cache
 
@@ -51,8 +50,7 @@ def powers(n: int) -> tuple[np.ndarray, np.ndarray]:
 
 @lru_cache(maxsize=1)
 def _trim():
-    name = ctypes.util.find_library("c")
-    return getattr(ctypes.CDLL(name), "malloc_trim", None) if name else None
+    return getattr(ctypes.CDLL(None), "malloc_trim", None)
 
 
 def release() -> None:
