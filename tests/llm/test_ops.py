@@ -659,3 +659,23 @@ def test_pipeline(spark, sf):
     assert out.columns == [*docs.columns, "mix_epoch"]
     assert 0 < out.select("doc_id").distinct().count() < docs.count()
     assert [n for n, _ in corpus_pipeline.STAGES] == ["quality", "near_duplicates", "decontamination", "secrets", "mixing"]
+
+
+def test_sums_of_decontamination_come_in_small_chunks():
+    rng = np.random.default_rng(4)
+    size, width = 6000, 200
+    rows = [(np.sort(rng.choice(3000, 20, replace=False)).astype(np.int32), rng.normal(size=20)) for _ in range(30)]
+    batch = pa.RecordBatch.from_arrays([pa.array([w.tobytes() for w, _ in rows], pa.binary()), pa.array([x.tobytes() for _, x in rows], pa.binary())], names=["words", "weights"])
+
+    class Basis:
+        value = rng.normal(size=(size, width))
+
+    got, total = np.zeros((size, width)), np.zeros((size, width))
+    for part in decontam._gram_part([batch], Basis):
+        assert part.nbytes <= (1 << 20) + 64 and part.num_rows == 1
+        at, x = part.column("chunk")[0].as_py(), np.frombuffer(part.column("part")[0].as_py(), np.float64).reshape(-1, width)
+        assert at < 3000  # nothing is sent for words that no row has
+        got[at : at + len(x)] += x
+    for w, x in rows:
+        total[w] += np.outer(x, x @ Basis.value[w])
+    assert np.allclose(got, total)

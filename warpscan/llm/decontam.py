@@ -159,17 +159,22 @@ def _row_batches(batches, vocab, idf, p: Params):
             yield pa.RecordBatch.from_arrays([pa.array([r[0] for r in rows], pa.int64()), pa.array([r[1] for r in rows], pa.int32()), pa.array([r[2].astype(np.int32).tobytes() for r in rows], pa.binary()), pa.array([r[3].tobytes() for r in rows], pa.binary())], names=["item_id", "start", "words", "weights"])
 
 
-_CHUNK = 2048
+#: Bytes of one chunk of a sum, and tasks that make sums: a task that adds chunks up holds no more than both multiplied.
+_CHUNK_BYTES, _GRAM_TASKS = 1 << 20, 8
 
 
 def _gram_part(batches, basis):
-    """Sum over a task's rows of row' (row basis), in chunks of words."""
-    total = np.zeros_like(basis.value)
+    """Sum over a task's rows of row' (row basis), in chunks of words; chunks without words of these rows are left out."""
+    total, met = np.zeros_like(basis.value), np.zeros(len(basis.value), bool)
     for batch in batches:
         for w, x in zip(batch.column("words"), batch.column("weights"), strict=True):
             at, x = np.frombuffer(w.as_buffer(), np.int32), np.frombuffer(x.as_buffer(), np.float64)
             total[at] += np.outer(x, x @ basis.value[at])
-    yield pa.RecordBatch.from_arrays([pa.array(range(0, len(total), _CHUNK), pa.int64()), pa.array([total[i : i + _CHUNK].tobytes() for i in range(0, len(total), _CHUNK)], pa.binary())], names=["chunk", "part"])
+            met[at] = True
+    step = max(1, _CHUNK_BYTES // max(1, 8 * total.shape[1]))
+    for i in range(0, len(total), step):
+        if met[i : i + step].any():
+            yield pa.RecordBatch.from_arrays([pa.array([i], pa.int64()), pa.array([total[i : i + step].tobytes()], pa.binary())], names=["chunk", "part"])
 
 
 def _add_parts(table):
@@ -189,9 +194,13 @@ def randomised_svd(rows: DataFrame, size: int, count: int, p: Params) -> np.ndar
     def times_gram(basis: np.ndarray) -> np.ndarray:
         shared = context.broadcast(basis)  # vocabulary and rank of one block
         parts = rows.select("words", "weights").mapInArrow(lambda it: _gram_part(it, shared), "chunk long, part binary")
-        got = parts.groupBy("chunk").applyInArrow(_add_parts, "chunk long, part binary").toArrow().sort_by("chunk")
+        got = parts.groupBy("chunk").applyInArrow(_add_parts, "chunk long, part binary").toArrow()
         shared.destroy()
-        return np.concatenate([np.frombuffer(x.as_buffer(), np.float64) for x in got.column("part")] or [np.zeros(0)]).reshape(-1, width)
+        out = np.zeros((size, width))
+        for at, x in zip(got.column("chunk").to_pylist(), got.column("part"), strict=True):
+            part = np.frombuffer(x.as_buffer(), np.float64).reshape(-1, width)
+            out[at : at + len(part)] = part
+        return out
 
     basis = np.random.default_rng(p.seed).normal(size=(size, width))
     for _ in range(1 + p.powers):
@@ -434,7 +443,7 @@ def _index(items: DataFrame, words_of: dict, names: dict, answers: dict, vocab:
     """The index of items; None if a passage keeps less than p.keep within the rank."""
     context = items.sparkSession.sparkContext
     shared, weights = context.broadcast(vocab), context.broadcast(idf)
-    rows = items.select("item_id", "text").mapInArrow(lambda it: _row_batches(it, shared, weights, p), "item_id long, start int, words binary, weights binary").persist()
+    rows = items.select("item_id", "text").coalesce(_GRAM_TASKS).mapInArrow(lambda it: _row_batches(it, shared, weights, p), "item_id long, start int, words binary, weights binary").persist()
     got = rows.toArrow().to_pylist()
     space = randomised_svd(rows, len(vocab), len(got), p)
     rows.unpersist()
