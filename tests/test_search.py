@@ -204,3 +204,22 @@ def test_plan_has_no_global_window_or_product(spark, sf):
     plan = registry.flagship(spark, sf)._jdf.queryExecution().toString()
     assert "CartesianProduct" not in plan and "BroadcastNestedLoopJoin" not in plan
     assert "ReadSchema: struct<event_id:bigint,ts:timestamp_ntz,value:double>" in plan
+
+
+def test_measured_bounds_are_those_of_the_native_forms(spark):
+    from pyspark.sql import functions as F
+
+    from warpscan.functions import bounds
+    from warpscan.plans import carriers
+    from warpscan.sources import series
+
+    blocks = portions.blocks(series.walk(spark, 500), 12, 90)
+    values = [float(i % 5) for i in range(12)]
+    got = search.measured(blocks, [("q", values)], band=2)
+    w, q = F.col("w"), carriers.as_array(values)
+    native = carriers.windows(blocks, 12).select("start", bounds.endpoints(w, q).alias("a"), bounds.envelope_lb(w, q, 2).alias("b"), bounds.envelope_lb_swapped(w, q, 2).alias("c"))
+    rows = got.join(native, "start").collect()
+    assert len(rows) == 489
+    for r in rows:
+        assert np.allclose((r.endpoints, r.envelope, r.swapped), (r.a, r.b, r.c))
+        assert max(r.endpoints, r.envelope, r.swapped) <= r.distance + 1e-9
