@@ -223,3 +223,21 @@ def test_measured_bounds_are_those_of_the_native_forms(spark):
     for r in rows:
         assert np.allclose((r.endpoints, r.envelope, r.swapped), (r.a, r.b, r.c))
         assert max(r.endpoints, r.envelope, r.swapped) <= r.distance + 1e-9
+
+
+def test_windows_looked_at_together_end_as_one_by_one():
+    from warpscan.operators.cascade import exact
+
+    rng = np.random.default_rng(3)
+    vals = np.cumsum(rng.normal(size=700))
+    for early, stages in ((False, ("endpoints", "envelope", "swapped")), (True, ("endpoints", "envelope", "swapped")), (False, ("swapped",)), (False, ())):
+        cascade, plan = Cascade(stages, early=early), k.prepare("q", vals[300:316] + rng.normal(size=16), band=2)
+        windows = k.Windows.of(vals, 16, 700, "none")
+        limit, want, places = np.inf, dict.fromkeys(stages, 0), []
+        for i in range(windows.count):
+            at, _, _, _, stopped = cascade.run(windows, plan, i, i + 1, limit)
+            want = {s: want[s] + stopped[s] for s in stages}
+            places += at.tolist()
+            limit = min([limit, *exact(windows, plan, at, limit)])
+        at, d, counts = cascade.in_order(windows, plan, 0, windows.count, np.inf)
+        assert (at.tolist(), counts, d.min()) == (places, want, limit)
