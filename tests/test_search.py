@@ -206,23 +206,30 @@ def test_plan_has_no_global_window_or_product(spark, sf):
     assert "ReadSchema: struct<event_id:bigint,ts:timestamp_ntz,value:double>" in plan
 
 
-def test_measured_bounds_are_those_of_the_native_forms(spark):
-    from pyspark.sql import functions as F
-
-    from warpscan.functions import bounds
-    from warpscan.plans import carriers
+def test_rounds_take_few_jobs_and_keep_the_threshold_of_each_round(spark):
     from warpscan.sources import series
 
-    blocks = portions.blocks(series.walk(spark, 500), 12, 90)
-    values = [float(i % 5) for i in range(12)]
-    got = search.measured(blocks, [("q", values)], band=2)
-    w, q = F.col("w"), carriers.as_array(values)
-    native = carriers.windows(blocks, 12).select("start", bounds.endpoints(w, q).alias("a"), bounds.envelope_lb(w, q, 2).alias("b"), bounds.envelope_lb_swapped(w, q, 2).alias("c"))
-    rows = got.join(native, "start").collect()
-    assert len(rows) == 489
-    for r in rows:
-        assert np.allclose((r.endpoints, r.envelope, r.swapped), (r.a, r.b, r.c))
-        assert max(r.endpoints, r.envelope, r.swapped) <= r.distance + 1e-9
+    blocks = portions.blocks(series.walk(spark, 6000, seed=5), 8, 1500).persist()
+    q = [("a", [0.1 * i for i in range(8)]), ("b", [-3.0] * 8)]
+    got = search.portioned(blocks, q, bsf="rounds", round_size=20, chunk=1)
+    assert len(got.held) <= 5  # of 75 rounds
+    # plain computation: a window's threshold is the least distance of its block before it and of all blocks' earlier rounds
+    vals = {r.block_id: (r.first_pos, r.n_own, np.array(r.vals)) for r in blocks.collect()}
+    for name, values in q:
+        plan = k.prepare(name, values)
+        w = {b: np.lib.stride_tricks.sliding_window_view(v, 8)[:own] for b, (_, own, v) in vals.items()}
+        d = {b: k.warp_batch(x, plan.q, "abs", None) for b, x in w.items()}
+        rounds = [min(x[r * 20 : (r + 1) * 20].min(initial=np.inf) for x in d.values()) for r in range(75)]
+        counts = dict.fromkeys(("endpoints", "envelope", "swapped", "exact"), 0)
+        for b, x in w.items():
+            l1, l2 = k.endpoints(x, plan.q, "abs"), k.outside(x, plan.lower, plan.upper, "abs").sum(1)
+            l3 = k.outside(plan.q, *k.Windows.of(vals[b][2], 8, len(vals[b][2]), "none").data_envelope(plan.r, np.arange(len(x))), "abs").sum(1)
+            for i in range(len(x)):
+                bar = k.slack(min([np.inf, *rounds[: i // 20], *d[b][i // 20 * 20 : i]]))
+                counts["endpoints" if l1[i] > bar else "envelope" if l2[i] > bar else "swapped" if l3[i] > bar else "exact"] += 1
+        assert {r.stage: r.w for r in got.stats.where(f"query_id = '{name}'").groupBy("stage").agg({"windows": "sum"}).withColumnRenamed("sum(windows)", "w").collect()} == counts
+        assert abs(got.matches.where(f"query_id = '{name}'").first().distance - min(rounds)) < 1e-9
+    blocks.unpersist()
 
 
 def test_windows_looked_at_together_end_as_one_by_one():
@@ -241,3 +248,22 @@ def test_windows_looked_at_together_end_as_one_by_one():
             limit = min([limit, *exact(windows, plan, at, limit)])
         at, d, counts = cascade.in_order(windows, plan, 0, windows.count, np.inf)
         assert (at.tolist(), counts, d.min()) == (places, want, limit)
+
+
+def test_measured_bounds_are_those_of_the_native_forms(spark):
+    from pyspark.sql import functions as F
+
+    from warpscan.functions import bounds
+    from warpscan.plans import carriers
+    from warpscan.sources import series
+
+    blocks = portions.blocks(series.walk(spark, 500), 12, 90)
+    values = [float(i % 5) for i in range(12)]
+    got = search.measured(blocks, [("q", values)], band=2)
+    w, q = F.col("w"), carriers.as_array(values)
+    native = carriers.windows(blocks, 12).select("start", bounds.endpoints(w, q).alias("a"), bounds.envelope_lb(w, q, 2).alias("b"), bounds.envelope_lb_swapped(w, q, 2).alias("c"))
+    rows = got.join(native, "start").collect()
+    assert len(rows) == 489
+    for r in rows:
+        assert np.allclose((r.endpoints, r.envelope, r.swapped), (r.a, r.b, r.c))
+        assert max(r.endpoints, r.envelope, r.swapped) <= r.distance + 1e-9
