@@ -31,3 +31,12 @@ def test_registered_stream(spark, sf):
     assert sum(r.points for r in got.values()) >= 999 and all(r.late == 0 for r in got.values())
     same = sum(got[s].start == r.start and got[s].distance == pytest.approx(r.distance, abs=1e-6) for s, r in want.items())
     assert same >= len(want) - 1
+
+
+def test_dedup_brings_no_rows_to_the_driver(spark, sf, duck):
+    from warpscan import registry
+
+    before = {t.name for t in spark.catalog.listTables()}
+    got = registry.QUERIES["stream_dedup"](spark, sf).first().n
+    assert got == duck.sql(registry.ORACLES["stream_dedup"]).fetchall()[0][0]
+    assert {t.name for t in spark.catalog.listTables()} == before  # no table in the driver's memory

@@ -9,6 +9,7 @@ Points older than what was already appended are counted, not lost in silence.
 from __future__ import annotations
 
 from collections.abc import Iterator
+from contextlib import contextmanager
 
 import numpy as np
 import pandas as pd
@@ -129,15 +130,34 @@ def event_stream(spark, sf_dir: str, key: str = "user_id", files_per_trigger: in
     return raw.select(F.col(key).cast("string").alias("series_id"), "ts", F.col("event_id").alias("tie"), F.col("value").alias("x"))
 
 
-def run_to_end(stream: DataFrame, name: str) -> DataFrame:
-    """Runs a stream over all that is there and returns the last row of each series (a small table in memory)."""
-    spark = stream.sparkSession
+@contextmanager
+def _rocks(spark):
+    """Streams that start inside keep their state outside the executors' heap."""
     key = "spark.sql.streaming.stateStore.providerClass"
     before = spark.conf.get(key)
     spark.conf.set(key, ROCKS)
     try:
-        running = stream.writeStream.format("memory").queryName(name).outputMode("update").trigger(availableNow=True).start()
-        running.awaitTermination()
+        yield
     finally:
         spark.conf.set(key, before)
+
+
+def run_to_end(stream: DataFrame, name: str) -> DataFrame:
+    """Runs a stream over all that is there and returns the last row of each series (a small table in memory)."""
+    spark = stream.sparkSession
+    with _rocks(spark):
+        running = stream.writeStream.format("memory").queryName(name).outputMode("update").trigger(availableNow=True).start()
+        running.awaitTermination()
     return spark.table(name).groupBy("series_id", "query_id").agg(F.max_by(F.struct("start", "distance", "points", "late"), "points").alias("r")).select("series_id", "query_id", "r.*")
+
+
+def count_batches(stream: DataFrame, name: str) -> dict[int, int]:
+    """Runs a stream over all that is there; the number of rows by batch, so that one that is done again counts once.  No row comes to the driver."""
+    counts: dict[int, int] = {}
+
+    def count(batch: DataFrame, number: int) -> None:
+        counts[number] = batch.count()
+
+    with _rocks(stream.sparkSession):
+        stream.writeStream.foreachBatch(count).queryName(name).outputMode("append").trigger(availableNow=True).start().awaitTermination()
+    return counts
