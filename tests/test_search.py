@@ -267,3 +267,15 @@ def test_measured_bounds_are_those_of_the_native_forms(spark):
     for r in rows:
         assert np.allclose((r.endpoints, r.envelope, r.swapped), (r.a, r.b, r.c))
         assert max(r.endpoints, r.envelope, r.swapped) <= r.distance + 1e-9
+
+
+def test_plans_do_not_grow_with_the_number_of_stops(spark):
+    from warpscan.sources import series
+
+    blocks = portions.blocks(series.walk(spark, 1500), 8, 500).persist()
+    q = [("q", [50.0 + i for i in range(8)])]
+    got = search.queued(blocks, q, refine="exchange", on_full="wait", max_candidates=4, chunk=100, seeds=0, wave_blocks=3)
+    assert got.matches.first().distance == search.exhaustive(blocks, q).matches.first().distance
+    assert len(got.held) > 6 and got.raw._jdf.queryExecution().analyzed().toString().count("LeftSemi") <= len(got.held)
+    got.release()
+    blocks.unpersist()
