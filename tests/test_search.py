@@ -108,6 +108,36 @@ def test_early_sums_stop_the_same_windows(spark, walk):
     assert counts[0] == counts[1]
 
 
+def test_workload_blocks_are_cut_once_and_lie_close(spark, sf, monkeypatch):
+    """What a workload searches is what the target's own cutting gives, in no more partitions than blocks or cores need, from one series made."""
+    from warpscan.plans import carriers, workloads
+
+    parts, made = spark.conf.get("spark.sql.shuffle.partitions"), []
+    spark.conf.set("spark.sql.shuffle.partitions", "40")
+    try:
+        for name in ("WALK", "SMOOTH", "REV"):
+            target, q = carriers.tail(workloads.SERIES[name](spark, sf), 16)
+            want = sorted(map(tuple, carriers.block_frame(target, 16).collect()))
+            monkeypatch.setitem(workloads.SERIES, name, lambda s, d, make=workloads.SERIES[name]: made.append(1) or make(s, d))
+            blocks, queries = workloads.task(spark, sf, name, 16)
+            assert queries == [("tail", q)] and sorted(map(tuple, blocks.select("series_id", "block_id", "first_pos", "n_own", "vals").collect())) == want
+            assert blocks.rdd.getNumPartitions() <= 4
+            blocks.unpersist()
+    finally:
+        spark.conf.set("spark.sql.shuffle.partitions", parts)
+    assert len(made) == 3
+
+
+def test_blocks_of_a_shorter_series(spark, walk):
+    x, _ = walk
+    blocks = portions.blocks(frame(spark, x), 24, 50)
+    for last in (len(x), len(x) - 1, 101, 100, 60, 50, 1, 0, -3):
+        want = portions.blocks(frame(spark, x).where(f"pos <= {last}"), 24, 50)
+        got = portions.ended(portions.dealt(blocks, 7, 2), last)
+        assert sorted(map(tuple, got.select(want.columns).collect())) == sorted(map(tuple, want.collect()))
+    assert len({r.p for r in portions.dealt(blocks, 8, 2).selectExpr("spark_partition_id() p").collect()}) == 4
+
+
 def test_workloads(spark, sf):
     from warpscan.plans import workloads
 
