@@ -109,23 +109,25 @@ def test_early_sums_stop_the_same_windows(spark, walk):
 
 
 def test_workload_blocks_are_cut_once_and_lie_close(spark, sf, monkeypatch):
-    """What a workload searches is what the target's own cutting gives, in no more partitions than blocks or cores need, from one series made."""
+    """What a workload searches is what the target's own cutting gives, in no more partitions than blocks or cores need, from points made once."""
     from warpscan.plans import carriers, workloads
 
-    parts, made = spark.conf.get("spark.sql.shuffle.partitions"), []
-    spark.conf.set("spark.sql.shuffle.partitions", "40")
-    try:
-        for name in ("WALK", "SMOOTH", "REV"):
-            target, q = carriers.tail(workloads.SERIES[name](spark, sf), 16)
-            want = sorted(map(tuple, carriers.block_frame(target, 16).collect()))
-            monkeypatch.setitem(workloads.SERIES, name, lambda s, d, make=workloads.SERIES[name]: made.append(1) or make(s, d))
-            blocks, queries = workloads.task(spark, sf, name, 16)
-            assert queries == [("tail", q)] and sorted(map(tuple, blocks.select("series_id", "block_id", "first_pos", "n_own", "vals").collect())) == want
-            assert blocks.rdd.getNumPartitions() <= 4
-            blocks.unpersist()
-    finally:
-        spark.conf.set("spark.sql.shuffle.partitions", parts)
-    assert len(made) == 3
+    for name in ("WALK", "SMOOTH", "REV"):
+        points, made = workloads.SERIES[name](spark, sf), spark.sparkContext.accumulator(0)
+        target, q = carriers.tail(points, 16)
+        want = sorted(map(tuple, carriers.block_frame(target, 16).collect()))
+
+        def counted(batches, made=made):
+            for b in batches:
+                made.add(b.num_rows)
+                yield b
+
+        monkeypatch.setitem(workloads.SERIES, name, lambda s, d, points=points, counted=counted: points.mapInArrow(counted, points.schema))
+        blocks, queries = workloads.task(spark, sf, name, 16)
+        assert queries == [("tail", q)] and sorted(map(tuple, blocks.select("series_id", "block_id", "first_pos", "n_own", "vals").collect())) == want
+        assert blocks.rdd.getNumPartitions() <= 4
+        assert made.value == carriers.size_of(points)
+        blocks.unpersist()
 
 
 def test_blocks_of_a_shorter_series(spark, walk):
