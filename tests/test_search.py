@@ -311,3 +311,42 @@ def test_plans_do_not_grow_with_the_number_of_stops(spark):
     assert len(got.held) > 6 and got.raw._jdf.queryExecution().analyzed().toString().count("LeftSemi") <= len(got.held)
     got.release()
     blocks.unpersist()
+
+
+def test_waiting_for_full_queues_takes_few_jobs(spark):
+    """Each chunk of noise fills a queue; what the pruner hands over, and the answer, are whole at any number of stops."""
+    rng = np.random.default_rng(6)
+    x = np.round(rng.uniform(0, 100, 900), 2)
+    blocks = portions.dealt(portions.blocks(frame(spark, x), 8, 225), 4, 1).persist()
+    qs = [("a", rng.uniform(0, 100, 8).tolist()), ("b", rng.uniform(0, 100, 8).tolist())]
+    want = sorted(map(tuple, search.exhaustive(blocks, qs).matches.collect()))
+    for payload in ("points", "ref"):
+        got = search.queued(blocks, qs, refine="exchange", on_full="wait", payload=payload, max_candidates=4, chunk=10, seeds=0, wave_blocks=4)
+        assert sorted(map(tuple, got.matches.collect())) == want
+        for q in ("a", "b"):
+            s = {r.stage: r.windows for r in metrics.by_stage(got.stats.where(f"query_id = '{q}'")).collect()}
+            assert sum(s.get(e, 0) for e in metrics.ENDS) == 893 and "inline" not in s
+            assert s["flushes"] > 60
+        assert len(got.held) <= 16  # some 45 queues a task
+        got.release()
+    blocks.unpersist()
+
+
+def test_a_waiting_pruner_puts_out_the_same_whichever_side_is_faster(monkeypatch):
+    """Spark may make a task's rows again, and goes on where it stopped the first time."""
+    import time
+
+    import pyarrow as pa
+
+    rng = np.random.default_rng(4)
+    vals = rng.normal(size=900)
+    batch = pa.RecordBatch.from_pylist([{"series_id": "s", "block_id": 0, "first_pos": 1, "n_own": 900, "vals": vals.tolist()}])
+    scan = search.Scan([k.prepare("q", rng.normal(size=12))], chunk=20)
+    quick, outs = search._Refiner.take, []
+    for slow in (0, 0.02):
+        monkeypatch.setattr(search._Refiner, "take", lambda self, b, slow=slow: (time.sleep(slow), quick(self, b))[1])
+        outs.append([r for b in search._prune_waiting([batch], scan, "points", 10, 6) for r in b.to_pylist() if r["stage"] != "waits"])
+    assert outs[0] == outs[1]
+    (stop,) = [r["start"] for r in outs[0] if r["stage"] == "resume"]
+    ends = [r["windows"] for r in outs[0] if r["stage"] in metrics.ENDS]
+    assert sum(ends) + sum(r["lb"] is not None for r in outs[0]) == stop - 1  # all windows before the stop, and no other
